@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_prefix, exact_dedup, pareto_mix
+from . import chat_prefix, exact_dedup, ngram_join, pareto_mix
 from .shared import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -55,6 +55,32 @@ FROM d WINDOW same AS (PARTITION BY text)
 """
 
 
+def op7_rare_first_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.ngram_components(table(spark, sf_dir, "documents"))
+
+
+OP7_SQL = r"""
+WITH RECURSIVE words AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+sets AS (
+  SELECT doc_id, list_sort(list_distinct(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 4 THEN [array_to_string(w, ' ')]
+    ELSE list_transform(range(1, len(w) - 2), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2] || ' ' || w[i + 3]) END)) AS s FROM words),
+classed AS (
+  SELECT doc_id, s, len(s) AS n, CASE WHEN len(s) = 0 THEN doc_id ELSE min(doc_id) OVER (PARTITION BY s) END AS class FROM sets),
+grams AS MATERIALIZED (SELECT doc_id, n, unnest(s) AS g FROM classed WHERE doc_id = class),
+shared AS (
+  SELECT a.doc_id AS x, b.doc_id AS y, any_value(a.n) AS nx, any_value(b.n) AS ny, count(*) AS common
+  FROM grams a JOIN grams b ON a.g = b.g AND a.doc_id < b.doc_id AND 100 * least(a.n, b.n) >= 85 * greatest(a.n, b.n) GROUP BY 1, 2),
+links AS MATERIALIZED (
+  SELECT x, y FROM shared WHERE 100 * common >= 85 * (nx + ny - common) UNION ALL SELECT y, x FROM shared WHERE 100 * common >= 85 * (nx + ny - common)),
+reach AS (
+  SELECT DISTINCT class AS x, class AS y FROM classed
+  UNION SELECT reach.x, links.y FROM reach JOIN links ON reach.y = links.x),
+named AS (SELECT x, min(y) AS component_id FROM reach GROUP BY x)
+SELECT doc_id, n AS n_shingles, component_id FROM classed JOIN named ON class = x
+"""
+
+
 def op8_pareto_order_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     drawn = pareto_mix.mix(table(spark, sf_dir, "documents"))
     return drawn.select("doc_id", "size", "source_size", "target", "taken")
@@ -88,11 +114,13 @@ FROM q
 QUERIES: dict[str, Query] = {
     "op2_prefix_target_chat": op2_prefix_target_chat,
     "op4_extendible_exact_dedup": op4_extendible_exact_dedup,
+    "op7_rare_first_jaccard": op7_rare_first_jaccard,
     "op8_pareto_order_mix": op8_pareto_order_mix,
 }
 
 ORACLES: dict[str, str] = {
     "op2_prefix_target_chat": OP2_SQL,
     "op4_extendible_exact_dedup": OP4_SQL,
+    "op7_rare_first_jaccard": OP7_SQL,
     "op8_pareto_order_mix": OP8_SQL,
 }
