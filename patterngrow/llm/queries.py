@@ -10,7 +10,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat_prefix, exact_dedup, ngram_join, pareto_mix
+from . import chat_prefix, exact_dedup, ngram_join, pareto_mix, piecewise_hash, ranked_ids
 from .shared import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -55,6 +55,22 @@ FROM d WINDOW same AS (PARTITION BY text)
 """
 
 
+def tokenizer_file(name: str) -> str:
+    """Path of a public tokenizer file of the machine; nothing of it is in this repository."""
+    from patterngrow import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op5_piecewise_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piecewise_hash.fingerprint_table(table(spark, sf_dir, "documents"))
+
+
+def op6_ranked_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents")
+    return ranked_ids.RankedStore.write(documents, tokenizer_file("word_bpe_49k.json"), end_id=2).read()
+
+
 def op7_rare_first_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.ngram_components(table(spark, sf_dir, "documents"))
 
@@ -114,6 +130,8 @@ FROM q
 QUERIES: dict[str, Query] = {
     "op2_prefix_target_chat": op2_prefix_target_chat,
     "op4_extendible_exact_dedup": op4_extendible_exact_dedup,
+    "op5_piecewise_fingerprints": op5_piecewise_fingerprints,
+    "op6_ranked_token_ids": op6_ranked_token_ids,
     "op7_rare_first_jaccard": op7_rare_first_jaccard,
     "op8_pareto_order_mix": op8_pareto_order_mix,
 }
