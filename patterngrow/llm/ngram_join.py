@@ -45,7 +45,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .kernels import STEP, ascii_lower_table, blank_separators, mix, shingle_sets
-from .shared import remove, scratch, shuffle_width, stored
+from .shared import modest_batches, remove, scratch, shuffle_width, stored
 
 META = "doc_id bigint, n bigint, sig bigint, slice int, counts binary"
 BLOCK = "part int, block binary"
@@ -369,6 +369,7 @@ class NgramJoin:
         self.spark, self.rule, self.bits, self.flag_bits = docs.sparkSession, rule, counter_bits, flag_bits
         self.hot, self.postings_per_part = hot, postings_per_part
         self.used: list[str] = []
+        modest_batches(self.spark)
 
     def _keep(self, df: DataFrame, name: str) -> DataFrame:
         self.used.append(scratch(self.spark, name))

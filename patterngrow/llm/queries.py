@@ -9,13 +9,28 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import chat_prefix, exact_dedup, ngram_join, pareto_mix, piecewise_hash, ranked_ids
-from .shared import table
+from . import chat_prefix, exact_dedup, ngram_join, pareto_mix, piece_tokens, piecewise_hash, pseudonyms, ranked_ids, shard_store, toxicity
+from .shared import scratch, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op1_size_tiered_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All rows of ``documents``, read back from the compacted store."""
+    store = shard_store.ShardStore(spark, scratch(spark, "shards"))
+    store.append(table(spark, sf_dir, "documents"))
+    store.compact(shard_store.Tiering(target_bytes=64 << 20))
+    text = F.coalesce("text", F.lit(""))
+    return store.read().select("doc_id", "source", "lang", "n_chars", F.octet_length(text).cast("long").alias("n_bytes"), F.sha2(text, 256).alias("text_sha256"))
+
+
+OP1_SQL = """
+SELECT doc_id, source, lang, n_chars, CAST(octet_length(encode(coalesce(text, ''))) AS BIGINT) AS n_bytes, sha256(coalesce(text, '')) AS text_sha256 FROM documents
+"""
+
+
 def op2_prefix_target_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     conversations = chat_prefix.with_probe(table(spark, sf_dir, "conversations"))
     return chat_prefix.digest_examples(chat_prefix.expand_prefixes(conversations))
@@ -43,6 +58,10 @@ FROM run GROUP BY conv_id
 """
 
 
+def op3_classifier_chain_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_extendible_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(table(spark, sf_dir, "documents"))
 
@@ -127,16 +146,32 @@ SELECT doc_id, CAST(size AS BIGINT) AS size, source_size, target,
 FROM q
 """
 
+def op9_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pseudonyms.pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), key=b"a key of the query; users bring their own")
+    kinds = [F.coalesce(F.col("replaced")[k], F.lit(0)).alias(f"n_{k}") for k in pseudonyms.PATTERNS]
+    return found.select("doc_id", "text", *kinds)
+
+
+def op10_sentencepiece_backend(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents")
+    return piece_tokens.encode_table(documents, tokenizer_file("piece_bpe_32k.model"), with_ids=False).drop("ids")
+
+
 QUERIES: dict[str, Query] = {
+    "op1_size_tiered_shards": op1_size_tiered_shards,
     "op2_prefix_target_chat": op2_prefix_target_chat,
+    "op3_classifier_chain_toxicity": op3_classifier_chain_toxicity,
     "op4_extendible_exact_dedup": op4_extendible_exact_dedup,
     "op5_piecewise_fingerprints": op5_piecewise_fingerprints,
     "op6_ranked_token_ids": op6_ranked_token_ids,
     "op7_rare_first_jaccard": op7_rare_first_jaccard,
     "op8_pareto_order_mix": op8_pareto_order_mix,
+    "op9_feistel_pseudonyms": op9_feistel_pseudonyms,
+    "op10_sentencepiece_backend": op10_sentencepiece_backend,
 }
 
 ORACLES: dict[str, str] = {
+    "op1_size_tiered_shards": OP1_SQL,
     "op2_prefix_target_chat": OP2_SQL,
     "op4_extendible_exact_dedup": OP4_SQL,
     "op7_rare_first_jaccard": OP7_SQL,

@@ -43,6 +43,16 @@ def remove(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def modest_batches(spark: SparkSession) -> None:
+    """Arrow batches that hold a few MB of whole texts, not ten thousand texts.
+
+    Both are settings of a session at run time. Batches of many long texts take
+    the off-heap memory of an executor several times over.
+    """
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(8 << 20))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
