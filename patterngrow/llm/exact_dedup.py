@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import scratch, shuffle_width, stored
+from .shared import modest_batches, scratch, shuffle_width, stored
 
 ENTRY = "bucket int, key bigint, text string, last_id bigint, copies bigint"
 CHAIN = "bucket int, key bigint, chain int, text_sha256 string, keep_id bigint, group_size bigint"
@@ -196,6 +196,7 @@ def build_index(docs: DataFrame, bucket_keys: int = 50_000, max_depth: int = 14,
 
 def exact_dedup(docs: DataFrame, **options) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256 of every row of ``docs``."""
+    modest_batches(docs.sparkSession)
     text = F.coalesce(docs["text"], F.lit(""))
     rows = docs.select(docs["doc_id"], F.xxhash64(text).alias("key"), text.alias("text"))
     index = build_index(rows, **options)
@@ -210,3 +211,14 @@ def exact_dedup(docs: DataFrame, **options) -> DataFrame:
         F.col("doc_id").eqNullSafe(keep).alias("kept"),
         "text_sha256",
     )
+
+
+def one_of_each(docs: DataFrame, **options) -> DataFrame:
+    """``docs`` with one row per distinct text: the one with the largest doc_id, all columns kept."""
+    marked = exact_dedup(docs, **options)
+    names = docs.columns
+    packed = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), docs["doc_id"].alias("id"), F.sha2(F.coalesce(docs["text"], F.lit("")), 256).alias("sha"))
+    dropped = marked.where("not kept").select(F.col("doc_id").alias("gone"), F.col("text_sha256").alias("gone_sha")).distinct()
+    left = packed.join(dropped, (F.col("sha") == F.col("gone_sha")) & F.col("id").eqNullSafe(F.col("gone")), "left_anti")
+    # rows that are equal in id and text are one row
+    return left.groupBy("sha", "id").agg(F.any_value("row").alias("row")).select("row.*")

@@ -11,12 +11,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 
 # The multipliers of the SplitMix64 finaliser and its increment.
 MIX_A = np.uint64(0xBF58476D1CE4E5B9)
 MIX_B = np.uint64(0x94D049BB133111EB)
 STEP = np.uint64(0x9E3779B97F4A7C15)
 
+#: Longer words are hashed one by one, so that the loop below stays short.
+LONG = 512
+
 LOW_BYTES = np.array([0] + [(1 << (8 * k)) - 1 for k in range(1, 9)], dtype=np.uint64)
 
 
@@ -104,7 +108,9 @@ def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nd
     length = ends - starts
     h = at[starts] & LOW_BYTES[np.minimum(length, 8)]
     h = mix(h + length.astype(np.uint64) * STEP)
-    left = np.flatnonzero(length > 8)
+    for i in np.flatnonzero(length > LONG).tolist():
+        h[i] = xxhash.xxh3_64_intdigest(data[starts[i] : ends[i]])
+    left = np.flatnonzero((length > 8) & (length <= LONG))
     k = 8
     while len(left):
         rest = length[left] - k

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import range_bounds, shuffle_width
+from .shared import modest_batches, range_bounds, shuffle_width
 
 # The 64 signs, the window, the smallest block, the longest signature.
 SIGNS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
@@ -213,6 +213,7 @@ def fingerprint_table(docs: DataFrame, parts: int | None = None) -> DataFrame:
     one task. Rows of equal ids follow each other by text.
     """
     spark = docs.sparkSession
+    modest_batches(spark)
     place = F.coalesce(docs["doc_id"].cast("long"), F.lit(FIRST))
     rows = docs.select(place.alias("place"), F.coalesce(docs["text"], F.lit("")).alias("text"))
     parts = parts or 2 * shuffle_width(spark)

@@ -28,7 +28,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .shared import range_bounds, remove, scratch, shuffle_width, stored
+from .kernels import word_hashes
+from .shared import modest_batches, range_bounds, remove, scratch, shuffle_width, stored
+from .word_table import WordTable
 
 # The mark and version of a segment and its header.
 MAGIC, VERSION = b"RKID", 1
@@ -39,49 +41,109 @@ FIRST = -(1 << 63)
 LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6])) & 3).astype(np.uint8) + 1
 
 IDS = "part int, place bigint, n int, ids binary"
+RUNS = "part int, segment int, first_id bigint, documents bigint, tokens bigint, places binary, sizes binary, ids binary"
 SEGMENT = "part int, segment int, first_id bigint, documents bigint, tokens bigint, payload binary"
 
 # Characters that the word path handles: no normalisation but lower case touches
-# them, and their classes are those of the pattern below. Other texts go whole
+# them, and their classes are those of the table below. Other texts go whole
 # through the library.
 _SIMPLE = re.compile(r"[\t\n\x0b\x0c\r\x20-\x7e\xa1-įı-ɏ]*")
-_LETTER = "a-z\xaa\xb5\xba\xdf-\xf6\xf8-ɏ"
-_DIGIT = "0-9\xb2\xb3\xb9\xbc-\xbe"
+BLANK, LETTER, DIGIT, OTHER = range(4)
+
+
+def _class_table() -> np.ndarray:
+    table = np.full(0x250, OTHER, dtype=np.uint8)
+    for i in range(0x250):
+        ch = chr(i)
+        table[i] = BLANK if ch.isspace() else LETTER if ch.isalpha() else DIGIT if ch.isnumeric() else OTHER
+    return table
+
+
+def word_starts(c: np.ndarray, kind: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the words among lower-case characters ``c`` of classes ``kind``.
+
+    A word is a run of letters, one digit, a run of other characters, or an
+    apostrophe with one of the endings s, t, m, d, re, ve, ll.
+    """
+    n = len(c)
+    padded, kinds = np.concatenate([c, [0, 0, 0]]), np.concatenate([kind, np.zeros(3, np.uint8)])
+    start = np.zeros(n + 4, dtype=bool)
+    start[:n] = kind == DIGIT
+    start[1:n] |= kind[1:] != kind[:-1]
+    start[:1] = True
+    start[:n] &= kind != BLANK
+    q = np.flatnonzero(start[:n] & (c == 39))
+    q = q[kinds[q + 1] == LETTER]
+    one = np.isin(padded[q + 1], [ord(x) for x in "stmd"])
+    two = np.isin(padded[q + 1].astype(np.int64) << 16 | padded[q + 2], [ord(x[0]) << 16 | ord(x[1]) for x in ("re", "ve", "ll")])
+    start[q[one | two] + 1] = False
+    for some, length in ((one, 2), (two, 3)):
+        after = q[some] + length
+        start[after] |= kinds[np.minimum(after, n + 2)] == LETTER
+    edge = start[:n] | (kind == BLANK)
+    at = np.flatnonzero(edge)
+    begins = start[at]
+    return at[begins], np.concatenate([at[1:], [n]])[begins] if len(at) else at
 
 
 class WordEncoder:
     """Encodes texts with a tokenizer file; its words are encoded once and kept.
 
     The word path needs a tokenizer that lower-cases, drops white space and
-    splits words as the pattern does; it checks itself on the first texts
-    against the library and is given up if they differ.
+    splits words as ``word_starts`` does; it checks itself on some texts
+    against the library and is given up if they differ. Words are told apart by
+    64-bit hashes.
     """
 
-    PATTERN = f"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTER}]+|[{_DIGIT}]|[^\\s{_LETTER}{_DIGIT}]+"
-
-    def __init__(self, path: str, most_words: int = 1_000_000):
+    def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.words: dict[str, bytes] = {}
-        self.most_words = most_words
-        self.find = re.compile(self.PATTERN).findall
+        self.table = WordTable()
+        self.kinds = _class_table()
         probe = ["The word's 3rd, it'll ÉTÉ naïve-test 12½ ß", "a\tb\r\nc?!'d", "", "x" * 50]
         self.by_word = self._by_word(probe) == self._whole(probe)
 
+    def _words(self, words: list[str], together: int = 200) -> list[np.ndarray]:
+        """Ids of words: several in one text, which the library splits at the blanks again."""
+        out: list[np.ndarray] = []
+        groups = [words[i : i + together] for i in range(0, len(words), together)]
+        for group, e in zip(groups, self.library.encode_batch([" ".join(g) for g in groups], add_special_tokens=False)):
+            ids, number = np.array(e.ids, dtype="<u4"), np.array(e.word_ids)
+            cuts = [0, *(np.flatnonzero(number[1:] != number[:-1]) + 1).tolist(), len(ids)]
+            if len(cuts) != len(group) + 1:
+                out += [np.frombuffer(x, "<u4") for x in self._whole(group)]
+                continue
+            out += [ids[i:j] for i, j in zip(cuts, cuts[1:])]
+        return out
+
     def _whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _by_word(self, texts: list[str]) -> list[bytes]:
-        found = [self.find(t.lower()) for t in texts]
-        new = list(set().union(*found).difference(self.words))
-        if len(self.words) + len(new) > self.most_words:
-            self.words.clear()
-            new = list(set().union(*found))
-        for word, ids in zip(new, self._whole(new)):
-            self.words[word] = ids
-        at = self.words.__getitem__
-        return [b"".join(map(at, f)) for f in found]
+        joined = "\n".join(texts).lower().encode("utf-16-le")
+        c = np.frombuffer(joined, "<u2")
+        starts, ends = word_starts(c, self.kinds[c])
+        lengths = np.array([len(t) + 1 for t in texts])
+        bounds = np.searchsorted(starts, np.concatenate([[0], np.cumsum(lengths)]))
+        h = word_hashes(c.view(np.uint8), 2 * starts, 2 * ends)
+        h += h == 0  # 0 marks a free slot
+        slots = self.table.slots(h)
+        if (slots < 0).any():
+            new, where = np.unique(h[slots < 0], return_index=True)
+            if self.table.full(len(new)):
+                self.table.clear()
+                new, where = np.unique(h, return_index=True)
+                self.table.widen(len(new))
+            else:
+                where = np.flatnonzero(slots < 0)[where]
+            words = [joined[2 * i : 2 * j].decode("utf-16-le") for i, j in zip(starts[where].tolist(), ends[where].tolist())]
+            self.table.add(new, self._words(words))
+            slots = self.table.slots(h)
+        ids, sizes = self.table.expand(slots)
+        at = np.concatenate([[0], np.cumsum(sizes)])[bounds].tolist()
+        raw = ids.tobytes()
+        return [raw[4 * i : 4 * j] for i, j in zip(at, at[1:])]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
@@ -96,6 +158,16 @@ class WordEncoder:
         return out
 
 
+_ENCODERS: dict[str, WordEncoder] = {}
+
+
+def encoder_of(path: str) -> WordEncoder:
+    """The encoder of this worker: its words outlive a task."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = WordEncoder(path)
+    return _ENCODERS[path]
+
+
 def pack(ids: np.ndarray) -> tuple[bytes, bytes]:
     """(control bytes, data bytes) of unsigned ids."""
     ids = ids.astype("<u4")
@@ -142,18 +214,17 @@ def read_segment(payload: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return doc_ids, sizes, unpack(control, data, n)
 
 
-def _encode(path: str, end_id: int, cuts: np.ndarray, rows: int = 512):
+def _encode(path: str, end_id: int, cuts: np.ndarray, rows: int = 256):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = None
+        encoder = encoder_of(path)
         last = np.array([end_id], dtype="<u4").tobytes()
         for whole in batches:
-            encoder = encoder or WordEncoder(path)
             for i in range(0, whole.num_rows, rows):
                 batch = whole.slice(i, rows)
                 place = batch.column(0).to_numpy()
                 ids = [x + last for x in encoder.encode(batch.column(1).to_pylist())]
                 n = [len(x) // 4 for x in ids]
-                packed = [zlib.compress(_narrow(x), 1) for x in ids]
+                packed = [_narrow(x) for x in ids]
                 part = np.searchsorted(cuts, place, side="right").astype(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(part), pa.array(place), pa.array(n, pa.int32()), pa.array(packed, pa.binary())], names=["part", "place", "n", "ids"])
 
@@ -161,28 +232,32 @@ def _encode(path: str, end_id: int, cuts: np.ndarray, rows: int = 512):
 
 
 def _narrow(raw: bytes) -> bytes:
-    """Ids in two bytes each where they fit; a first byte tells."""
+    """Packed ids in two bytes each where they fit; a first byte tells, then the size."""
     ids = np.frombuffer(raw, "<u4")
-    return b"\x02" + ids.astype("<u2").tobytes() if ids.max() < 1 << 16 else b"\x04" + raw
+    small = ids.max() < 1 << 16
+    body = ids.astype("<u2").tobytes() if small else raw
+    return struct.pack("<BQ", 2 if small else 4, len(body)) + pa.compress(body, codec="zstd", asbytes=True)
 
 
 def _wide(packed: bytes) -> np.ndarray:
-    raw = zlib.decompress(packed)
-    return np.frombuffer(raw, "<u2" if raw[0] == 2 else "<u4", offset=1).astype("<u4")
+    width, size = struct.unpack_from("<BQ", packed)
+    return np.frombuffer(pa.decompress(packed[9:], size, codec="zstd", asbytes=True), f"<u{width}")
 
 
-def _segments(most_tokens: int):
-    """Documents of a range in order to segments of about ``most_tokens`` ids."""
+def _runs(most_tokens: int):
+    """Documents of a range in order to runs of about ``most_tokens`` ids, not yet ranked."""
+    names = [f.split()[0] for f in RUNS.split(", ")]
+    kinds = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, number, places, ids, held = None, 0, [], [], 0
 
         def out() -> pa.RecordBatch:
             flat = np.concatenate(ids)
-            payload = write_segment(np.array(places, dtype=np.int64), np.array([len(x) for x in ids]), flat)
-            row = (part, number, places[0], len(places), len(flat), payload)
-            kinds = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
-            return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=["part", "segment", "first_id", "documents", "tokens", "payload"])
+            sizes = np.array([len(x) for x in ids], dtype="<u4")
+            flat = flat.astype("<u4") if flat.dtype.itemsize > 2 else flat
+            row = (part, number, places[0], len(places), len(flat), np.array(places, dtype="<i8").tobytes(), sizes.tobytes(), bytes([flat.dtype.itemsize]) + flat.tobytes())
+            return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=names)
 
         for batch in batches:
             for p, place, packed in zip(*(batch.column(i).to_pylist() for i in (0, 1, 3))):
@@ -202,11 +277,15 @@ def _segments(most_tokens: int):
     return run
 
 
+def _flat_ids(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, f"<u{raw[0]}", offset=1)
+
+
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(0, dtype=np.int64)
     for batch in batches:
-        for payload in batch.column(0).to_pylist():
-            more = np.bincount(read_segment(payload)[2])
+        for raw in batch.column(0).to_pylist():
+            more = np.bincount(_flat_ids(raw))
             if len(more) > len(total):
                 more, total = total, more.astype(np.int64)
             total[: len(more)] += more
@@ -219,10 +298,9 @@ def _rank(table):
         for batch in batches:
             ranks = table.value
             done = []
-            for payload in batch.column("payload").to_pylist():
-                doc_ids, sizes, ids = read_segment(payload)
-                done.append(write_segment(doc_ids, sizes, ranks[ids]))
-            yield batch.set_column(5, "payload", pa.array(done, pa.binary()))
+            for places, sizes, raw in zip(*(batch.column(c).to_pylist() for c in ("places", "sizes", "ids"))):
+                done.append(write_segment(np.frombuffer(places, "<i8"), np.frombuffer(sizes, "<u4"), ranks[_flat_ids(raw)]))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(done, pa.binary())], names=[*batch.schema.names[:5], "payload"])
 
     return run
 
@@ -236,6 +314,7 @@ class RankedStore:
     @classmethod
     def write(cls, docs: DataFrame, tokenizer_path: str, end_id: int, path: str | None = None, most_tokens: int = 500_000) -> RankedStore:
         spark = docs.sparkSession
+        modest_batches(spark)
         path = path or scratch(spark, "ranked-ids")
         place = F.coalesce(docs["doc_id"].cast("long"), F.lit(FIRST))
         rows = docs.select(place.alias("place"), F.coalesce(docs["text"], F.lit("")).alias("text"))
@@ -244,11 +323,11 @@ class RankedStore:
             rows.mapInArrow(_encode(tokenizer_path, end_id, cuts), IDS)
             .repartitionById(len(cuts) + 1, F.col("part"))
             .sortWithinPartitions("part", "place", "ids")
-            .mapInArrow(_segments(most_tokens), SEGMENT)
+            .mapInArrow(_runs(most_tokens), RUNS)
         )
         raw_path = scratch(spark, "raw-ids")
         raw = stored(ordered, raw_path, "zstd")
-        counts = raw.select("payload").mapInArrow(_count, "id bigint, count bigint").groupBy("id").agg(F.sum("count").alias("count"))
+        counts = raw.select("ids").mapInArrow(_count, "id bigint, count bigint").groupBy("id").agg(F.sum("count").alias("count"))
         seen = sorted(((-r["count"], r["id"]) for r in counts.collect()))  # a row per vocabulary entry
         by_rank = np.array([i for _, i in seen], dtype=np.int64)
         ranks = np.zeros(int(by_rank.max()) + 1 if len(by_rank) else 1, dtype="<u4")
