@@ -20,7 +20,8 @@ at least ``num / den`` (tested in integers). The steps:
    components exact. Frequent n-grams whose runs were split compare, across the
    runs, the nodes outside the largest component with all others.
 4. *Verification.* Each pair once: a suffix filter (the n-gram counts between
-   fixed pivots bound the overlap), then the exact intersection.
+   fixed pivots bound the overlap), then the exact intersection. Only nodes of
+   pairs that pass the filter have their sets read.
 
 Signatures and n-gram hashes have 64 bits; a false merge needs a collision.
 
@@ -47,7 +48,7 @@ from .components import connected_components
 from .kernels import STEP, ascii_lower_table, blank_separators, mix, shingle_sets
 from .shared import modest_batches, remove, scratch, shuffle_width, stored
 
-META = "doc_id bigint, n bigint, sig bigint, slice int, counts binary"
+META = "doc_id bigint, n bigint, sig bigint, sketch binary, slice int, counts binary"
 BLOCK = "part int, block binary"
 RUN = "run bigint, token bigint, hot boolean, sigs array<bigint>, ns array<int>, ps array<int>"
 POSTING = np.dtype([("t", "<u8"), ("s", "<i8"), ("n", "<i4"), ("p", "<i4")])
@@ -58,8 +59,8 @@ SLICES = 64
 class Similarity:
     """n-gram length and the threshold num / den of the Jaccard similarity."""
 
-    words: int = 4
-    num: int = 85
+    words: int = 5
+    num: int = 80
     den: int = 100
 
     def probe_prefix(self, n):
@@ -87,18 +88,45 @@ def _sets(batch: pa.RecordBatch, rule: Similarity) -> Iterator[np.ndarray]:
     return shingle_sets(batch.column("text"), rule.words, blank_separators(), ascii_lower_table())
 
 
+#: Classes of n-grams by the top bits of their hash, which the suffix filter counts.
+CLASSES = 64
+_PIVOTS = np.arange(1, CLASSES, dtype=np.uint64) << np.uint64(64 - 6)
+
+
+def sketch(s: np.ndarray) -> bytes | None:
+    """How many of a set's n-grams fall in each class; None if a count is too large to store."""
+    at = np.searchsorted(s, _PIVOTS)
+    counts = np.diff(at, prepend=0, append=len(s))
+    return counts.astype("<u2").tobytes() if counts.max() < 1 << 16 else None
+
+
+def _suffix_filter(rule: Similarity):
+    """Pairs whose class counts leave enough overlap."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            both = batch.column("sketch_a").to_pylist() + batch.column("sketch_b").to_pylist()
+            counts, known, m = _class_counts(both), np.array([k is not None for k in both], dtype=bool), batch.num_rows
+            kept = batch.filter(pa.array(_enough(rule, counts, known, counts.sum(axis=1, dtype=np.int64), np.arange(m), np.arange(m, 2 * m))))
+            yield pa.RecordBatch.from_arrays([kept.column("a"), kept.column("b")], names=["a", "b"])
+
+    return run
+
+
 def _describe(rule: Similarity, bits: int):
     shift = np.uint64(64 - bits)
+    names = [f.split()[0] for f in META.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(1 << bits, dtype=np.int64)
         some = False
         for batch in batches:
-            ns, sigs, seen = [], [], []
+            ns, sigs, sketches, seen = [], [], [], []
             held = 0
             for s in _sets(batch, rule):
                 ns.append(len(s))
                 sigs.append(signature(s) if len(s) else None)
+                sketches.append(sketch(s) if len(s) else None)
                 seen.append(s >> shift)
                 held += len(s)
                 if held > 1_000_000:
@@ -108,10 +136,10 @@ def _describe(rule: Similarity, bits: int):
                 counts += np.bincount(np.concatenate(seen).astype(np.int64), minlength=1 << bits)
             some = some or bool(ns)
             m = len(ns)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(ns, pa.int64()), pa.array(sigs, pa.int64()), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names=["doc_id", "n", "sig", "slice", "counts"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(ns, pa.int64()), pa.array(sigs, pa.int64()), pa.array(sketches, pa.binary()), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names=names)
         if some:
             pieces = [zlib.compress(x.tobytes(), 1) for x in np.split(np.minimum(counts, (1 << 32) - 1).astype("<u4"), SLICES)]
-            yield pa.RecordBatch.from_arrays([pa.nulls(SLICES, pa.int64()), pa.nulls(SLICES, pa.int64()), pa.nulls(SLICES, pa.int64()), pa.array(range(SLICES), pa.int32()), pa.array(pieces, pa.binary())], names=["doc_id", "n", "sig", "slice", "counts"])
+            yield pa.RecordBatch.from_arrays([pa.nulls(SLICES, pa.int64()), pa.nulls(SLICES, pa.int64()), pa.nulls(SLICES, pa.int64()), pa.nulls(SLICES, pa.binary()), pa.array(range(SLICES), pa.int32()), pa.array(pieces, pa.binary())], names=names)
 
     return run
 
@@ -254,6 +282,28 @@ def _stars(rule: Similarity):
     return run
 
 
+def _open_members(batch: pa.RecordBatch):
+    for members in batch.column("members").to_pylist():
+        s, n, p, c = (np.array([m[k] for m in members], dtype=np.int64) for k in ("sig", "n", "p", "component"))
+        counts = [m["sketch"] for m in members]
+        yield s, n, p, c, np.array([m["own"] for m in members]), _class_counts(counts), np.array([k is not None for k in counts])
+
+
+def _class_counts(sketches: list[bytes | None]) -> np.ndarray:
+    blank = bytes(2 * CLASSES)
+    return np.frombuffer(b"".join(blank if k is None else k for k in sketches), "<u2").reshape(-1, CLASSES)
+
+
+def _enough(rule: Similarity, counts: np.ndarray, known: np.ndarray, n: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Suffix filter of pairs (x, y): at most the smaller count is shared in each class."""
+    ok = np.ones(len(x), dtype=bool)
+    for i in range(0, len(x), 50_000):
+        a, b = x[i : i + 50_000], y[i : i + 50_000]
+        shared = np.minimum(counts[a], counts[b]).sum(axis=1, dtype=np.int64)
+        ok[i : i + 50_000] = ~(known[a] & known[b]) | (shared >= rule.overlap(n[a], n[b]))
+    return ok
+
+
 def _crossings(rule: Similarity):
     """From each run all pairs of different components that pass the filters.
 
@@ -263,16 +313,42 @@ def _crossings(rule: Similarity):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for members in batch.column("members").to_pylist():
-                s, n, p, c = (np.array([m[k] for m in members], dtype=np.int64) for k in ("sig", "n", "p", "component"))
-                own = np.array([m["own"] for m in members])
+            for s, n, p, c, own, counts, known in _open_members(batch):
                 for i in range(0, len(s), 512):
                     x = np.arange(i, min(i + 512, len(s)))[:, None]
                     y = np.arange(len(s))[None, :]
                     ok = (y > x) & (c[x] != c[y]) & (own[x] | own[y]) & rule.passes(n[x], p[x], n[y], p[y])
                     ix, iy = np.nonzero(ok)
-                    if len(ix):
-                        yield _pair_batch(s[ix + i], s[iy])
+                    ix += i
+                    ok = _enough(rule, counts, known, n, ix, iy)
+                    if ok.any():
+                        yield _pair_batch(s[ix[ok]], s[iy[ok]])
+
+    return run
+
+
+def _crossing_sample(rule: Similarity, turn: int, one_in: int, each: int = 6):
+    """A few partners of other components for each node, drawn in one of ``one_in`` of its runs.
+
+    The places are hashes of node and round; all that matters is that they
+    differ from round to round.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for s, n, p, c, own, counts, known in _open_members(batch):
+                salt = mix(np.array([int(s.min()) ^ len(s) << 20 ^ turn], dtype=np.int64).view(np.uint64))[0]
+                drawn = np.flatnonzero(mix(s.view(np.uint64) ^ salt) % np.uint64(one_in) == 0)
+                x = np.repeat(drawn, each)
+                lot = mix(s.view(np.uint64)[x] + np.tile(np.arange(each, dtype=np.uint64) + np.uint64(1000 * turn), len(drawn)) * STEP)
+                y = (lot % np.uint64(len(s))).astype(np.int64)
+                x, y = np.minimum(x, y), np.maximum(x, y)
+                ok = (c[x] != c[y]) & (own[x] | own[y]) & rule.passes(n[x], p[x], n[y], p[y])
+                x, y = x[ok], y[ok]
+                ok = _enough(rule, counts, known, n, x, y)
+                x, y = x[ok], y[ok]
+                if len(x):
+                    yield _pair_batch(s[x], s[y])
 
     return run
 
@@ -332,16 +408,7 @@ def _candidate_sets(rule: Similarity, flags, bits: int):
 
 
 def overlap_of(x: np.ndarray, y: np.ndarray, least: int) -> int:
-    """Size of the intersection of two ascending sets, or 0 if it is below ``least``.
-
-    Suffix filter first: between fixed pivots the sets share at most the smaller
-    count, so the sum of these bounds the overlap.
-    """
-    pivots = (np.arange(1, 32, dtype=np.uint64)) << np.uint64(59)
-    cx = np.diff(np.searchsorted(x, pivots), prepend=0, append=len(x))
-    cy = np.diff(np.searchsorted(y, pivots), prepend=0, append=len(y))
-    if int(np.minimum(cx, cy).sum()) < least:
-        return 0
+    """Size of the intersection of two ascending sets, or 0 if it is below ``least``."""
     both = np.concatenate([x, y])
     both.sort(kind="stable")
     got = int(np.count_nonzero(both[1:] == both[:-1]))
@@ -369,6 +436,8 @@ class NgramJoin:
         self.spark, self.rule, self.bits, self.flag_bits = docs.sparkSession, rule, counter_bits, flag_bits
         self.hot, self.postings_per_part = hot, postings_per_part
         self.used: list[str] = []
+        self.sets: DataFrame | None = None
+        self.fetched = np.zeros((1 << flag_bits) // 8, dtype=np.uint8)
         modest_batches(self.spark)
 
     def _keep(self, df: DataFrame, name: str) -> DataFrame:
@@ -378,7 +447,7 @@ class NgramJoin:
     def describe(self) -> None:
         """Set sizes, signatures and the counters that order the n-grams."""
         found = self._keep(self.docs.mapInArrow(_describe(self.rule, self.bits), META), "gram-meta")
-        self.meta = found.where("slice is null").select("doc_id", "n", "sig")
+        self.meta = found.where("slice is null").select("doc_id", "n", "sig", "sketch")
         pieces = found.where("slice is not null").select("slice", "counts").repartition(SLICES, "slice").mapInArrow(_add_slices, "slice int, counts binary")
         table = np.zeros((SLICES, (1 << self.bits) // SLICES), dtype=np.uint32)
         for row in pieces.collect():  # SLICES rows of fixed size
@@ -397,22 +466,33 @@ class NgramJoin:
         self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(_runs(self.counts, self.bits, self.hot), RUN), "gram-runs")
         self.any_hot = bool(self.runs.where("hot").limit(1).count())
 
-    def fetch_sets(self) -> None:
-        nodes = self.runs.where("size(sigs) > 1 or hot").select(F.explode("sigs").alias("sig"))
+    def fetch_sets(self, nodes: DataFrame) -> None:
+        """Read the texts once more for the sets of ``nodes`` (sig) that are not held yet."""
         flagged = nodes.mapInArrow(_candidate_bits(self.flag_bits), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
         packed = np.zeros((SLICES, (1 << self.flag_bits) // 8 // SLICES), dtype=np.uint8)
         for row in flagged.collect():  # SLICES rows of fixed size
             packed[row["slice"]] = np.frombuffer(zlib.decompress(row["counts"]), dtype=np.uint8)
-        flags = self.spark.sparkContext.broadcast(packed.reshape(-1))
-        sets = self.docs.mapInArrow(_candidate_sets(self.rule, flags, self.flag_bits), "sig bigint, grams binary")
-        self.sets = self._keep(sets, "gram-sets")
-
-    def verified(self, pairs: DataFrame, name: str) -> DataFrame:
-        """The pairs that link; each pair is tested once."""
+        new = packed.reshape(-1) & ~self.fetched
+        if not new.any():
+            return
+        self.fetched |= new
+        flags = self.spark.sparkContext.broadcast(new)
+        sets = self._keep(self.docs.mapInArrow(_candidate_sets(self.rule, flags, self.flag_bits), "sig bigint, grams binary"), "gram-sets")
+        self.sets = sets if self.sets is None else self.sets.union(sets)
+
+    def verified(self, pairs: DataFrame) -> DataFrame:
+        """The pairs that link: suffix filter on class counts, then the sets themselves."""
+        counts = self.nodes.select("sig", "sketch")
+        a = counts.select(F.col("sig").alias("a"), F.col("sketch").alias("sketch_a"))
+        b = counts.select(F.col("sig").alias("b"), F.col("sketch").alias("sketch_b"))
+        left = self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(_suffix_filter(self.rule), "a bigint, b bigint"), "gram-pairs")
+        self.fetch_sets(left.select(F.explode(F.array("a", "b")).alias("sig")))
+        if self.sets is None:
+            return left
         sets = self.sets.groupBy("sig").agg(F.any_value("grams").alias("grams"))
         a = sets.select(F.col("sig").alias("a"), F.col("grams").alias("grams_a"))
         b = sets.select(F.col("sig").alias("b"), F.col("grams").alias("grams_b"))
-        return self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(_verify(self.rule), "a bigint, b bigint"), name)
+        return self._keep(left.join(a, "a").join(b, "b").mapInArrow(_verify(self.rule), "a bigint, b bigint"), "gram-links")
 
     def star_pairs(self) -> DataFrame:
         columns = ["run", "token", "hot", "sigs", "ns", "ps"]
@@ -423,15 +503,15 @@ class NgramJoin:
             runs = runs.union(first)
         return runs.mapInArrow(_stars(self.rule), "a bigint, b bigint").distinct()
 
-    def crossing_pairs(self, components: DataFrame) -> DataFrame:
-        """Pairs of a run that are still in different components.
+    def open_runs(self, components: DataFrame) -> DataFrame:
+        """Runs whose nodes are still in different components, and how many pairs that leaves.
 
         Runs of three nodes or fewer had all their pairs in the first round.
         """
         rows = self.runs.where("size(sigs) > 3 or hot").select("run", "token", "hot", F.explode(F.arrays_zip("sigs", "ns", "ps")).alias("m"))
         rows = rows.select("run", "token", "hot", F.col("m.sigs").alias("sig"), F.col("m.ns").alias("n"), F.col("m.ps").alias("p"))
         known = components.select(F.col("node").alias("sig"), "component")
-        rows = rows.join(known, "sig", "left").withColumn("component", F.coalesce("component", "sig")).withColumn("own", F.lit(True))
+        rows = rows.join(self.nodes.select("sig", "sketch"), "sig").join(known, "sig", "left").withColumn("component", F.coalesce("component", "sig")).withColumn("own", F.lit(True))
         if self.any_hot:
             rows = self._keep(rows, "gram-members")
             frequent = rows.where("hot")
@@ -440,25 +520,40 @@ class NgramJoin:
             homes = frequent.select("token", "run").distinct()
             visits = guests.join(homes, "token").where("run <> home").withColumn("own", F.lit(False))
             rows = rows.unionByName(visits.select(rows.columns))
-        grouped = rows.groupBy("run").agg(F.sort_array(F.collect_list(F.struct("n", "sig", "p", "component", "own"))).alias("members"))
-        open_runs = grouped.where(F.size(F.array_distinct(F.col("members.component"))) > 1).select("members")
-        return open_runs.mapInArrow(_crossings(self.rule), "a bigint, b bigint").distinct()
+        grouped = rows.groupBy("run").agg(F.sort_array(F.collect_list(F.struct("n", "sig", "p", "component", "own", "sketch"))).alias("members"))
+        return self._keep(grouped.where(F.size(F.array_distinct(F.col("members.component"))) > 1).select("members"), "gram-open")
 
     def components(self) -> DataFrame:
         """doc_id, n_shingles, component_id of every row."""
         self.describe()
         self.find_runs()
-        self.fetch_sets()
-        first = self.star_pairs()
-        first = self._keep(first, "gram-pairs")
-        links = self.verified(first, "gram-links")
+        self.nodes = self._keep(self.meta.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.any_value("sketch").alias("sketch")), "gram-nodes")
+        tested = self._keep(self.star_pairs(), "gram-stars")
+        links = self.verified(tested)
         found = connected_components(links)
-        second = self.crossing_pairs(found).join(first, ["a", "b"], "left_anti")
-        more = self.verified(self._keep(second, "gram-pairs"), "gram-links")
-        if more.limit(1).count():
-            found = connected_components(links.union(more))
-        nodes = self.meta.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"))
-        placed = nodes.join(found.withColumnRenamed("node", "sig"), "sig", "left")
+        turn, few = 0, False
+        while True:
+            still = self.open_runs(found)
+            size = F.size("members").cast("long")
+            most = still.agg(F.sum(size).alias("places"), F.sum(size * size).alias("pairs")).first()
+            if not most["places"]:
+                break
+            nodes = still.select(F.explode("members.sig").alias("sig")).agg(F.approx_count_distinct("sig")).first()[0]
+            # while runs are so large that their pairs outgrow their nodes, link some pairs first
+            last = turn == 6 or few or most["pairs"] <= 20 * most["places"]
+            pick = _crossings(self.rule) if last else _crossing_sample(self.rule, turn, max(1, most["places"] // (2 * nodes)))
+            pairs = self._keep(still.mapInArrow(pick, "a bigint, b bigint").distinct().join(tested, ["a", "b"], "left_anti"), "gram-crossing")
+            more = self.verified(pairs)
+            linked = more.count()
+            few = 50 * linked < nodes  # what is left is mostly pairs that do not link
+            if linked:
+                links = links.union(more)
+                found = connected_components(links)
+            if last:
+                break
+            tested = tested.union(pairs)
+            turn += 1
+        placed = self.nodes.drop("sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left")
         lowest = placed.where("component is not null").groupBy("component").agg(F.min("first_id").alias("lowest"))
         named = placed.join(lowest, "component", "left").where("copies > 1 or lowest is not null").select("sig", F.coalesce("lowest", "first_id").alias("component_id"))
         return self.meta.join(named, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
@@ -471,3 +566,13 @@ class NgramJoin:
 
 def ngram_components(docs: DataFrame, **options) -> DataFrame:
     return NgramJoin(docs, **options).components()
+
+
+def one_of_each_component(docs: DataFrame, **options) -> DataFrame:
+    """``docs`` without the rows whose component has a smaller doc_id; columns kept.
+
+    A doc_id names one document here: rows of equal ids go or stay together.
+    """
+    found = ngram_components(docs, **options)
+    dropped = found.where("component_id <> doc_id").select(F.col("doc_id").alias("gone")).distinct()
+    return docs.join(dropped, docs["doc_id"] == F.col("gone"), "left_anti")
