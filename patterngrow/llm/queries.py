@@ -91,7 +91,7 @@ def op6_ranked_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_rare_first_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_join.ngram_components(table(spark, sf_dir, "documents"))
+    return ngram_join.ngram_components(table(spark, sf_dir, "documents"), rule=ngram_join.Similarity(words=4, num=85, den=100))
 
 
 OP7_SQL = r"""

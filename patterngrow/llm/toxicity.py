@@ -224,7 +224,7 @@ def labelled(docs: DataFrame, labels: DataFrame, columns: dict[str, str], most_l
 CATEGORIES = {"low_quality": "quality = 0", "toxic": "toxic = 1"}
 
 
-def train(docs: DataFrame, labels: DataFrame, columns: dict[str, str] | None = None, most_labelled: int = 10_000, n_folds: int = 5, most_words: int = 2000) -> Chain:
+def train(docs: DataFrame, labels: DataFrame, columns: dict[str, str] | None = None, most_labelled: int = 8_000, n_folds: int = 5, most_words: int = 2000) -> Chain:
     modest_batches(docs.sparkSession)
     columns = columns or CATEGORIES
     described, marked, turns = labelled(docs, labels, columns, most_labelled)
