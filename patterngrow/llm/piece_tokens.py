@@ -20,6 +20,7 @@ other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import os
 import re
 import zlib
 from collections.abc import Iterator
@@ -28,7 +29,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .kernels import word_hashes
 from .shared import modest_batches
+from .word_table import WordTable
 
 MARKER = "▁"
 # The model and piece types of the model protobuf.
@@ -84,7 +87,7 @@ def rebuild(model):
         steps.append(normalizers.Prepend(MARKER if norm.escape_whitespaces else " "))
     if norm.escape_whitespaces:
         steps.append(normalizers.Replace(" ", MARKER))
-    made.normalizer = normalizers.Sequence(steps)
+    made.normalizer = normalizers_of(steps)
     if splits_at_words(pieces):
         made.pre_tokenizer = pre_tokenizers.Split(Regex(f"{MARKER}+[^{MARKER}]*|[^{MARKER}]+"), "isolated")
     ends = [decoders.Replace(MARKER, " "), decoders.ByteFallback(), decoders.Fuse()]
@@ -99,62 +102,149 @@ def splits_at_words(pieces) -> bool:
 class PieceBackend:
     """Encoder and decoder of one model file."""
 
-    def __init__(self, raw: bytes, most_words: int = 1_000_000):
+    def __init__(self, raw: bytes):
         model = parse_model(raw)
         self.library = rebuild(model)
+        norm = model.normalizer_spec
+        self.plain_rules = not norm.precompiled_charsmap and not norm.remove_extra_whitespaces and norm.escape_whitespaces
+        self.prefix = MARKER if norm.add_dummy_prefix else ""
         self.by_word = splits_at_words(model.pieces) and not any(p.type == UNUSED for p in model.pieces)
-        self.normalise = self.library.normalizer.normalize_str
-        self.find = re.compile(f"{MARKER}+[^{MARKER}]*|[^{MARKER}]+").findall
-        self.words: dict[str, bytes] = {}
-        self.most_words = most_words
-        if self.by_word:  # a word stands for itself: without the normaliser, which texts have passed
-            self.plain = rebuild(model)
-            from tokenizers import normalizers
-
-            self.plain.normalizer = normalizers.Sequence([])
-
-    def _ids(self, tokenizer, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        self.normaliser = self.library.normalizer
+        if self.by_word:  # only words go to the library, cut from texts that were normalised before
+            self.library.normalizer = normalizers_of([])
+        self.table = WordTable(20)
+        self.spoken = self._piece_bytes(model) if model.trainer_spec.byte_fallback else None
+        self.strip = bool(self.prefix)
+
+    @staticmethod
+    def _piece_bytes(model) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(bytes, offsets, sizes) of what each id decodes to, before joining."""
+        parts = []
+        for p in model.pieces:
+            if p.type == BYTE:
+                parts.append(bytes([int(p.piece[3:5], 16)]))
+            else:
+                parts.append(p.piece.replace(MARKER, " ").encode())
+        sizes = np.array([len(x) for x in parts], dtype=np.int64)
+        return np.frombuffer(b"".join(parts), np.uint8), np.cumsum(sizes) - sizes, sizes
+
+    def normalise(self, text: str) -> str:
+        if self.plain_rules:
+            return self.prefix + text.replace(" ", MARKER) if text else ""
+        return self.normaliser.normalize_str(text)
+
+    def _ids(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, dtype="<u4") for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _words(self, words: list[str], together: int = 200) -> list[np.ndarray]:
+        """Ids of distinct words; several go in one text, which the library splits at the markers again."""
+        out: list = [None] * len(words)
+        joint = [i for i, w in enumerate(words) if w[0] == MARKER != w[-1]]
+        groups = [joint[i : i + together] for i in range(0, len(joint), together)]
+        for group, e in zip(groups, self.library.encode_batch(["".join(words[i] for i in g) for g in groups], add_special_tokens=False)):
+            ids, number = np.array(e.ids, dtype="<u4"), np.array(e.word_ids)
+            cuts = [0, *(np.flatnonzero(number[1:] != number[:-1]) + 1).tolist(), len(ids)]
+            if len(cuts) == len(group) + 1:
+                for i, a, b in zip(group, cuts, cuts[1:]):
+                    out[i] = ids[a:b]
+        rest = [i for i, x in enumerate(out) if x is None]
+        for i, ids in zip(rest, self._ids([words[i] for i in rest])):
+            out[i] = ids
+        return out
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         if not self.by_word:
-            return self._ids(self.library, texts)
-        found = [self.find(self.normalise(t)) if t else [] for t in texts]
-        new = list(set().union(*found).difference(self.words))
-        if len(self.words) + len(new) > self.most_words:
-            self.words.clear()
-            new = list(set().union(*found))
-        for word, ids in zip(new, self._ids(self.plain, new)):
-            self.words[word] = ids
-        at = self.words.__getitem__
-        return [b"".join(map(at, f)) for f in found]
+            return [x.tobytes() for x in self._ids(texts)]
+        texts = [self.normalise(t) for t in texts]
+        joined = "".join(texts).encode("utf-32-le")
+        c = np.frombuffer(joined, "<u4")
+        if not len(c):
+            return [b""] * len(texts)
+        firsts = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+        marker = c == ord(MARKER)
+        start = marker.copy()
+        start[1:] &= ~marker[:-1]
+        start[firsts[:-1][firsts[:-1] < len(c)]] = True
+        starts = np.flatnonzero(start)
+        ends = np.concatenate([starts[1:], [len(c)]])
+        bounds = np.searchsorted(starts, firsts)
+        h = word_hashes(c.view(np.uint8), 4 * starts, 4 * ends)
+        h += h == 0  # 0 marks a free slot
+        slots = self.table.slots(h)
+        if (slots < 0).any():
+            new, where = np.unique(h[slots < 0], return_index=True)
+            if self.table.full(len(new)):
+                self.table.clear()
+                new, where = np.unique(h, return_index=True)
+                self.table.widen(len(new))
+            else:
+                where = np.flatnonzero(slots < 0)[where]
+            words = [joined[4 * i : 4 * j].decode("utf-32-le") for i, j in zip(starts[where].tolist(), ends[where].tolist())]
+            self.table.add(new, self._words(words))
+            slots = self.table.slots(h)
+        ids, sizes = self.table.expand(slots)
+        at = np.concatenate([[0], np.cumsum(sizes)])[bounds].tolist()
+        raw = ids.tobytes()
+        return [raw[4 * i : 4 * j] for i, j in zip(at, at[1:])]
 
     def decode(self, ids: list[bytes]) -> list[str]:
+        """Texts of ids; those whose byte pieces are no UTF-8 as the library has them."""
+        if self.spoken is None:
+            return self._library_decode(ids)
+        flat = np.frombuffer(b"".join(ids), "<u4").astype(np.int64)
+        data, offsets, lengths = self.spoken
+        sizes = lengths[flat]
+        ends = np.cumsum(sizes)
+        inner = np.arange(ends[-1] if len(ends) else 0) - np.repeat(ends - sizes, sizes)
+        raw = data[np.repeat(offsets[flat], sizes) + inner].tobytes()
+        at = np.concatenate([[0], ends])[np.cumsum([0] + [len(x) // 4 for x in ids])].tolist()
+        out = []
+        for k, (i, j) in enumerate(zip(at, at[1:])):
+            try:
+                text = raw[i:j].decode()
+                out.append(text[1:] if self.strip and text[:1] == " " else text)
+            except UnicodeDecodeError:
+                out += self._library_decode([ids[k]])
+        return out
+
+    def _library_decode(self, ids: list[bytes]) -> list[str]:
         return self.library.decode_batch([np.frombuffer(x, "<u4").tolist() for x in ids], skip_special_tokens=False)
 
 
+def normalizers_of(steps: list):
+    from tokenizers import normalizers
+
+    return normalizers.Sequence(steps)
+
+
+_BACKENDS: dict[str, tuple] = {}
+
+
+def backend_of(model_path: str):
+    """(backend, sentencepiece's own processor) of this worker: they outlive a task."""
+    if model_path not in _BACKENDS:
+        os.environ["TOKENIZERS_PARALLELISM"] = "true"  # batches use threads; there is no fork after this
+        import sentencepiece
+
+        with open(model_path, "rb") as f:
+            raw = f.read()
+        _BACKENDS[model_path] = PieceBackend(raw), sentencepiece.SentencePieceProcessor(model_proto=raw)
+    return _BACKENDS[model_path]
+
+
 def encode_table(docs: DataFrame, model_path: str, with_ids: bool = True, check_parity: bool = True, rows: int = 256) -> DataFrame:
     """ENCODED: ids of every whole text, decoded again and compared.
 
-    ``parity``: the sentencepiece library gives the same ids and the same
-    decoded text (null if not asked for); ``round_trip``: the decoded text is the text.
+    ``parity``: the sentencepiece library gives the same ids, and where the
+    decoded text is not the text, the same decoded text (null if not asked for);
+    ``round_trip``: the decoded text is the text.
     """
     modest_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "true"  # threads for each batch; there is no fork after this
-        import sentencepiece
-
-        backend = own = None
+        backend, own = backend_of(model_path)
         for whole in batches:
-            if backend is None:
-                with open(model_path, "rb") as f:
-                    raw = f.read()
-                backend = PieceBackend(raw)
-                own = sentencepiece.SentencePieceProcessor(model_proto=raw) if check_parity else None
             for i in range(0, whole.num_rows, rows):
                 batch = whole.slice(i, rows)
                 texts = [t or "" for t in batch.column(1).to_pylist()]
@@ -163,8 +253,9 @@ def encode_table(docs: DataFrame, model_path: str, with_ids: bool = True, check_
                 same = [None] * len(texts)
                 if check_parity:
                     theirs = own.encode(texts, num_threads=1)
-                    back = own.decode(theirs)
-                    same = [np.array(t, dtype="<u4").tobytes() == x and b == d for t, x, b, d in zip(theirs, ids, back, decoded)]
+                    same = [np.array(t, dtype="<u4").tobytes() == x for t, x in zip(theirs, ids)]
+                    for k in [k for k, (t, d) in enumerate(zip(texts, decoded)) if t != d]:
+                        same[k] = same[k] and own.decode(theirs[k]) == decoded[k]
                 n = [len(x) // 4 for x in ids]
                 if with_ids:
                     flat = np.frombuffer(b"".join(ids), "<i4")
@@ -191,11 +282,8 @@ def decode_table(encoded: DataFrame, model_path: str) -> DataFrame:
     """doc_id, text from doc_id and ids; a null list gives a null text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        backend = None
+        backend, _ = backend_of(model_path)
         for batch in batches:
-            if backend is None:
-                with open(model_path, "rb") as f:
-                    backend = PieceBackend(f.read())
             ids = batch.column(1).to_pylist()
             texts = iter(backend.decode([np.array(x, dtype="<u4").tobytes() for x in ids if x is not None]))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([None if x is None else next(texts) for x in ids], pa.string())], names=["doc_id", "text"])
