@@ -7,12 +7,12 @@ from pyspark.sql.functions import udtf
 
 @udtf(returnType="gid int, pattern array<int>, support bigint")
 class GrowPaths:
-    """``grow_paths(TABLE(...) PARTITION BY gid, min_count)`` with columns gid, path, w."""
+    """``grow_paths(min_count, TABLE(...) PARTITION BY gid)`` with columns gid, path, w."""
 
     def __init__(self):
         self.rows, self.gid, self.least = [], None, 1
 
-    def eval(self, row, min_count: int):
+    def eval(self, min_count: int, row):
         self.gid, self.least = row["gid"], min_count
         self.rows.append((tuple(row["path"]), row["w"]))
 

@@ -40,7 +40,7 @@ def topk_sql(enc: str, minsup: MinSup, k: int, scope: str = "containing") -> str
     item = "unnest(items) AS item"
     rows = f"SELECT {item}, pattern, n_items, support FROM p"
     if scope == "rarest":
-        rows = f"SELECT arg_max(x.item, f.rank) AS item, pattern, n_items, support FROM (SELECT {item}, pattern, n_items, support FROM p) x JOIN f ON f.item = x.item GROUP BY pattern, n_items, support"
+        rows = f"SELECT arg_max(x.item, f.rank) AS item, pattern, n_items, x.support FROM (SELECT {item}, pattern, n_items, support FROM p) x JOIN f ON f.item = x.item GROUP BY pattern, n_items, x.support"
     return f"""WITH RECURSIVE {pattern_ctes(enc, minsup)}, x AS ({rows}),
 y AS (SELECT *, CAST(row_number() OVER (PARTITION BY item ORDER BY support DESC, n_items, pattern) AS INTEGER) AS rnk FROM x)
 SELECT item, rnk, pattern, n_items, support FROM y WHERE rnk <= {k}"""

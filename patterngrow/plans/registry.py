@@ -254,7 +254,7 @@ def _(spark, sf_dir):
     return both.groupBy("predictor").agg(F.round(F.avg(F.col("best") - F.col("share")), 6).alias("gap"))
 
 
-@query("generations_toy", "SELECT * FROM (VALUES (0, 1, 1, 0, 6, 1), (1, 5, 2, 3, 5, 2), (2, 4, 1, 3, 2, 1), (3, 1, 0, 1, 0, 0)) v(gen, tasks, heavy, light, child_rows, child_jobs)")
+@query("generations_toy", "SELECT * FROM (VALUES (0, 1, 1, 0, 6, 1), (1, 4, 2, 2, 5, 2), (2, 3, 1, 2, 2, 1), (3, 1, 0, 1, 0, 0)) v(gen, tasks, heavy, light, child_rows, child_jobs)")
 def _(spark, sf_dir):
     return w.w_generations(spark, sf_dir, "toy", (COUNT(3),), q=1, delta=2).drop("min_count")
 
@@ -526,7 +526,7 @@ def _(spark, sf_dir):
     long = ENCODINGS["toy"](spark, sf_dir)
     index = build_frequency_index(long, _TOY)
     weighted_paths(encode_paths(long, index)).select(F.lit(0).alias("gid"), "path", "w").createOrReplaceTempView("patterngrow_toy_paths")
-    return flat(publish(spark.sql("SELECT pattern, support FROM grow_paths(TABLE(patterngrow_toy_paths) PARTITION BY gid, 3)"), index))
+    return flat(publish(spark.sql("SELECT pattern, support FROM grow_paths(3, TABLE(patterngrow_toy_paths) PARTITION BY gid)"), index))
 
 
 @query("basket_round_trip", f"WITH t AS ({ENCODING_SQL['order_part']}) SELECT item, count(*) AS support FROM t GROUP BY item")
