@@ -45,14 +45,22 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield stars()
 
 
-def connected_components(links: DataFrame) -> DataFrame:
-    """(node, component) of every node of ``links`` (a bigint, b bigint).
+def connected_components(links: DataFrame, links_per_task: int = 500_000) -> DataFrame:
+    """(node, component) of every node of ``links`` (a bigint, b bigint), a stored table.
+
+    ``links_per_task`` bounds what one task contracts. Where all links fit in
+    one task, its union-find is the result already; else the rounds follow.
 
     The component is the smallest node. Self-links and repeated links are
     allowed; no links give an empty result.
     """
     spark = links.sparkSession
-    stars = links.select(links["a"].cast("long"), links["b"].cast("long")).mapInArrow(_contract, "a bigint, b bigint")
+    tasks = -(-links.count() // links_per_task)
+    stars = links.select(links["a"].cast("long"), links["b"].cast("long")).coalesce(max(tasks, 1)).mapInArrow(_contract, "a bigint, b bigint")
+    if tasks <= 1:
+        held = scratch(spark, "labels")
+        roots = stars.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct()
+        return stored(stars.select(F.col("a").alias("node"), F.col("b").alias("component")).union(roots).coalesce(2), held)
     both = stars.union(stars.select("b", "a")).distinct()
     edges = stored(both, scratch(spark, "edges"))
     held = scratch(spark, "labels")

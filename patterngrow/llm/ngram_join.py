@@ -129,7 +129,7 @@ def _describe(rule: Similarity, bits: int):
                 sketches.append(sketch(s) if len(s) else None)
                 seen.append(s >> shift)
                 held += len(s)
-                if held > 1_000_000:
+                if held > 400_000:
                     counts += np.bincount(np.concatenate(seen).astype(np.int64), minlength=1 << bits)
                     seen, held = [], 0
             if held:
@@ -192,7 +192,7 @@ def _prefixes(rule: Similarity, counts, bits: int, hot: int, parts: int):
             for s in _sets(batch, rule):
                 if not len(s) or (sig := signature(s)) in seen:
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= 200_000:
                     seen.clear()
                 seen.add(sig)
                 load = table[(s >> shift).astype(np.int64)]
@@ -200,7 +200,7 @@ def _prefixes(rule: Similarity, counts, bits: int, hot: int, parts: int):
                 tokens.append(s[first])
                 owners.append((sig, len(s)))
                 held += len(first)
-                if held > 1_000_000:
+                if held > 400_000:
                     yield from flush()
         yield from flush()
 
@@ -327,28 +327,34 @@ def _crossings(rule: Similarity):
     return run
 
 
-def _crossing_sample(rule: Similarity, turn: int, one_in: int, each: int = 6):
+def _crossing_sample(rule: Similarity, turn: int, one_in: int, each: int = 4):
     """A few partners of other components for each node, drawn in one of ``one_in`` of its runs.
 
-    The places are hashes of node and round; all that matters is that they
-    differ from round to round.
+    Partners are drawn by hash among those that pass all filters, so a node of
+    a group of near copies soon meets one that it links with.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for s, n, p, c, own, counts, known in _open_members(batch):
+                lot = s.view(np.uint64)
                 salt = mix(np.array([int(s.min()) ^ len(s) << 20 ^ turn], dtype=np.int64).view(np.uint64))[0]
-                drawn = np.flatnonzero(mix(s.view(np.uint64) ^ salt) % np.uint64(one_in) == 0)
-                x = np.repeat(drawn, each)
-                lot = mix(s.view(np.uint64)[x] + np.tile(np.arange(each, dtype=np.uint64) + np.uint64(1000 * turn), len(drawn)) * STEP)
-                y = (lot % np.uint64(len(s))).astype(np.int64)
-                x, y = np.minimum(x, y), np.maximum(x, y)
-                ok = (c[x] != c[y]) & (own[x] | own[y]) & rule.passes(n[x], p[x], n[y], p[y])
-                x, y = x[ok], y[ok]
-                ok = _enough(rule, counts, known, n, x, y)
-                x, y = x[ok], y[ok]
-                if len(x):
-                    yield _pair_batch(s[x], s[y])
+                drawn = np.flatnonzero(mix(lot ^ salt) % np.uint64(one_in) == 0)
+                for i in range(0, len(drawn), 256):
+                    x, y = np.broadcast_arrays(drawn[i : i + 256, None], np.arange(len(s))[None, :])
+                    low, high = np.minimum(x, y), np.maximum(x, y)
+                    ok = (c[x] != c[y]) & (own[x] | own[y]) & rule.passes(n[low], p[low], n[high], p[high])
+                    x, y = x[ok], y[ok]
+                    ok = _enough(rule, counts, known, n, x, y)
+                    x, y = x[ok], y[ok]
+                    if not len(x):
+                        continue
+                    order = np.lexsort((mix(lot[x] * STEP + lot[y] + salt), x))
+                    x, y = x[order], y[order]
+                    first = np.concatenate([[True], x[1:] != x[:-1]])
+                    at = np.arange(len(x))
+                    place = at - np.maximum.accumulate(np.where(first, at, 0))
+                    yield _pair_batch(s[x[place < each]], s[y[place < each]])
 
     return run
 
@@ -374,6 +380,17 @@ def _or_slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(total, pa.int32()), pa.array([zlib.compress(x.tobytes(), 1) for x in total.values()], pa.binary())], names=["slice", "counts"])
 
 
+def _flagged(flags, bits: int):
+    """Rows whose ``sig`` may be flagged."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = (mix(batch.column("sig").to_numpy().view(np.uint64)) >> np.uint64(64 - bits)).astype(np.int64)
+            yield batch.filter(pa.array((flags.value[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)))
+
+    return run
+
+
 def _candidate_sets(rule: Similarity, flags, bits: int):
     """Sets of the nodes that may be in a candidate pair (flags of fixed size)."""
 
@@ -393,13 +410,13 @@ def _candidate_sets(rule: Similarity, flags, bits: int):
                 at = int(mix(np.array([sig], dtype=np.int64).view(np.uint64))[0] >> np.uint64(64 - bits))
                 if sig in seen or not marked[at >> 3] >> (7 - (at & 7)) & 1:
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= 200_000:
                     seen.clear()
                 seen.add(sig)
                 sigs.append(sig)
                 blobs.append(s.tobytes())
                 held += len(blobs[-1])
-                if held > 8_000_000:
+                if held > 2_000_000:
                     yield out()
                     sigs, blobs, held = [], [], 0
         yield out()
@@ -431,18 +448,20 @@ def _verify(rule: Similarity):
 class NgramJoin:
     """The join over one table of doc_id and text."""
 
-    def __init__(self, docs: DataFrame, rule: Similarity = Similarity(), counter_bits: int = 20, hot: int = 4096, postings_per_part: int = 1_500_000, flag_bits: int = 26):
+    def __init__(self, docs: DataFrame, rule: Similarity = Similarity(), counter_bits: int = 20, hot: int = 4096, postings_per_part: int = 1_500_000, flag_bits: int = 24):
         self.docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"])
         self.spark, self.rule, self.bits, self.flag_bits = docs.sparkSession, rule, counter_bits, flag_bits
         self.hot, self.postings_per_part = hot, postings_per_part
         self.used: list[str] = []
+        self.files = 0
         self.sets: DataFrame | None = None
         self.fetched = np.zeros((1 << flag_bits) // 8, dtype=np.uint8)
         modest_batches(self.spark)
 
-    def _keep(self, df: DataFrame, name: str) -> DataFrame:
+    def _keep(self, df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
+        """Written and read again, in as many files as the data need, however many partitions a shuffle has."""
         self.used.append(scratch(self.spark, name))
-        return stored(df, self.used[-1])
+        return stored(df.coalesce(self.files) if self.files else df, self.used[-1], compression)
 
     def describe(self) -> None:
         """Set sizes, signatures and the counters that order the n-grams."""
@@ -459,26 +478,31 @@ class NgramJoin:
         n = F.col("n")
         prefix = n - F.ceil(n * self.rule.num / self.rule.den) + 1
         self.postings = self.meta.where("n > 0").agg(F.sum(prefix)).first()[0] or 0
+        self.files = max(12, -(-int(self.postings) // self.postings_per_part))
 
     def find_runs(self) -> None:
-        parts = max(shuffle_width(self.spark), -(-int(self.postings) // self.postings_per_part))
+        parts = max(shuffle_width(self.spark), self.files)
         blocks = self.docs.mapInArrow(_prefixes(self.rule, self.counts, self.bits, self.hot, parts), BLOCK)
         self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(_runs(self.counts, self.bits, self.hot), RUN), "gram-runs")
         self.any_hot = bool(self.runs.where("hot").limit(1).count())
 
-    def fetch_sets(self, nodes: DataFrame) -> None:
-        """Read the texts once more for the sets of ``nodes`` (sig) that are not held yet."""
+    def fetch_sets(self, nodes: DataFrame) -> DataFrame | None:
+        """Sets of ``nodes`` (sig); reads the texts once more for those that are not held yet."""
         flagged = nodes.mapInArrow(_candidate_bits(self.flag_bits), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
         packed = np.zeros((SLICES, (1 << self.flag_bits) // 8 // SLICES), dtype=np.uint8)
         for row in flagged.collect():  # SLICES rows of fixed size
             packed[row["slice"]] = np.frombuffer(zlib.decompress(row["counts"]), dtype=np.uint8)
-        new = packed.reshape(-1) & ~self.fetched
-        if not new.any():
-            return
-        self.fetched |= new
-        flags = self.spark.sparkContext.broadcast(new)
-        sets = self._keep(self.docs.mapInArrow(_candidate_sets(self.rule, flags, self.flag_bits), "sig bigint, grams binary"), "gram-sets")
-        self.sets = sets if self.sets is None else self.sets.union(sets)
+        wanted = packed.reshape(-1)
+        new = wanted & ~self.fetched
+        if new.any():
+            self.fetched |= new
+            flags = self.spark.sparkContext.broadcast(new)
+            sets = self._keep(self.docs.mapInArrow(_candidate_sets(self.rule, flags, self.flag_bits), "sig bigint, grams binary"), "gram-sets", "uncompressed")  # hashes do not compress
+            self.sets = sets if self.sets is None else self.sets.union(sets)
+        if self.sets is None:
+            return None
+        flags = self.spark.sparkContext.broadcast(wanted)
+        return self.sets.mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, grams binary").groupBy("sig").agg(F.any_value("grams").alias("grams"))
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs that link: suffix filter on class counts, then the sets themselves."""
@@ -486,10 +510,9 @@ class NgramJoin:
         a = counts.select(F.col("sig").alias("a"), F.col("sketch").alias("sketch_a"))
         b = counts.select(F.col("sig").alias("b"), F.col("sketch").alias("sketch_b"))
         left = self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(_suffix_filter(self.rule), "a bigint, b bigint"), "gram-pairs")
-        self.fetch_sets(left.select(F.explode(F.array("a", "b")).alias("sig")))
-        if self.sets is None:
+        sets = self.fetch_sets(left.select(F.explode(F.array("a", "b")).alias("sig")))
+        if sets is None:  # no pair is left
             return left
-        sets = self.sets.groupBy("sig").agg(F.any_value("grams").alias("grams"))
         a = sets.select(F.col("sig").alias("a"), F.col("grams").alias("grams_a"))
         b = sets.select(F.col("sig").alias("b"), F.col("grams").alias("grams_b"))
         return self._keep(left.join(a, "a").join(b, "b").mapInArrow(_verify(self.rule), "a bigint, b bigint"), "gram-links")
@@ -545,7 +568,7 @@ class NgramJoin:
             pairs = self._keep(still.mapInArrow(pick, "a bigint, b bigint").distinct().join(tested, ["a", "b"], "left_anti"), "gram-crossing")
             more = self.verified(pairs)
             linked = more.count()
-            few = 50 * linked < nodes  # what is left is mostly pairs that do not link
+            few = 25 * linked < nodes  # what is left is mostly pairs that do not link
             if linked:
                 links = links.union(more)
                 found = connected_components(links)
