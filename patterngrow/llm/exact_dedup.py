@@ -172,7 +172,7 @@ class ExtendibleIndex:
     entries: DataFrame
 
 
-def build_index(docs: DataFrame, bucket_keys: int = 50_000, max_depth: int = 14, combine_bytes: int = 64 << 20) -> ExtendibleIndex:
+def build_index(docs: DataFrame, bucket_keys: int = 50_000, max_depth: int = 14, combine_bytes: int = 16 << 20) -> ExtendibleIndex:
     """Index all rows of ``docs`` (doc_id, key, text: no nulls in text)."""
     spark = docs.sparkSession
     top = F.shiftrightunsigned(F.col("key"), 64 - max_depth)

@@ -157,10 +157,19 @@ class Chain:
         return out
 
 
+def without_rare(described: list[tuple[np.ndarray, np.ndarray]], least: int = 3, bits: int = 22) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Most words stand in fewer than ``least`` texts and are never screened in: dropped early, by counters of fixed size."""
+    shift, counts = np.uint64(64 - bits), np.zeros(1 << bits, dtype=np.int32)
+    for words, _ in described:
+        np.add.at(counts, (words >> shift).astype(np.int64), 1)
+    return [(words[counts[(words >> shift).astype(np.int64)] >= least], shares) for words, shares in described]
+
+
 def train_chain(described: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, folds: np.ndarray, categories: tuple[str, ...], n_folds: int = 5, most_words: int = 2000) -> Chain:
     """``labels``: one row per document, one column per category in chain order."""
     chain = Chain(tuple(categories))
     n = len(described)
+    described = without_rare(described)
     lengths = np.array([len(w) for w, _ in described], dtype=np.int64)
     hashes, cols = np.unique(np.concatenate([w for w, _ in described]) if n else np.zeros(0, dtype=np.uint64), return_inverse=True)
     rows = np.repeat(np.arange(n), lengths)
@@ -213,6 +222,7 @@ def labelled(docs: DataFrame, labels: DataFrame, columns: dict[str, str], most_l
             )
 
     marks = ", ".join(f"is_{i} int" for i in range(len(columns)))
+    # bounded by most_labelled and the length of a text
     rows = found.select("text", "turn", *[f"is_{i}" for i in range(len(columns))]).mapInArrow(run, f"turn bigint, {marks}, words binary, shares binary").collect()
     rows.sort(key=lambda r: (r["turn"], r["words"]))
     described = [(np.frombuffer(r["words"], "<u8"), np.frombuffer(r["shares"], "<f8")) for r in rows]
