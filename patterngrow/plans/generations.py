@@ -45,7 +45,11 @@ class GenerationDriver:
         fs, where = self._fs(f"gen={gen}/_DONE")
         if not fs.exists(where):
             return None
-        return json.loads(self.spark.read.text(f"{self.path}/gen={gen}/_DONE").first()["value"])
+        stream = fs.open(where)  # Spark's readers skip names that start so
+        try:
+            return json.loads(self.spark.sparkContext._jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8"))
+        finally:
+            stream.close()
 
     def _finish(self, gen: int, log: dict) -> None:
         fs, where = self._fs(f"gen={gen}/_DONE")
