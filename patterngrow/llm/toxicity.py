@@ -101,6 +101,9 @@ def fit(rows: np.ndarray, cols: np.ndarray, hashes: np.ndarray, dense: np.ndarra
     ``rows``, ``cols``: which document has which word; ``hashes``: of the columns.
     """
     n = len(y)
+    if not n:
+        wide = dense.shape[1]
+        return Linear(hashes[:0], np.zeros(0), np.zeros(wide), -35.0, np.zeros(wide), np.ones(wide))
     means, scales = dense.mean(axis=0), dense.std(axis=0) + 1e-3
     extra = (dense - means) / scales
     chosen = screen(rows, cols, len(hashes), y, most) if 0 < y.sum() < n else np.zeros(0, dtype=np.int64)
@@ -109,10 +112,9 @@ def fit(rows: np.ndarray, cols: np.ndarray, hashes: np.ndarray, dense: np.ndarra
     c = place[cols]
     r, c = rows[c >= 0], c[c >= 0]
     m = len(chosen)
-    share = (y.sum() + 0.5) / (n + 1.0) if n else 0.0
+    share = (y.sum() + 0.5) / (n + 1.0)
     if not 0 < y.sum() < n:
-        b = -35.0 if not y.sum() else 35.0
-        return Linear(hashes[chosen], np.zeros(m), np.zeros(extra.shape[1]), b if n else -35.0, means, scales)
+        return Linear(hashes[chosen], np.zeros(m), np.zeros(extra.shape[1]), 35.0 if y.sum() else -35.0, means, scales)
     w, d, b = np.zeros(m), np.zeros(extra.shape[1]), float(np.log(share / (1 - share)))
     # one step size per coordinate, from the diagonal of the curvature and the mean number of active coordinates
     active = 1.0 + np.bincount(r, minlength=n)
@@ -181,9 +183,6 @@ def train_chain(described: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarr
     for j in range(len(categories)):
         y = labels[:, j].astype(float)
         dense = np.concatenate([shares, earlier], axis=1)
-        if not n:
-            chain.models.append(Linear(hashes, np.zeros(0), np.zeros(SHARES + j), -35.0, np.zeros(SHARES + j), np.ones(SHARES + j)))
-            continue
         held_out = np.zeros(n)
         for f in range(n_folds) if j + 1 < len(categories) else ():
             inside, outside = folds != f, folds == f
@@ -234,7 +233,7 @@ def labelled(docs: DataFrame, labels: DataFrame, columns: dict[str, str], most_l
 CATEGORIES = {"low_quality": "quality = 0", "toxic": "toxic = 1"}
 
 
-def train(docs: DataFrame, labels: DataFrame, columns: dict[str, str] | None = None, most_labelled: int = 8_000, n_folds: int = 5, most_words: int = 2000) -> Chain:
+def train(docs: DataFrame, labels: DataFrame, columns: dict[str, str] | None = None, most_labelled: int = 4_000, n_folds: int = 5, most_words: int = 2000) -> Chain:
     modest_batches(docs.sparkSession)
     columns = columns or CATEGORIES
     described, marked, turns = labelled(docs, labels, columns, most_labelled)
