@@ -77,38 +77,36 @@ class RecursiveMiner:
     def _step(self, made: Prepared, gen: int, base: DataFrame) -> Step:
         cfg, index, least = self.cfg, made.index, made.index.min_count
         spark = made.spark
-        head = stored(header(base, KEYS).where(F.col("support") >= least), shared_path(spark, "header"))
-        if gen == 0:
-            head_own = head.where(index.gid_of(F.col("rank")) == F.col("gid"))
-        else:
-            head_own = head
         stats = stored(tree_stats(base, least, KEYS, nodes=False), shared_path(spark, "stats"))
         if self.delta is None:
             self.delta = choose_delta(stats)
-        room = cfg.max_len is None or gen + 1 < cfg.max_len
         test = is_heavy(cfg.heavy_rule, self.delta, gen == 0, cfg.max_cells)
-        heavy = stats.where(test).select(*KEYS)
         totals = stats.agg(F.count("*").alias("tasks"), F.count(F.when(test, 1)).alias("heavy"), F.sum("cells").alias("cells")).first()
         tasks, n_heavy = totals["tasks"], totals["heavy"]
-        light = base.join(heavy, list(KEYS), "left_anti") if n_heavy else base
-        mined = stored(mine_groups_of(light, cfg, index, cfg.kernel_budget), shared_path(spark, "mined")) if n_heavy < tasks else None
-        nothing = spark.createDataFrame([], RESULT)
-        results, children, records = nothing, None, 0
-        if mined is not None:
-            results = mined.where("kind <> 't'").withColumn("gen", F.lit(gen)).select(_COLUMNS)
+        heavy = stats.where(test).select(*KEYS)
+        results, children, records = None, None, 0
+        if n_heavy < tasks:
+            light = base.join(heavy, list(KEYS), "left_anti") if n_heavy else base
+            mined = mine_groups_of(light, cfg, index, cfg.kernel_budget)
             if cfg.kernel_budget is not None:
+                mined = stored(mined, shared_path(spark, "mined"))  # else the kernel would run for each use
                 left = mined.where("kind = 't'").select("gid", "key", "path", "w")
                 children = left.groupBy("gid", "key", "path").agg(F.sum("w").alias("w"))
+            results = mined.where("kind <> 't'").withColumn("gen", F.lit(gen)).select(_COLUMNS)
         if n_heavy:
-            grown = head_own.join(heavy, list(KEYS))
+            head = header(base, KEYS).where(F.col("support") >= least)
+            if gen == 0:  # a shard counts the patterns of its own items
+                head = head.where(index.gid_of(F.col("rank")) == F.col("gid"))
+            grown = stored(head.join(heavy, list(KEYS)), shared_path(spark, "grown"))
             named = expand(grown)
-            found = named.select(F.lit("p").alias("kind"), F.lit(gen).alias("gen"), "gid", "key", F.col("key").alias("pattern"), "support", F.lit(None).cast("long").alias("calls"), F.lit(None).cast("double").alias("seconds"), F.lit(None).cast("long").alias("rows"))
-            results = results.unionByName(found)
-            if room:
-                rebuilt = self._rebuild(made, base, grown, named, totals["cells"], gen)
-                records = grown.count()
+            none = lambda kind: F.lit(None).cast(kind)
+            found = named.select(F.lit("p").alias("kind"), F.lit(gen).alias("gen"), "gid", "key", F.col("key").alias("pattern"), "support", none("long").alias("calls"), none("double").alias("seconds"), none("long").alias("rows"))
+            results = found if results is None else results.unionByName(found)
+            by_shard = {r["gid"]: r["count"] for r in grown.groupBy("gid").count().collect()}  # at most q rows
+            records = sum(by_shard.values())
+            if records and (cfg.max_len is None or gen + 1 < cfg.max_len):
                 # a child that has no frequent item left has no task
-                kept = filter_local(rebuilt, least, KEYS)
+                kept = filter_local(self._rebuild(made, base, grown, named, by_shard, int(totals["cells"] or 0)), least, KEYS)
                 children = kept if children is None else children.unionByName(kept)
         log = {
             "tasks": tasks,
@@ -119,16 +117,16 @@ class RecursiveMiner:
             "child_jobs": n_heavy,
             "cells": int(totals["cells"] or 0),
         }
-        return Step(results, children, log)
+        return Step(spark.createDataFrame([], RESULT) if results is None else results, children, log)
 
-    def _rebuild(self, made: Prepared, base: DataFrame, grown: DataFrame, named: DataFrame, cells: int, gen: int) -> DataFrame:
+    def _rebuild(self, made: Prepared, base: DataFrame, grown: DataFrame, named: DataFrame, by_shard: dict[int, int], cells: int) -> DataFrame:
         way = self.cfg.rebuild
         if way == "auto":
             # replay reads the shard once per record; materialise writes each path once per kept item of it
-            per_shard = named.groupBy("gid").agg(F.count("*").alias("records"))
-            shard_cells = made.shards.groupBy("gid").agg(F.sum(F.size("path")).alias("cells"))
-            replayed = per_shard.join(shard_cells, "gid").agg(F.sum(F.col("records") * F.col("cells"))).first()[0] or 0
-            way = "replay" if replayed <= 4 * (cells or 1) else "materialise"
+            if made.cells is None:
+                made.cells = {r["gid"]: r["cells"] for r in made.shards.groupBy("gid").agg(F.sum(F.size("path")).alias("cells")).collect()}  # q rows
+            replayed = sum(n * made.cells.get(g, 0) for g, n in by_shard.items())
+            way = "replay" if replayed <= 4 * max(cells, 1) else "materialise"
         if way == "replay":
             return replay_paths(made.shards, named)
         return materialise_paths(base, grown)

@@ -23,8 +23,14 @@ def kernel_of(cfg: MineConfig, index: FrequencyIndex, budget: int | None = None)
 
 
 def mine_groups_of(base: DataFrame, cfg: MineConfig, index: FrequencyIndex, budget: int | None = None) -> DataFrame:
-    """Tagged rows (MINED) of all trees of ``base`` (gid, key, path, w); each tree in one task."""
-    ordered = base.select("gid", "key", "path", "w").repartition("gid", "key").sortWithinPartitions("gid", "key")
+    """Tagged rows (MINED) of all trees of ``base`` (gid, key, path, w); each tree in one task.
+
+    The number of tasks is given: growth is work for the processor on little
+    data, which adaptive execution would merge into one task.
+    """
+    spark = base.sparkSession
+    tasks = max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    ordered = base.select("gid", "key", "path", "w").repartition(tasks, "gid", "key").sortWithinPartitions("gid", "key")
     return ordered.mapInArrow(kernel_of(cfg, index, budget), MINED)
 
 
@@ -45,6 +51,7 @@ class Prepared:
         encoded = weighted_paths(encode_paths(long, index))
         q = cfg.q or choose_groups(encoded, index.n_items)
         self.index = assign_groups(index, q, cfg.groups)
+        self.cells: dict[int, int] | None = None  # of each shard, once needed
         self.shards = stored(build_shards(encoded, self.index), shared_path(self.spark, "shards"))
 
     def base(self) -> DataFrame:
