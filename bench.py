@@ -71,9 +71,10 @@ def main() -> None:
     timed("builtin_order_brand", lambda: mine(transactions("order_brand"), MinSup.count(300), "builtin").count())
     timed("sequential_order_brand", lambda: mine(transactions("order_brand"), MinSup.count(300), "sequential").count())
 
-    # the sweep: both methods at falling support on the long sets, and on a short one
+    # the sweep: both methods at falling support on the long sets, and on a short one;
+    # runs of ranks as groups, as in the compared system, leave the straggler that recursion splits
     for enc, thresholds, q in (
-        ("doc_word", [MinSup.ratio(n, 100) for n in (40, 30, 25, 20)], 32),
+        ("doc_word", [MinSup.ratio(n, 100) for n in (40, 25, 20)], 32),
         ("conv_word", [MinSup.ratio(n, 100) for n in (60, 50, 45)], 32),
         ("order_part", [MinSup.count(n) for n in (60, 40)], 32),
     ):
@@ -84,7 +85,7 @@ def main() -> None:
         for m in thresholds:
             shown = f"{enc}_{m.num if m.num else m.n}"
             for method, make in (("sharded", ShardedMiner), ("recursive", RecursiveMiner)):
-                miner = make(MineConfig(m, q=q, k=50, delta=delta))
+                miner = make(MineConfig(m, q=q, k=50, delta=delta, groups="contiguous"))
                 found = timed(f"{method}_{shown}", lambda: miner.raw(long).count())
                 if found is None:
                     continue
