@@ -68,8 +68,13 @@ def mix(docs: DataFrame, seed: int = 17, bins: int = 4096, **share) -> DataFrame
     return draw(rows, seed, bins, **share)
 
 
-def draw(rows: DataFrame, seed: int, bins: int, **share) -> DataFrame:
-    """As ``mix``, from doc_id, source, size and any other columns, which stay."""
+def draw(rows: DataFrame, seed: int, bins: int, broadcast_sources: int = 100_000, **share) -> DataFrame:
+    """As ``mix``, from doc_id, source, size and any other columns, which stay.
+
+    The goals of up to ``broadcast_sources`` sources are broadcast; of more, joined by shuffle.
+    """
+    few = rows.select("source").distinct().limit(broadcast_sources + 1).count() <= broadcast_sources
+    sent = F.broadcast if few else lambda df: df
     sized = rows.groupBy("source").agg(F.sum("size").alias("source_size"))
     goal = targets(sized, **share).withColumn("ratio", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0)))
     goal = (
@@ -81,7 +86,7 @@ def draw(rows: DataFrame, seed: int, bins: int, **share) -> DataFrame:
     u = chance(F.col("doc_id"), seed)
     odds = (u / (1 - u)) / (F.col("part") / (1 - F.col("part")))
     ranked = (
-        rows.join(F.broadcast(goal), F.col("source").eqNullSafe(F.col("goal_source")))
+        rows.join(sent(goal), F.col("source").eqNullSafe(F.col("goal_source")))
         .drop("goal_source")
         .withColumn("rank_key", F.when(F.col("part") > 0, odds))
         # within a source p is the same for all, so the random number orders as the ranks do and fills the bins evenly
@@ -93,7 +98,7 @@ def draw(rows: DataFrame, seed: int, bins: int, **share) -> DataFrame:
     # the cut bin is the first whose words reach the wanted number
     at_cut = cut.where("upto >= wanted").groupBy("source").agg(F.min_by(F.struct("bin", "before"), "bin").alias("cut"))
     at_cut = at_cut.select(F.col("source").alias("cut_source"), F.col("cut.bin").alias("cut_bin"), F.col("cut.before").alias("cut_before"))
-    placed = ranked.join(F.broadcast(at_cut), F.col("source").eqNullSafe(F.col("cut_source")), "left").drop("cut_source")
+    placed = ranked.join(sent(at_cut), F.col("source").eqNullSafe(F.col("cut_source")), "left").drop("cut_source")
     one = F.lit(1).cast("long")
     sure = F.when(F.col("rank_key").isNull(), F.lit(0)).when(F.col("bin") < F.coalesce("cut_bin", F.lit(bins + 1)), one).otherwise(F.lit(0)).cast("long")
     off_cut = placed.where(~F.col("bin").eqNullSafe(F.col("cut_bin")) | F.col("rank_key").isNull()).withColumn("more", sure)
