@@ -33,7 +33,7 @@ class MinSup:
 
 
 METHODS = ("sequential", "sharded", "recursive", "apriori", "eclat", "enumerate", "builtin")
-RULES = ("paper", "depth", "header", "depth_or_header", "estimate")
+RULES = ("depth_then_either", "depth", "header", "depth_or_header", "estimate")
 
 
 @dataclass(frozen=True)
@@ -57,7 +57,7 @@ class MineConfig:
     q: int | None = None
     groups: str = "round_robin"
     delta: int | None = None
-    heavy_rule: str = "paper"
+    heavy_rule: str = "depth_then_either"
     rebuild: str = "auto"
     keying: str = "owner"
     prune: str = "items"

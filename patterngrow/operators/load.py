@@ -40,9 +40,9 @@ def tree_stats(base: DataFrame, min_count: int, keys: Keys = ("gid",), nodes: bo
 
 
 def is_heavy(rule: str, delta: int, top: bool, max_cells: int | None = None) -> Column:
-    """Heavy test on statistics. 'paper': depth at the top, depth or header below."""
+    """Heavy test on statistics. 'depth_then_either': depth at the top, depth or header below."""
     depth, head = F.col("depth_kept") >= delta, F.col("header_kept") >= delta
-    if rule == "depth" or (rule == "paper" and top):
+    if rule == "depth" or (rule == "depth_then_either" and top):
         test = depth
     elif rule == "header":
         test = head

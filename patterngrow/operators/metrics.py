@@ -31,7 +31,7 @@ def speedup(times: DataFrame, base: str = "sharded", new: str = "recursive") ->
 
 
 def child_jobs(genlog: DataFrame) -> DataFrame:
-    """Child jobs that the paper's system would start, by the generation they run in."""
+    """Child jobs of a system in which tasks start jobs, by the generation they run in."""
     return genlog.where("child_jobs > 0").select((F.col("gen") + 1).alias("gen"), "child_jobs", "child_rows")
 
 
