@@ -72,8 +72,3 @@ def range_bounds(df: DataFrame, column: str, parts: int) -> list[int]:
     wanted = [i / parts for i in range(1, parts)]
     row = df.agg(F.percentile_approx(F.col(column), wanted, 20000).alias("cut")).first()
     return sorted(set(row["cut"] or []))
-
-
-def one_row_each(df: DataFrame, *columns: str) -> DataFrame:
-    """Only the named columns, so clashing extras cannot disturb the operator."""
-    return df.select(*[df[c] for c in columns])
