@@ -576,10 +576,16 @@ class NgramJoin:
                 break
             tested = tested.union(pairs)
             turn += 1
-        placed = self.nodes.drop("sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left")
-        lowest = placed.where("component is not null").groupBy("component").agg(F.min("first_id").alias("lowest"))
-        named = placed.join(lowest, "component", "left").where("copies > 1 or lowest is not null").select("sig", F.coalesce("lowest", "first_id").alias("component_id"))
-        return self.meta.join(named, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+        # inner joins only: nodes without a link would meet in one task by their null component
+        nodes = self.nodes.select("sig", "first_id", "copies")
+        known = found.select(F.col("node").alias("sig"), "component")
+        linked = nodes.join(known, "sig")
+        lowest = linked.groupBy("component").agg(F.min("first_id").alias("lowest"))
+        named = linked.join(lowest, "component").select("sig", F.coalesce("lowest", "first_id").alias("component_id"))
+        copied = nodes.where("copies > 1").join(known.select("sig"), "sig", "left_anti").select("sig", F.col("first_id").alias("component_id"))
+        some = self.meta.where("sig is not null").join(named.unionByName(copied), "sig", "left")
+        none = self.meta.where("sig is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+        return some.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id")).unionByName(none)
 
     def clear(self) -> None:
         """Drop what was written; the result must have been stored before."""
