@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import modest_batches, scratch, shuffle_width, stored
+from .shared import modest_batches, releasing, scratch, shuffle_width, stored
 
 ENTRY = "bucket int, key bigint, text string, last_id bigint, copies bigint"
 CHAIN = "bucket int, key bigint, chain int, text_sha256 string, keep_id bigint, group_size bigint"
@@ -185,10 +185,10 @@ def build_index(docs: DataFrame, bucket_keys: int = 50_000, max_depth: int = 14,
     per_owner = -(-directory.n_buckets // owners)
     owned = (
         docs.select("doc_id", "key", "text")
-        .mapInArrow(combine_copies(directory, combine_bytes), ENTRY)
+        .mapInArrow(releasing(combine_copies(directory, combine_bytes)), ENTRY)
         .repartitionById(owners, F.floor(F.col("bucket") / per_owner).cast("int"))
         .sortWithinPartitions("bucket", "key")
-        .mapInArrow(chain_collisions, CHAIN)
+        .mapInArrow(releasing(chain_collisions), CHAIN)
     )
     path = scratch(spark, "extendible-index")
     return ExtendibleIndex(directory, path, stored(owned, path))

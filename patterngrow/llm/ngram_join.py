@@ -46,7 +46,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .kernels import STEP, ascii_lower_table, blank_separators, mix, shingle_sets
-from .shared import modest_batches, remove, scratch, shuffle_width, stored
+from .shared import modest_batches, releasing, remove, scratch, shuffle_width, stored
 
 META = "doc_id bigint, n bigint, sig bigint, sketch binary, slice int, counts binary"
 BLOCK = "part int, block binary"
@@ -465,7 +465,7 @@ class NgramJoin:
 
     def describe(self) -> None:
         """Set sizes, signatures and the counters that order the n-grams."""
-        found = self._keep(self.docs.mapInArrow(_describe(self.rule, self.bits), META), "gram-meta")
+        found = self._keep(self.docs.mapInArrow(releasing(_describe(self.rule, self.bits)), META), "gram-meta")
         self.meta = found.where("slice is null").select("doc_id", "n", "sig", "sketch")
         pieces = found.where("slice is not null").select("slice", "counts").repartition(SLICES, "slice").mapInArrow(_add_slices, "slice int, counts binary")
         table = np.zeros((SLICES, (1 << self.bits) // SLICES), dtype=np.uint32)
@@ -482,13 +482,13 @@ class NgramJoin:
 
     def find_runs(self) -> None:
         parts = max(shuffle_width(self.spark), self.files)
-        blocks = self.docs.mapInArrow(_prefixes(self.rule, self.counts, self.bits, self.hot, parts), BLOCK)
-        self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(_runs(self.counts, self.bits, self.hot), RUN), "gram-runs")
+        blocks = self.docs.mapInArrow(releasing(_prefixes(self.rule, self.counts, self.bits, self.hot, parts)), BLOCK)
+        self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(releasing(_runs(self.counts, self.bits, self.hot)), RUN), "gram-runs")
         self.any_hot = bool(self.runs.where("hot").limit(1).count())
 
     def fetch_sets(self, nodes: DataFrame) -> DataFrame | None:
         """Sets of ``nodes`` (sig); reads the texts once more for those that are not held yet."""
-        flagged = nodes.mapInArrow(_candidate_bits(self.flag_bits), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
+        flagged = nodes.mapInArrow(releasing(_candidate_bits(self.flag_bits)), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
         packed = np.zeros((SLICES, (1 << self.flag_bits) // 8 // SLICES), dtype=np.uint8)
         for row in flagged.collect():  # SLICES rows of fixed size
             packed[row["slice"]] = np.frombuffer(zlib.decompress(row["counts"]), dtype=np.uint8)
@@ -497,7 +497,7 @@ class NgramJoin:
         if new.any():
             self.fetched |= new
             flags = self.spark.sparkContext.broadcast(new)
-            sets = self._keep(self.docs.mapInArrow(_candidate_sets(self.rule, flags, self.flag_bits), "sig bigint, grams binary"), "gram-sets", "uncompressed")  # hashes do not compress
+            sets = self._keep(self.docs.mapInArrow(releasing(_candidate_sets(self.rule, flags, self.flag_bits)), "sig bigint, grams binary"), "gram-sets", "uncompressed")  # hashes do not compress
             self.sets = sets if self.sets is None else self.sets.union(sets)
         if self.sets is None:
             return None
@@ -509,13 +509,13 @@ class NgramJoin:
         counts = self.nodes.select("sig", "sketch")
         a = counts.select(F.col("sig").alias("a"), F.col("sketch").alias("sketch_a"))
         b = counts.select(F.col("sig").alias("b"), F.col("sketch").alias("sketch_b"))
-        left = self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(_suffix_filter(self.rule), "a bigint, b bigint"), "gram-pairs")
+        left = self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_suffix_filter(self.rule)), "a bigint, b bigint"), "gram-pairs")
         sets = self.fetch_sets(left.select(F.explode(F.array("a", "b")).alias("sig")))
         if sets is None:  # no pair is left
             return left
         a = sets.select(F.col("sig").alias("a"), F.col("grams").alias("grams_a"))
         b = sets.select(F.col("sig").alias("b"), F.col("grams").alias("grams_b"))
-        return self._keep(left.join(a, "a").join(b, "b").mapInArrow(_verify(self.rule), "a bigint, b bigint"), "gram-links")
+        return self._keep(left.join(a, "a").join(b, "b").mapInArrow(releasing(_verify(self.rule)), "a bigint, b bigint"), "gram-links")
 
     def star_pairs(self) -> DataFrame:
         columns = ["run", "token", "hot", "sigs", "ns", "ps"]
@@ -524,7 +524,7 @@ class NgramJoin:
             first = self.runs.where("hot").groupBy("token").agg(F.sort_array(F.collect_list(F.struct(F.col("ns")[0].alias("n"), F.col("sigs")[0].alias("sig"), F.col("ps")[0].alias("p")))).alias("m"))
             first = first.select(F.col("token").alias("run"), "token", F.lit(True).alias("hot"), F.col("m.sig").alias("sigs"), F.col("m.n").alias("ns"), F.col("m.p").alias("ps"))
             runs = runs.union(first)
-        return runs.mapInArrow(_stars(self.rule), "a bigint, b bigint").distinct()
+        return runs.mapInArrow(releasing(_stars(self.rule)), "a bigint, b bigint").distinct()
 
     def open_runs(self, components: DataFrame) -> DataFrame:
         """Runs whose nodes are still in different components, and how many pairs that leaves.
@@ -565,7 +565,7 @@ class NgramJoin:
             # while runs are so large that their pairs outgrow their nodes, link some pairs first
             last = turn == 6 or few or most["pairs"] <= 20 * most["places"]
             pick = _crossings(self.rule) if last else _crossing_sample(self.rule, turn, max(1, most["places"] // (2 * nodes)))
-            pairs = self._keep(still.mapInArrow(pick, "a bigint, b bigint").distinct().join(tested, ["a", "b"], "left_anti"), "gram-crossing")
+            pairs = self._keep(still.mapInArrow(releasing(pick), "a bigint, b bigint").distinct().join(tested, ["a", "b"], "left_anti"), "gram-crossing")
             more = self.verified(pairs)
             linked = more.count()
             few = 25 * linked < nodes  # what is left is mostly pairs that do not link

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .kernels import word_hashes
-from .shared import modest_batches
+from .shared import modest_batches, releasing
 from .word_table import WordTable
 
 MARKER = "▁"
@@ -275,7 +275,7 @@ def encode_table(docs: DataFrame, model_path: str, with_ids: bool = True, check_
                     names=["doc_id", "n_tokens", "ids", "ids_crc32", "parity", "round_trip", "decoded_sha256"],
                 )
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"]).mapInArrow(run, ENCODED)
+    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"]).mapInArrow(releasing(run), ENCODED)
 
 
 def decode_table(encoded: DataFrame, model_path: str) -> DataFrame:

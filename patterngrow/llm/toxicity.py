@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .kernels import ascii_lower_table, letter_separators, slices_of, string_bytes, word_hashes, word_spans
-from .shared import modest_batches
+from .shared import modest_batches, releasing
 
 SHARES = 6
 
@@ -255,7 +255,7 @@ def score(docs: DataFrame, chain: Chain) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=[*batch.schema.names, "probabilities"])
 
     out = T.StructType([*schema.fields, T.StructField("probabilities", T.ArrayType(T.DoubleType()))])
-    return docs.mapInArrow(run, out)
+    return docs.mapInArrow(releasing(run), out)
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.35, **options) -> DataFrame:
@@ -280,4 +280,4 @@ def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.35, *
             p = held.value.probabilities(list(describe(batch.column(text_at))))
             yield batch.filter(pa.array(p[:, len(columns) - 1] < threshold))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(releasing(run), schema)

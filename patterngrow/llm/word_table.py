@@ -20,7 +20,7 @@ class WordTable:
         self.used, self.words = 0, 0
 
     def full(self, more: int) -> bool:
-        return 2 * (self.words + more) > len(self.keys) or self.used > 1 << 24
+        return 2 * (self.words + more) > len(self.keys) or self.used > 1 << 22
 
     def widen(self, words: int) -> None:
         """Room for so many words in an empty table."""
