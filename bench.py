@@ -17,7 +17,7 @@ os.environ["PYTHONPATH"] = f"{Path(__file__).resolve().parent}:{os.environ.get('
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-LIMIT = float(os.environ.get("BENCH_SECONDS", "540"))
+LIMIT = float(os.environ.get("BENCH_SECONDS", "240"))
 
 
 def session():
