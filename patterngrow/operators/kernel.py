@@ -31,20 +31,39 @@ class Collector:
 class BoundedHeaps(Collector):
     """The best k patterns of every item: more support, then fewer items, then text.
 
-    ``labels`` gives the text of a rank for ties. With scope 'rarest' only the
-    rarest item of a pattern counts it.
+    ``labels`` gives the text of a rank for ties, as the published text has it.
+    Without labels all patterns that tie with the weakest of the k are kept as
+    well, and the order of the published texts decides. With scope 'rarest' only
+    the rarest item of a pattern counts it.
     """
 
     def __init__(self, k: int, scope: str = "containing", max_len: int | None = None, labels=None, bound: bool = False):
         super().__init__(max_len)
         self.k, self.scope, self.labels, self.bound = k, scope, labels, bound
         self.heaps: dict[int, list] = {}
+        self.tied: dict[int, dict[tuple[int, int], list]] = {}  # without labels: item -> (support, -length) -> patterns
 
     def _text(self, pattern):
-        labels = self.labels
-        return "|".join(sorted(labels[i] if labels is not None else f"{i:012d}" for i in pattern))
+        return "|".join(label.replace("\\", "\\\\").replace("|", "\\|") for label in sorted(self.labels[i] for i in pattern))
+
+    def _add_tied(self, pattern, support) -> None:
+        entry = (support, -len(pattern))
+        for i in pattern if self.scope == "containing" else (max(pattern),):
+            heap, tied = self.heaps.setdefault(i, []), self.tied.setdefault(i, {})
+            if len(heap) < self.k:
+                heapq.heappush(heap, entry)
+            elif entry > heap[0]:
+                weakest = heapq.heapreplace(heap, entry)
+                if heap[0] > weakest:  # the last of its ties left the best k, so all of them do
+                    del tied[weakest]
+            elif entry < heap[0]:
+                continue
+            tied.setdefault(entry, []).append(pattern)
 
     def add(self, pattern, support) -> None:
+        if self.labels is None:
+            self._add_tied(pattern, support)
+            return
         entry = (support, -len(pattern), _Reversed(self._text(pattern)), pattern)
         for i in pattern if self.scope == "containing" else (max(pattern),):
             heap = self.heaps.setdefault(i, [])
@@ -68,6 +87,8 @@ class BoundedHeaps(Collector):
         return True
 
     def patterns(self):
+        if self.labels is None:
+            return list({p: entry[0] for tied in self.tied.values() for entry, found in tied.items() for p in found}.items())
         kept = {e[3]: e[0] for heap in self.heaps.values() for e in heap}
         return list(kept.items())
 
