@@ -88,11 +88,17 @@ def iban_check(country: str, account: str) -> str:
     return f"{98 - int(number) % 97:02d}"
 
 
+#: Further digits of an international number, each after at most one separator, so that digits are counted whatever their groups.
+_NEXT = r"(?:(?:[ ./-]?\(|\)[ ./-]?|[ ./-])?\d)"
+_DAY = r"(?:\d{4}[/-]\d{2}[/-]\d{2}|\d{1,2}[/.]\d{1,2}[/.]\d{4})(?!\d)"
+#: Country codes have one digit (1, 7), two (these), or three.
+_TWO_DIGIT_CODES = frozenset("20 27 30 31 32 33 34 36 39 40 41 43 44 45 46 47 48 49 51 52 53 54 55 56 57 58 60 61 62 63 64 65 66 81 82 84 86 90 91 92 93 94 95 98".split())
+
 #: Kinds in order of precedence; what an earlier one accepts is not looked at again.
 PATTERNS = {
     "iban": r"(?<!\w)[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?!\w)",
     "card": r"(?<![\w+])(?:\d{13,19}|\d{4}(?P<s1>[ -])\d{4}(?P=s1)\d{4}(?P=s1)\d{1,7}|\d{4}(?P<s2>[ -])\d{6}(?P=s2)\d{5})(?!\w)",
-    "phone": r"(?<!\w)\+\d{1,3}(?:[ .-]?\(\d{1,4}\)|[ .-]\d{1,4})(?:[ .-]?\d{2,4}){2,3}(?!\w)|(?<!\w)\(\d{3}\) ?\d{3}-\d{4}(?!\w)|(?<![\w-])\d{3}[.-]\d{3}[.-]\d{4}(?![\w-])",
+    "phone": rf"(?<!\w)\+(?:1{_NEXT}{{10}}(?!\w)|(?!{_DAY})[1-9]{_NEXT}{{7,14}}(?<=\d\d)(?!\w|[./-]\d))|(?<!\w)\+\d{{1,3}}(?:[ .-]?\(\d{{1,4}}\)|[ .-]\d{{1,4}})(?:[ .-]?\d{{2,4}}){{2,3}}(?!\w)|(?<!\w)\(\d{{3}}\) ?\d{{3}}-\d{{4}}(?!\w)|(?<![\w-])\d{{3}}[.-]\d{{3}}[.-]\d{{4}}(?![\w-])",
     "ssn": r"(?<![\w-])\d{3}-\d{2}-\d{4}(?![\w-])",
     "ipv4": r"(?<![\w.])\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}(?!\w|\.\d)",
     "date": r"(?<![\w/.-])(?:\d{4}-\d{2}-\d{2}|\d{4}/\d{2}/\d{2}|\d{1,2}/\d{1,2}/\d{4}|\d{1,2}\.\d{1,2}\.\d{4})(?!\w|[/-]\d)",
@@ -180,6 +186,8 @@ class Pseudonymiser:
         if not 8 <= len(digits) <= 15:
             return None
         keep = len(re.match(r"\+(\d+)", text)[1]) if text[0] == "+" else 0
+        if keep > 3:  # nothing stands between the country code and the rest
+            keep = 1 if digits[0] in "17" else 2 if digits[:2] in _TWO_DIGIT_CODES else 3
         return with_digits(text, digits[:keep] + self._digits("phone", digits[keep:]))
 
     def ssn(self, text: str) -> str | None:

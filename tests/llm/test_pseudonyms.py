@@ -62,6 +62,27 @@ def test_other_kinds():
     assert re.fullmatch(r"[A-Z][a-z]\.[a-z]{3}\d@example\.org", mail) and BACK.email(mail) == "Jo.doe7@example.org"
 
 
+@pytest.mark.parametrize(
+    ("number", "code"),
+    [("+33 1 23 45 67 89", 2), ("+15551234567", 1), ("+4930123456", 2), ("+352621123456", 3), ("+34 91 123 45 67", 2), ("+49 (0)30 12 34 56 78", 2), ("+49 170/1234567", 2), ("+33.1.23.45.67.89", 2), ("+4930 1234567", 2)],
+)
+def test_international_phones(number, code):
+    new, counts = WORK.rewrite(f"Tel. {number}, 12 times")
+    assert counts == {"phone": 1} and BACK.rewrite(new)[0] == f"Tel. {number}, 12 times"
+    got, digits = new[5 : 5 + len(number)], re.sub(r"\D", "", number)
+    assert re.sub(r"\d", "9", new) == re.sub(r"\d", "9", f"Tel. {number}, 12 times") and new.endswith(", 12 times")
+    # the tail is part of the permutation: it is that of all digits after the country code
+    assert re.sub(r"\D", "", got) == digits[:code] + WORK._digits("phone", digits[code:])
+
+
+def test_phones_end_where_other_numbers_begin():
+    for text, number in (("+1 (743) 555-3824 12 apples", "+1 (743) 555-3824"), ("+33 1 23 45 67 89 2024-01-05", "+33 1 23 45 67 89"), ("+33 1 23 45 67 89 5 times", "+33 1 23 45 67 89")):
+        assert WORK.rewrite(text)[0].startswith(WORK.phone(number)) and WORK.rewrite(text)[1]["phone"] == 1
+    assert WORK.rewrite("+33 1 23 45 67 89 2024-01-05")[1] == {"phone": 1, "date": 1} and WORK.rewrite("+2024-01-05")[1] == {"date": 1}
+    assert WORK.rewrite("+1 555 123 4567")[0].replace(" ", "") == WORK.rewrite("+15551234567")[0]
+    assert WORK.rewrite("+1234567 and +1234567890123456")[1] == {}
+
+
 def test_texts():
     number = card("412345678901234")
     text = f"pay {number} or {number}, at 10.0.0.1. Born 1980-02-29; v1.2.3.4.5 id x{number}; 2024-13-45 stays; a.b@c.de, +1 (743) 555-3824."
