@@ -45,9 +45,8 @@ class MineConfig:
     ``max_cells`` or more is heavy whatever its depth, so one kernel never gets
     more than that). ``rebuild``: conditional trees again from the stored shard
     ('replay') or as projected rows ('materialise'); 'auto' takes the one that
-    reads fewer cells. ``keying``: 'owner' makes one child record per owned item,
-    'pair' one per pair of owned items with the rarer one first, of which the
-    duplicates are counted and dropped. ``kernel_budget``: growth calls after which a kernel returns
+    reads fewer cells. ``keying``: 'owner' makes one child record per owned item;
+    records per pair of items are not built and refused. ``kernel_budget``: growth calls after which a kernel returns
     the rest of its work as tasks of the next generation.
     """
 
@@ -78,8 +77,8 @@ class MineConfig:
             raise ValueError("scope is 'containing' or 'rarest'")
         if self.rebuild not in ("auto", "replay", "materialise"):
             raise ValueError("rebuild is 'auto', 'replay' or 'materialise'")
-        if self.keying not in ("owner", "pair"):
-            raise ValueError("keying is 'owner' or 'pair'")
+        if self.keying != "owner":
+            raise ValueError("keying is 'owner'; records per pair are not built")
         if self.prune not in ("none", "items", "fixpoint"):
             raise ValueError("prune is 'none', 'items' or 'fixpoint'")
         if self.schedule not in ("generation", "per_shard"):
