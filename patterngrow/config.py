@@ -47,7 +47,8 @@ class MineConfig:
     ('replay') or as projected rows ('materialise'); 'auto' takes the one that
     reads fewer cells. ``keying``: 'owner' makes one child record per owned item;
     records per pair of items are not built and refused. ``kernel_budget``: growth calls after which a kernel returns
-    the rest of its work as tasks of the next generation.
+    the rest of its work as tasks of the next generation. ``max_generations``: an
+    error is raised if tasks are left after so many.
     """
 
     minsup: MinSup

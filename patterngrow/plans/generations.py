@@ -69,7 +69,11 @@ class GenerationDriver:
                 fs.delete(where, True)  # half of a generation
                 made = self.step(gen, tasks)
                 results = stored(made.results, f"{at}/results")
-                more = made.tasks is not None and (self.max_generations is None or gen - first + 1 < self.max_generations)
+                more = made.tasks is not None
+                if more and self.max_generations is not None and gen - first + 1 >= self.max_generations:
+                    if not made.tasks.isEmpty():
+                        raise RuntimeError(f"tasks are left after max_generations = {self.max_generations} generations; their results would be missing")
+                    more = False
                 children = stored(made.tasks, f"{at}/tasks") if more else None
                 n = children.count() if more else 0
                 done = {"gen": gen, **made.log, "next_rows": n}
