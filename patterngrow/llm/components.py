@@ -45,9 +45,11 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield stars()
 
 
-def connected_components(links: DataFrame, links_per_task: int = 500_000) -> DataFrame:
+def connected_components(links: DataFrame, links_per_task: int = 500_000, used: list[str] | None = None) -> DataFrame:
     """(node, component) of every node of ``links`` (a bigint, b bigint), a stored table.
 
+    ``used`` gets the paths that are left written, the result's among them.
+
     ``links_per_task`` bounds what one task contracts. Where all links fit in
     one task, its union-find is the result already; else the rounds follow.
 
@@ -55,14 +57,17 @@ def connected_components(links: DataFrame, links_per_task: int = 500_000) -> Dat
     allowed; no links give an empty result.
     """
     spark = links.sparkSession
+    used = [] if used is None else used
     tasks = -(-links.count() // links_per_task)
     stars = links.select(links["a"].cast("long"), links["b"].cast("long")).coalesce(max(tasks, 1)).mapInArrow(_contract, "a bigint, b bigint")
     if tasks <= 1:
         held = scratch(spark, "labels")
+        used.append(held)
         roots = stars.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct()
         return stored(stars.select(F.col("a").alias("node"), F.col("b").alias("component")).union(roots).coalesce(2), held)
     both = stars.union(stars.select("b", "a")).distinct()
-    edges = stored(both, scratch(spark, "edges"))
+    edge_path = scratch(spark, "edges")
+    edges = stored(both, edge_path)
     held = scratch(spark, "labels")
     labels = stored(edges.groupBy(F.col("a").alias("node")).agg(F.least(F.col("node"), F.min("b")).alias("component")), held)
     while True:
@@ -76,4 +81,6 @@ def connected_components(links: DataFrame, links_per_task: int = 500_000) -> Dat
         remove(spark, held)
         labels, held = written.select("node", "component"), path
         if not changed:
+            remove(spark, edge_path)
+            used.append(held)
             return labels

@@ -52,6 +52,8 @@ META = "doc_id bigint, n bigint, sig bigint, sketch binary, slice int, counts bi
 BLOCK = "part int, block binary"
 RUN = "run bigint, token bigint, hot boolean, sigs array<bigint>, ns array<int>, ps array<int>"
 POSTING = np.dtype([("t", "<u8"), ("s", "<i8"), ("n", "<i4"), ("p", "<i4")])
+PLACES = "sig bigint, n int, sketch binary, at array<struct<p:int,run:bigint,token:bigint,hot:boolean>>"
+MEMBER = "run bigint, token bigint, hot boolean, own boolean, n int, sig bigint, p int, component bigint, sketch binary, before array<bigint>"
 SLICES = 64
 
 
@@ -154,13 +156,16 @@ def _add_slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _salted(tokens: np.ndarray, sigs: np.ndarray, load: np.ndarray, hot: int) -> np.ndarray:
-    """Run keys: the n-gram itself, or one of several for a frequent one."""
+    """Run keys: the n-gram itself, or one of several for a frequent one.
+
+    ``load`` is what a counter has above the usual one, which holds many rare n-grams.
+    """
     salts = load // hot + 1
     salt = np.where(load >= hot, (sigs.view(np.uint64) >> np.uint64(20)) % salts.astype(np.uint64), np.uint64(0))
     return np.where(load >= hot, mix(tokens + (salt + np.uint64(1)) * STEP), tokens)
 
 
-def _prefixes(rule: Similarity, counts, bits: int, hot: int, parts: int):
+def _prefixes(rule: Similarity, counts, bits: int, hot: int, usual: int, parts: int):
     shift = np.uint64(64 - bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -177,7 +182,7 @@ def _prefixes(rule: Similarity, counts, bits: int, hot: int, parts: int):
                 out["s"] = np.repeat(np.array([o[0] for o in owners], dtype=np.int64), lengths)
                 out["n"] = np.repeat(np.array([o[1] for o in owners], dtype=np.int32), lengths)
                 out["p"] = np.arange(held) - np.repeat(np.cumsum(lengths) - lengths, lengths)
-                key = _salted(out["t"], out["s"], table[(out["t"] >> shift).astype(np.int64)].astype(np.int64), hot)
+                key = _salted(out["t"], out["s"], np.maximum(table[(out["t"] >> shift).astype(np.int64)].astype(np.int64) - usual, 0), hot)
                 part = (mix(key) % np.uint64(parts)).astype(np.int32)
                 order = np.argsort(part, kind="stable")
                 out, part = out[order], part[order]
@@ -207,7 +212,7 @@ def _prefixes(rule: Similarity, counts, bits: int, hot: int, parts: int):
     return run
 
 
-def _runs(counts, bits: int, hot: int):
+def _runs(counts, bits: int, hot: int, usual: int):
     """Receiver of the prefix blocks: n-grams that two nodes or more have."""
     shift = np.uint64(64 - bits)
 
@@ -217,7 +222,7 @@ def _runs(counts, bits: int, hot: int):
             return
         all_p = np.concatenate(blocks)
         del blocks
-        load = counts.value[(all_p["t"] >> shift).astype(np.int64)].astype(np.int64)
+        load = np.maximum(counts.value[(all_p["t"] >> shift).astype(np.int64)].astype(np.int64) - usual, 0)
         key = _salted(all_p["t"], all_p["s"], load, hot)
         often = load >= hot
         order = np.argsort(key, kind="stable")
@@ -282,13 +287,6 @@ def _stars(rule: Similarity):
     return run
 
 
-def _open_members(batch: pa.RecordBatch):
-    for members in batch.column("members").to_pylist():
-        s, n, p, c = (np.array([m[k] for m in members], dtype=np.int64) for k in ("sig", "n", "p", "component"))
-        counts = [m["sketch"] for m in members]
-        yield s, n, p, c, np.array([m["own"] for m in members]), _class_counts(counts), np.array([k is not None for k in counts])
-
-
 def _class_counts(sketches: list[bytes | None]) -> np.ndarray:
     blank = bytes(2 * CLASSES)
     return np.frombuffer(b"".join(blank if k is None else k for k in sketches), "<u2").reshape(-1, CLASSES)
@@ -359,6 +357,163 @@ def _crossing_sample(rule: Similarity, turn: int, one_in: int, each: int = 4):
     return run
 
 
+def _members(flags, bits: int, carried: int):
+    """One row per place of a node in the flagged n-grams, with the node's earlier ones.
+
+    ``before`` holds the first ``carried`` n-grams that the node has before this
+    one in the global order: a pair that shares one of them meets there already.
+    """
+    names = [f.split()[0] for f in MEMBER.split(", ")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        marked = flags.value
+        for batch in batches:
+            at = batch.column("at")
+            offsets, values = at.offsets.to_numpy(), at.values
+            place, key, token, hot = (values.field(k).to_numpy(zero_copy_only=False) for k in ("p", "run", "token", "hot"))
+            i = 0
+            while i < batch.num_rows:  # some nodes at a time: each has its sketch in every row
+                j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + 20_000, side="right")) - 1)
+                node = np.repeat(np.arange(i, j), np.diff(offsets[i : j + 1]))
+                chosen = np.arange(offsets[i], offsets[j])
+                ok = _marked(marked, token[chosen], bits)
+                chosen, node = chosen[ok], node[ok]
+                first = np.searchsorted(node, node)
+                lengths = np.minimum(np.arange(len(node)) - first, carried)
+                ends = np.cumsum(lengths)
+                inner = np.arange(ends[-1] if len(ends) else 0) - np.repeat(ends - lengths, lengths)
+                earlier = token[chosen][np.repeat(first, lengths) + inner]
+                before = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(earlier, pa.int64()))
+                take = lambda name: batch.column(name).take(pa.array(node))  # noqa: B023, E731
+                yield pa.RecordBatch.from_arrays([pa.array(key[chosen], pa.int64()), pa.array(token[chosen], pa.int64()), pa.array(hot[chosen], pa.bool_()), pa.array(np.ones(len(node), dtype=bool)), take("n"), take("sig"), pa.array(place[chosen], pa.int32()), take("component"), take("sketch"), before], names=names)
+                i = j
+
+    return run
+
+
+class _RunRows:
+    """Whole runs of member rows as arrays; rows of a run stand own nodes first, each part by size."""
+
+    def __init__(self, table: pa.Table, rule: Similarity):
+        self.rule = rule
+        self.run, self.s, self.n, self.p, self.c = (table[k].to_numpy().astype(np.int64) for k in ("run", "sig", "n", "p", "component"))
+        self.own = table["own"].to_numpy().astype(bool)
+        sketches = table["sketch"].to_pylist()
+        self.counts, self.known = _class_counts(sketches), np.array([k is not None for k in sketches], dtype=bool)
+        edge = np.flatnonzero(np.concatenate([[True], self.run[1:] != self.run[:-1]]))
+        sizes = np.diff(np.concatenate([edge, [len(self.run)]]))
+        self.start, self.end = np.repeat(edge, sizes), np.repeat(edge + sizes, sizes)
+        self.before = table["before"].combine_chunks()
+
+    def blocks(self, rows: np.ndarray, low: np.ndarray, most: int = 500_000):
+        """Pairs of each of ``rows`` with the rows from its ``low`` to the end of its run that pass the filters."""
+        sizes = np.maximum(self.end[rows] - low, 0)
+        upto = np.concatenate([[0], np.cumsum(sizes)])
+        i = 0
+        while i < len(rows):
+            j = max(i + 1, int(np.searchsorted(upto, upto[i] + most, side="right")) - 1)
+            each = sizes[i:j]
+            x = np.repeat(rows[i:j], each)
+            y = np.arange(len(x)) - np.repeat(upto[i:j] - upto[i], each) + np.repeat(low[i:j], each)
+            ok = self.c[x] != self.c[y]
+            x, y = x[ok], y[ok]
+            swap = (self.n[x] > self.n[y]) | ((self.n[x] == self.n[y]) & (x > y))
+            a, b = np.where(swap, y, x), np.where(swap, x, y)
+            ok = self.rule.passes(self.n[a], self.p[a], self.n[b], self.p[b])
+            x, y = x[ok], y[ok]
+            ok = _enough(self.rule, self.counts, self.known, self.n, x, y)
+            yield x[ok], y[ok]
+            i = j
+
+    def met_before(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """Pairs that share an earlier n-gram that both carry, whose run has the pair too."""
+        offsets = self.before.offsets.to_numpy()
+        lengths = np.diff(offsets)
+        wide = int(lengths.max()) if len(lengths) else 0
+        if not wide:
+            return np.zeros(len(x), dtype=bool)
+        held = np.zeros((len(lengths), wide), dtype=np.int64)
+        held[np.arange(wide)[None, :] < lengths[:, None]] = self.before.values.to_numpy(zero_copy_only=False)[offsets[0] : offsets[-1]]
+        out = np.zeros(len(x), dtype=bool)
+        for i in range(0, len(x), 4096):
+            a, b = held[x[i : i + 4096]], held[y[i : i + 4096]]
+            out[i : i + 4096] = ((a[:, :, None] == b[:, None, :]) & (a != 0)[:, :, None]).any(axis=(1, 2))
+        return out
+
+
+def _all_crossings(rows: _RunRows, done: int | None) -> Iterator[pa.RecordBatch]:
+    """All pairs of different components that pass the filters, each from the first n-gram that both carry.
+
+    Guests of a frequent n-gram's run meet its own nodes only. ``done``: a run
+    whose own nodes have met each other already.
+    """
+    own = np.flatnonzero(rows.own)
+    total = np.concatenate([[0], np.cumsum(rows.own)])
+    own_end = rows.start + total[rows.end] - total[rows.start]
+    low = np.where(rows.run[own] == done, own_end[own], own + 1) if done is not None else own + 1
+    for x, y in rows.blocks(own, low):
+        fresh = ~rows.met_before(x, y)
+        yield _pair_batch(rows.s[x[fresh]], rows.s[y[fresh]])
+
+
+def _some_crossings(turn: int, one_in: int, each: int):
+    """A few partners of other components for each node, drawn in one of ``one_in`` of its runs.
+
+    Partners are drawn by hash among those that pass all filters, so a node of
+    a group of near copies soon meets one that it links with.
+    """
+
+    def pick(rows: _RunRows, done: int | None) -> Iterator[pa.RecordBatch]:
+        lot = rows.s.view(np.uint64)
+        salt = mix(rows.run.view(np.uint64) * STEP + np.uint64(turn))
+        drawn = np.flatnonzero(rows.own & (mix(lot ^ salt) % np.uint64(one_in) == 0))
+        for x, y in rows.blocks(drawn, rows.start[drawn]):
+            order = np.lexsort((mix(lot[x] * STEP + lot[y] + salt[x]), x))
+            x, y = x[order], y[order]
+            at = np.arange(len(x))
+            place = at - np.maximum.accumulate(np.where(np.concatenate([[True], x[1:] != x[:-1]])[: len(x)], at, 0)) if len(x) else at
+            yield _pair_batch(rows.s[x[place < each]], rows.s[y[place < each]])
+
+    return pick
+
+
+def _pairs_of_runs(rule: Similarity, pick, most_guests: int = 8192):
+    """Mapper over member rows sorted by run, own nodes first.
+
+    Whole runs are handled together. Own nodes of a run are bounded by the
+    splitting of frequent n-grams; guests are met ``most_guests`` at a time and
+    let go, so no run has to fit in memory.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.Table] = []
+        fresh, done = 0, None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(pa.Table.from_batches([batch]))
+            fresh += batch.num_rows
+            if fresh < 4000:
+                continue
+            rows, held, fresh = pa.concat_tables(held).combine_chunks(), [], 0
+            runs = rows["run"].to_numpy()
+            other = np.flatnonzero(runs != runs[-1])
+            cut = int(other[-1]) + 1 if len(other) else 0
+            if cut:
+                yield from pick(_RunRows(rows.slice(0, cut).combine_chunks(), rule), done)
+                done = None if done != runs[-1] else done
+            tail = rows.slice(cut).combine_chunks()
+            own = tail["own"].to_numpy().astype(bool)
+            if tail.num_rows - own.sum() >= most_guests:
+                yield from pick(_RunRows(tail, rule), done)
+                tail, done = tail.filter(pa.array(own)), int(runs[-1])
+            held = [tail]
+        if held:
+            yield from pick(_RunRows(pa.concat_tables(held).combine_chunks(), rule), done)
+
+    return run
+
+
 def _candidate_bits(bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         flags = np.zeros(1 << bits, dtype=bool)
@@ -380,22 +535,30 @@ def _or_slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(total, pa.int32()), pa.array([zlib.compress(x.tobytes(), 1) for x in total.values()], pa.binary())], names=["slice", "counts"])
 
 
+def _marked(packed: np.ndarray, keys: np.ndarray, bits: int) -> np.ndarray:
+    """Whether each 64-bit key may be among those that set a flag."""
+    at = (mix(keys.astype(np.int64).view(np.uint64)) >> np.uint64(64 - bits)).astype(np.int64)
+    return (packed[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)
+
+
 def _flagged(flags, bits: int):
     """Rows whose ``sig`` may be flagged."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = (mix(batch.column("sig").to_numpy().view(np.uint64)) >> np.uint64(64 - bits)).astype(np.int64)
-            yield batch.filter(pa.array((flags.value[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)))
+            yield batch.filter(pa.array(_marked(flags.value, batch.column("sig").to_numpy(), bits)))
 
     return run
 
 
-def _candidate_sets(rule: Similarity, flags, bits: int):
-    """Sets of the nodes that may be in a candidate pair (flags of fixed size)."""
+def _candidate_sets(rule: Similarity, flags, ids, bits: int):
+    """Sets of the nodes that may be in a candidate pair (flags of fixed size).
+
+    ``ids`` flags one document of each such node, so only their texts are
+    hashed; rows without an id are always looked at.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        marked = flags.value
         seen: set[int] = set()
         sigs, blobs, held = [], [], 0
 
@@ -403,12 +566,15 @@ def _candidate_sets(rule: Similarity, flags, bits: int):
             return pa.RecordBatch.from_arrays([pa.array(sigs, pa.int64()), pa.array(blobs, pa.binary())], names=["sig", "grams"])
 
         for batch in batches:
-            for s in _sets(batch, rule):
+            doc = batch.column("doc_id")
+            may = _marked(ids.value, doc.fill_null(0).to_numpy(), bits) | doc.is_null().to_numpy(zero_copy_only=False)
+            if not may.any():
+                continue
+            for s in _sets(batch.filter(pa.array(may)), rule):
                 if not len(s):
                     continue
                 sig = signature(s)
-                at = int(mix(np.array([sig], dtype=np.int64).view(np.uint64))[0] >> np.uint64(64 - bits))
-                if sig in seen or not marked[at >> 3] >> (7 - (at & 7)) & 1:
+                if sig in seen or not _marked(flags.value, np.array([sig], dtype=np.int64), bits)[0]:
                     continue
                 if len(seen) >= 200_000:
                     seen.clear()
@@ -446,12 +612,17 @@ def _verify(rule: Similarity):
 
 
 class NgramJoin:
-    """The join over one table of doc_id and text."""
+    """The join over one table of doc_id and text.
 
-    def __init__(self, docs: DataFrame, rule: Similarity = Similarity(), counter_bits: int = 20, hot: int = 4096, postings_per_part: int = 1_500_000, flag_bits: int = 24):
+    ``hot``: nodes of an n-gram above which it is split into several runs, the
+    same at every size of the input. ``carried``: earlier n-grams that a place
+    knows, by which a pair is left to the first of its runs.
+    """
+
+    def __init__(self, docs: DataFrame, rule: Similarity = Similarity(), counter_bits: int = 20, hot: int = 4096, postings_per_part: int = 500_000, flag_bits: int = 24, carried: int = 16):
         self.docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"])
         self.spark, self.rule, self.bits, self.flag_bits = docs.sparkSession, rule, counter_bits, flag_bits
-        self.hot, self.postings_per_part = hot, postings_per_part
+        self.hot, self.postings_per_part, self.carried = hot, postings_per_part, carried
         self.used: list[str] = []
         self.files = 0
         self.sets: DataFrame | None = None
@@ -473,8 +644,8 @@ class NgramJoin:
             table[row["slice"]] = np.frombuffer(zlib.decompress(row["counts"]), dtype="<u4")
         counts = table.reshape(-1)
         self.counts = self.spark.sparkContext.broadcast(counts)
-        # a counter also holds the n-grams that share it: only what stands out of them is frequent
-        self.hot = max(self.hot, int(4 * counts.mean()))
+        # a counter also holds the n-grams that share it: an n-gram is as frequent as it stands out of them
+        self.usual = int(np.median(counts))
         n = F.col("n")
         prefix = n - F.ceil(n * self.rule.num / self.rule.den) + 1
         self.postings = self.meta.where("n > 0").agg(F.sum(prefix)).first()[0] or 0
@@ -482,97 +653,114 @@ class NgramJoin:
 
     def find_runs(self) -> None:
         parts = max(shuffle_width(self.spark), self.files)
-        blocks = self.docs.mapInArrow(releasing(_prefixes(self.rule, self.counts, self.bits, self.hot, parts)), BLOCK)
-        self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(releasing(_runs(self.counts, self.bits, self.hot)), RUN), "gram-runs")
+        blocks = self.docs.mapInArrow(releasing(_prefixes(self.rule, self.counts, self.bits, self.hot, self.usual, parts)), BLOCK)
+        self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(releasing(_runs(self.counts, self.bits, self.hot, self.usual)), RUN), "gram-runs")
         self.any_hot = bool(self.runs.where("hot").limit(1).count())
 
-    def fetch_sets(self, nodes: DataFrame) -> DataFrame | None:
-        """Sets of ``nodes`` (sig); reads the texts once more for those that are not held yet."""
-        flagged = nodes.mapInArrow(releasing(_candidate_bits(self.flag_bits)), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
+    def flags(self, keys: DataFrame) -> np.ndarray:
+        """A table of fixed size that marks the 64-bit keys of the only column."""
+        found = keys.mapInArrow(releasing(_candidate_bits(self.flag_bits)), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
         packed = np.zeros((SLICES, (1 << self.flag_bits) // 8 // SLICES), dtype=np.uint8)
-        for row in flagged.collect():  # SLICES rows of fixed size
+        for row in found.collect():  # SLICES rows of fixed size
             packed[row["slice"]] = np.frombuffer(zlib.decompress(row["counts"]), dtype=np.uint8)
-        wanted = packed.reshape(-1)
+        return packed.reshape(-1)
+
+    def fetch_sets(self, nodes: DataFrame) -> DataFrame | None:
+        """Sets of ``nodes`` (sig); hashes the texts of those that are not held yet once more."""
+        wanted = self.flags(nodes)
         new = wanted & ~self.fetched
         if new.any():
             self.fetched |= new
             flags = self.spark.sparkContext.broadcast(new)
-            sets = self._keep(self.docs.mapInArrow(releasing(_candidate_sets(self.rule, flags, self.flag_bits)), "sig bigint, grams binary"), "gram-sets", "uncompressed")  # hashes do not compress
+            one = self.nodes.select("sig", "first_id").where("first_id is not null").mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, first_id bigint")
+            ids = self.spark.sparkContext.broadcast(self.flags(one.select("first_id")))
+            sets = self._keep(self.docs.mapInArrow(releasing(_candidate_sets(self.rule, flags, ids, self.flag_bits)), "sig bigint, grams binary"), "gram-sets", "uncompressed")  # hashes do not compress
             self.sets = sets if self.sets is None else self.sets.union(sets)
         if self.sets is None:
             return None
         flags = self.spark.sparkContext.broadcast(wanted)
         return self.sets.mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, grams binary").groupBy("sig").agg(F.any_value("grams").alias("grams"))
 
-    def verified(self, pairs: DataFrame) -> DataFrame:
-        """The pairs that link: suffix filter on class counts, then the sets themselves."""
+    def filtered(self, pairs: DataFrame) -> DataFrame:
+        """Suffix filter on class counts of pairs that did not meet with them."""
         counts = self.nodes.select("sig", "sketch")
         a = counts.select(F.col("sig").alias("a"), F.col("sketch").alias("sketch_a"))
         b = counts.select(F.col("sig").alias("b"), F.col("sketch").alias("sketch_b"))
-        left = self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_suffix_filter(self.rule)), "a bigint, b bigint"), "gram-pairs")
-        sets = self.fetch_sets(left.select(F.explode(F.array("a", "b")).alias("sig")))
+        return pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_suffix_filter(self.rule)), "a bigint, b bigint")
+
+    def verified(self, pairs: DataFrame) -> DataFrame:
+        """Those of the stored pairs whose sets link."""
+        sets = self.fetch_sets(pairs.select(F.explode(F.array("a", "b")).alias("sig")))
         if sets is None:  # no pair is left
-            return left
+            return pairs
         a = sets.select(F.col("sig").alias("a"), F.col("grams").alias("grams_a"))
         b = sets.select(F.col("sig").alias("b"), F.col("grams").alias("grams_b"))
-        return self._keep(left.join(a, "a").join(b, "b").mapInArrow(releasing(_verify(self.rule)), "a bigint, b bigint"), "gram-links")
+        return self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_verify(self.rule)), "a bigint, b bigint"), "gram-links")
 
     def star_pairs(self) -> DataFrame:
         columns = ["run", "token", "hot", "sigs", "ns", "ps"]
         runs = self.runs.select(columns)
-        if self.any_hot:  # the first nodes of a frequent n-gram's runs meet once more
-            first = self.runs.where("hot").groupBy("token").agg(F.sort_array(F.collect_list(F.struct(F.col("ns")[0].alias("n"), F.col("sigs")[0].alias("sig"), F.col("ps")[0].alias("p")))).alias("m"))
-            first = first.select(F.col("token").alias("run"), "token", F.lit(True).alias("hot"), F.col("m.sig").alias("sigs"), F.col("m.n").alias("ns"), F.col("m.p").alias("ps"))
-            runs = runs.union(first)
+        if self.any_hot:  # the first node of each run of a frequent n-gram meets the first of all of them
+            head = F.struct(F.col("ns")[0].alias("n"), F.col("sigs")[0].alias("sig"), F.col("ps")[0].alias("p"))
+            heads = self.runs.where("hot").select("token", head.alias("y"))
+            both = heads.join(heads.groupBy("token").agg(F.min("y").alias("x")), "token").where("x < y")
+            two = lambda k: F.array(F.col(f"x.{k}"), F.col(f"y.{k}"))
+            runs = runs.union(both.select(F.col("token").alias("run"), "token", F.lit(True), two("sig"), two("n"), two("p")))
         return runs.mapInArrow(releasing(_stars(self.rule)), "a bigint, b bigint").distinct()
 
-    def open_runs(self, components: DataFrame) -> DataFrame:
-        """Runs whose nodes are still in different components, and how many pairs that leaves.
-
-        Runs of three nodes or fewer had all their pairs in the first round.
-        """
+    def find_places(self) -> None:
+        """The places of each node in runs of more than three nodes; smaller runs have all their pairs among the stars."""
         rows = self.runs.where("size(sigs) > 3 or hot").select("run", "token", "hot", F.explode(F.arrays_zip("sigs", "ns", "ps")).alias("m"))
-        rows = rows.select("run", "token", "hot", F.col("m.sigs").alias("sig"), F.col("m.ns").alias("n"), F.col("m.ps").alias("p"))
-        known = components.select(F.col("node").alias("sig"), "component")
-        rows = rows.join(self.nodes.select("sig", "sketch"), "sig").join(known, "sig", "left").withColumn("component", F.coalesce("component", "sig")).withColumn("own", F.lit(True))
-        if self.any_hot:
+        place = F.struct(F.col("m.ps").alias("p"), "run", "token", "hot")
+        each = rows.groupBy(F.col("m.sigs").alias("sig")).agg(F.min("m.ns").alias("n"), F.array_sort(F.collect_list(place)).alias("at"))  # no longer than a prefix
+        self.places = self._keep(each.join(self.nodes.select("sig", "sketch"), "sig").select("sig", "n", "sketch", "at"), "gram-places")
+
+    def members(self, placed: DataFrame, marked: np.ndarray, guests: bool) -> DataFrame:
+        """Member rows of the marked n-grams, runs together and sorted."""
+        flags = self.spark.sparkContext.broadcast(marked)
+        rows = placed.mapInArrow(releasing(_members(flags, self.flag_bits, self.carried)), MEMBER)
+        if self.any_hot and guests:
             rows = self._keep(rows, "gram-members")
             frequent = rows.where("hot")
             largest = frequent.groupBy("token", "component").count().groupBy("token").agg(F.max_by("component", F.struct("count", "component")).alias("largest"))
-            guests = frequent.join(largest, "token").where("component <> largest").drop("largest").withColumnRenamed("run", "home")
+            away = frequent.join(largest, "token").where("component <> largest").drop("largest").withColumnRenamed("run", "home")
             homes = frequent.select("token", "run").distinct()
-            visits = guests.join(homes, "token").where("run <> home").withColumn("own", F.lit(False))
+            visits = away.join(homes, "token").where("run <> home").withColumn("own", F.lit(False))
             rows = rows.unionByName(visits.select(rows.columns))
-        grouped = rows.groupBy("run").agg(F.sort_array(F.collect_list(F.struct("n", "sig", "p", "component", "own", "sketch"))).alias("members"))
-        return self._keep(grouped.where(F.size(F.array_distinct(F.col("members.component"))) > 1).select("members"), "gram-open")
+        return rows.repartition("run").sortWithinPartitions("run", F.desc("own"), "n", "sig")
 
     def components(self) -> DataFrame:
         """doc_id, n_shingles, component_id of every row."""
         self.describe()
         self.find_runs()
         self.nodes = self._keep(self.meta.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.any_value("sketch").alias("sketch")), "gram-nodes")
-        tested = self._keep(self.star_pairs(), "gram-stars")
-        links = self.verified(tested)
-        found = connected_components(links)
-        turn, few = 0, False
+        self.find_places()
+        tested = self._keep(self.filtered(self.star_pairs()), "gram-pairs")
+        links, found, turn, few = self.verified(tested), None, 0, False
         while True:
-            still = self.open_runs(found)
-            size = F.size("members").cast("long")
-            most = still.agg(F.sum(size).alias("places"), F.sum(size * size).alias("pairs")).first()
-            if not most["places"]:
+            found = connected_components(links, used=self.used)
+            label = found.select(F.col("node").alias("sig"), "component")
+            placed = self._keep(self.places.join(label, "sig", "left").withColumn("component", F.coalesce("component", "sig")), "gram-placed")
+            per = placed.select("component", F.explode("at.token").alias("token")).groupBy("token", "component").agg(F.count("*").alias("k"))
+            per = per.groupBy("token").agg(F.sum("k").alias("z"), F.sum(F.col("k") * F.col("k")).alias("within"), F.count("*").alias("components"))
+            still = self._keep(per.where("components > 1").select("token", "z", ((F.col("z") * F.col("z") - F.col("within")) / 2).alias("crossing")), "gram-open")
+            left = still.agg(F.sum("z").alias("places"), F.sum("crossing").alias("crossing")).first()
+            if not left["places"]:
                 break
-            nodes = still.select(F.explode("members.sig").alias("sig")).agg(F.approx_count_distinct("sig")).first()[0]
-            # while runs are so large that their pairs outgrow their nodes, link some pairs first
-            last = turn == 6 or few or most["pairs"] <= 20 * most["places"]
-            pick = _crossings(self.rule) if last else _crossing_sample(self.rule, turn, max(1, most["places"] // (2 * nodes)))
-            pairs = self._keep(still.mapInArrow(releasing(pick), "a bigint, b bigint").distinct().join(tested, ["a", "b"], "left_anti"), "gram-crossing")
+            marked = self.flags(still.select("token"))
+            # while the pairs left outgrow their nodes, link some of them first
+            last = turn == 6 or few or left["crossing"] <= 12 * left["places"]
+            nodes = placed.count()
+            pick = _all_crossings if last else _some_crossings(turn, max(1, left["places"] // (2 * nodes)), 4)
+            met = self.members(placed, marked, guests=last or turn > 0).mapInArrow(releasing(_pairs_of_runs(self.rule, pick)), "a bigint, b bigint").distinct()
+            pairs = self._keep(met.join(tested, ["a", "b"], "left_anti"), "gram-pairs")
             more = self.verified(pairs)
             linked = more.count()
             few = 25 * linked < nodes  # what is left is mostly pairs that do not link
             if linked:
                 links = links.union(more)
-                found = connected_components(links)
             if last:
+                found = connected_components(links, used=self.used) if linked else found
                 break
             tested = tested.union(pairs)
             turn += 1
@@ -585,12 +773,16 @@ class NgramJoin:
         copied = nodes.where("copies > 1").join(known.select("sig"), "sig", "left_anti").select("sig", F.col("first_id").alias("component_id"))
         some = self.meta.where("sig is not null").join(named.unionByName(copied), "sig", "left")
         none = self.meta.where("sig is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
-        return some.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id")).unionByName(none)
+        out = some.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id")).unionByName(none)
+        result = stored(out.coalesce(self.files), scratch(self.spark, "gram-components"))
+        self.clear()
+        return result
 
     def clear(self) -> None:
-        """Drop what was written; the result must have been stored before."""
+        """Drop what was written on the way; the result is stored before."""
         for path in self.used:
             remove(self.spark, path)
+        self.used.clear()
 
 
 def ngram_components(docs: DataFrame, **options) -> DataFrame:
