@@ -220,5 +220,6 @@ def one_of_each(docs: DataFrame, **options) -> DataFrame:
     packed = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), docs["doc_id"].alias("id"), F.sha2(F.coalesce(docs["text"], F.lit("")), 256).alias("sha"))
     dropped = marked.where("not kept").select(F.col("doc_id").alias("gone"), F.col("text_sha256").alias("gone_sha")).distinct()
     left = packed.join(dropped, (F.col("sha") == F.col("gone_sha")) & F.col("id").eqNullSafe(F.col("gone")), "left_anti")
-    # rows that are equal in id and text are one row
-    return left.groupBy("sha", "id").agg(F.any_value("row").alias("row")).select("row.*")
+    # rows that are equal in id and text are one row: that of the least hash over all columns that have one
+    hashed = F.xxhash64(*[F.col(f"row.`{f.name}`") for f in docs.schema.fields if "map<" not in f.dataType.simpleString()])
+    return left.groupBy("sha", "id").agg(F.min_by("row", hashed).alias("row")).select("row.*")

@@ -514,10 +514,14 @@ def _pairs_of_runs(rule: Similarity, pick, most_guests: int = 8192):
     return run
 
 
-def _candidate_bits(bits: int):
+def _candidate_bits(bits: int, among=None):
+    """Flags of the 64-bit keys of the first column; with ``among`` only where the second column is flagged there."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         flags = np.zeros(1 << bits, dtype=bool)
         for batch in batches:
+            if among is not None:
+                batch = batch.filter(pa.array(_marked(among.value, batch.column(1).to_numpy(), bits)))
             s = batch.column(0).to_numpy().view(np.uint64)
             flags[(mix(s) >> np.uint64(64 - bits)).astype(np.int64)] = True
         packed = np.split(np.packbits(flags), SLICES)
@@ -657,9 +661,9 @@ class NgramJoin:
         self.runs = self._keep(blocks.repartitionById(parts, F.col("part")).mapInArrow(releasing(_runs(self.counts, self.bits, self.hot, self.usual)), RUN), "gram-runs")
         self.any_hot = bool(self.runs.where("hot").limit(1).count())
 
-    def flags(self, keys: DataFrame) -> np.ndarray:
-        """A table of fixed size that marks the 64-bit keys of the only column."""
-        found = keys.mapInArrow(releasing(_candidate_bits(self.flag_bits)), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
+    def flags(self, keys: DataFrame, among=None) -> np.ndarray:
+        """A table of fixed size that marks the 64-bit keys of the first column."""
+        found = keys.mapInArrow(releasing(_candidate_bits(self.flag_bits, among)), "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_or_slices, "slice int, counts binary")
         packed = np.zeros((SLICES, (1 << self.flag_bits) // 8 // SLICES), dtype=np.uint8)
         for row in found.collect():  # SLICES rows of fixed size
             packed[row["slice"]] = np.frombuffer(zlib.decompress(row["counts"]), dtype=np.uint8)
@@ -672,8 +676,7 @@ class NgramJoin:
         if new.any():
             self.fetched |= new
             flags = self.spark.sparkContext.broadcast(new)
-            one = self.nodes.select("sig", "first_id").where("first_id is not null").mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, first_id bigint")
-            ids = self.spark.sparkContext.broadcast(self.flags(one.select("first_id")))
+            ids = self.spark.sparkContext.broadcast(self.flags(self.nodes.select("first_id", "sig").where("first_id is not null"), flags))
             sets = self._keep(self.docs.mapInArrow(releasing(_candidate_sets(self.rule, flags, ids, self.flag_bits)), "sig bigint, grams binary"), "gram-sets", "uncompressed")  # hashes do not compress
             self.sets = sets if self.sets is None else self.sets.union(sets)
         if self.sets is None:

@@ -212,9 +212,10 @@ class Pseudonymiser:
         if found is None or not FIRST_DAY <= found[1].toordinal() <= LAST_DAY:
             return None
         order, day = found
-        # month first is only seen where the day cannot be a month, and stays so
-        allowed = (lambda x: dt.date.fromordinal(FIRST_DAY + x).day > 12) if order == "mdy" else None
-        x = self._permuted(f"date{order if order == 'mdy' else ''}", LAST_DAY - FIRST_DAY + 1, day.toordinal() - FIRST_DAY, allowed)
+        # month first is only seen where the day cannot be a month; so days up to 12 stay so in
+        # every notation, and equal dates are linked whatever their notation
+        late = day.day > 12
+        x = self._permuted("date", LAST_DAY - FIRST_DAY + 1, day.toordinal() - FIRST_DAY, lambda x: (dt.date.fromordinal(FIRST_DAY + x).day > 12) == late)
         return _write_date(order, dt.date.fromordinal(FIRST_DAY + x), text)
 
     def email(self, text: str) -> str | None:

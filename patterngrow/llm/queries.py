@@ -18,10 +18,15 @@ Query = Callable[[SparkSession, str], DataFrame]
 
 
 def op1_size_tiered_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All rows of ``documents``, read back from the compacted store."""
+    """All rows of ``documents``, which arrive in three parts of different sizes, read back from the compacted store."""
+    documents = table(spark, sf_dir, "documents")
     store = shard_store.ShardStore(spark, scratch(spark, "shards"))
-    store.append(table(spark, sf_dir, "documents"))
-    store.compact(shard_store.Tiering(target_bytes=64 << 20))
+    tiering = shard_store.Tiering(target_bytes=64 << 20)
+    seventh = F.pmod(F.xxhash64("doc_id"), F.lit(7))
+    for arrived in (seventh < 4, (seventh == 4) | (seventh == 5), seventh == 6):
+        store.append(documents.where(arrived))
+        store.compact(tiering, finish=False)
+    store.compact(tiering)
     text = F.coalesce("text", F.lit(""))
     return store.read().select("doc_id", "source", "lang", "n_chars", F.octet_length(text).cast("long").alias("n_bytes"), F.sha2(text, 256).alias("text_sha256"))
 
@@ -123,7 +128,7 @@ def op8_pareto_order_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 OP8_SQL = r"""
 WITH d AS (
-  SELECT doc_id, source, coalesce(length(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS size FROM documents),
+  SELECT doc_id, source, text, coalesce(length(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS size FROM documents),
 s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY source),
 w AS (SELECT *, [5.0, 2.0, 1.0][(row_number() OVER (ORDER BY source ASC NULLS LAST) - 1) % 3 + 1]::DOUBLE AS weight, 2.0::DOUBLE * source_size AS cap FROM s),
 l AS (
@@ -136,10 +141,10 @@ g AS (
 r AS (
   SELECT d.doc_id, d.source, d.size, g.source_size, g.target, floor(g.ratio) AS whole, g.ratio - floor(g.ratio) AS part,
     g.target - floor(g.ratio) * g.source_size AS wanted,
-    (('0x' || substr(md5('17:' || coalesce(CAST(d.doc_id AS VARCHAR), 'null')), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0 AS u
+    (('0x' || substr(md5('17:' || coalesce(CAST(d.doc_id AS VARCHAR), 'null:' || md5(coalesce(d.text, '')))), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0 AS u
   FROM d JOIN g ON d.source IS NOT DISTINCT FROM g.source),
 q AS (
-  SELECT *, sum(size) OVER (PARTITION BY source ORDER BY (u / (1 - u)) / (part / (1 - part)), doc_id ROWS UNBOUNDED PRECEDING) AS upto FROM r WHERE part > 0
+  SELECT *, sum(size) OVER (PARTITION BY source ORDER BY (u / (1 - u)) / (part / (1 - part)), doc_id, size ROWS UNBOUNDED PRECEDING) AS upto FROM r WHERE part > 0
   UNION ALL SELECT *, NULL FROM r WHERE part <= 0)
 SELECT doc_id, CAST(size AS BIGINT) AS size, source_size, target,
   CAST((whole + CASE WHEN part > 0 AND upto - size / 2.0 <= wanted THEN 1 ELSE 0 END) * size AS BIGINT) AS taken
@@ -154,7 +159,7 @@ def op9_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_sentencepiece_backend(spark: SparkSession, sf_dir: str) -> DataFrame:
     documents = table(spark, sf_dir, "documents")
-    return piece_tokens.encode_table(documents, tokenizer_file("piece_bpe_32k.model"), with_ids=False).drop("ids")
+    return piece_tokens.encode_table(documents, tokenizer_file("piece_bpe_32k.model"))
 
 
 QUERIES: dict[str, Query] = {

@@ -11,9 +11,12 @@ whole versions only. Files that no kept version names are removed by ``vacuum``.
 A merge reads the shards of one group with one task and writes one file: there
 is no shuffle, memory is one batch of rows, and a lost executor repeats one merge.
 
-Odd input: rows are stored as they are, nulls, repeated rows and any further
-columns included; an append without rows adds no shard; an empty store reads as
-an empty table of its schema.
+Odd input: rows are stored as they are, nulls, empty and very long texts,
+repeated rows and any further columns included; columns that a later append adds
+are null in the rows before it, and columns that it lacks are null in its own; a
+column that comes again with another type is refused before anything is
+committed; an append without rows adds no shard; an empty store reads as an empty
+table of its schema.
 """
 
 from __future__ import annotations
@@ -75,6 +78,16 @@ class Tiering:
         return out
 
 
+def widened(old: T.StructType | None, new: T.StructType) -> T.StructType:
+    """The columns of both, nullable, the old ones first; a changed type is an error."""
+    fields = {} if old is None else {f.name: f for f in old.fields}
+    for f in new.fields:
+        if f.name in fields and fields[f.name].dataType != f.dataType:
+            raise ValueError(f"column {f.name} is {fields[f.name].dataType.simpleString()} in the store and {f.dataType.simpleString()} in the append")
+        fields.setdefault(f.name, T.StructField(f.name, f.dataType, True))
+    return T.StructType(list(fields.values()))
+
+
 class ConcurrentCommit(RuntimeError):
     """Another writer committed this version first."""
 
@@ -150,18 +163,24 @@ class ShardStore:
     def append(self, arrivals: DataFrame, rows_per_shard: int = 2000, compression: str = "zstd") -> int:
         """Add rows as small shards; each task writes its own. Retries a lost race."""
         folder = f"data/arrived-{uuid.uuid4().hex}"
+        before = self.manifest()
+        widened(self._schema(before) if before["schema"] else None, arrivals.schema)
         arrivals.write.option("maxRecordsPerFile", rows_per_shard).option("compression", compression).parquet(f"{self.root}/{folder}")
         new = self._written(folder, 0)
         while True:
             base = self.manifest()
-            schema = base["schema"] or arrivals.schema.json()
+            schema = widened(self._schema(base) if base["schema"] else None, arrivals.schema)
             try:
-                return self.commit(base, [Shard(**s) for s in base["shards"]] + new, schema)
+                return self.commit(base, [Shard(**s) for s in base["shards"]] + new, schema.json())
             except ConcurrentCommit:
                 continue
 
-    def compact(self, tiering: Tiering = Tiering(), finish: bool = True, at_once: int = 8, compression: str = "zstd") -> int:
-        """Merge tiers until none is full; returns the last version committed."""
+    def compact(self, tiering: Tiering = Tiering(), finish: bool = True, at_once: int = 8, compression: str = "zstd", keep_versions: int = 1) -> int:
+        """Merge tiers until none is full; returns the last version committed.
+
+        With ``keep_versions`` above 1 the shards of so many versions stay for
+        readers that have begun; ``vacuum`` removes them later.
+        """
         while True:
             base = self.manifest()
             shards = [Shard(**s) for s in base["shards"]]
@@ -185,10 +204,10 @@ class ShardStore:
             try:
                 self.commit(base, [s for s in shards if s.path not in gone] + merged, base["schema"])
             except ConcurrentCommit:
-                for s in merged:
-                    self._fs.delete(self._at(s.path), False)
+                for folder in {s.path.rpartition("/")[0] for s in merged}:
+                    self._fs.delete(self._at(folder), True)
                 continue
-            self.vacuum()
+            self.vacuum(keep_versions)
 
     def vacuum(self, keep_versions: int = 1) -> int:
         """Delete shards that only older versions name; returns their number."""

@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .kernels import ascii_lower_table, letter_separators, slices_of, string_bytes, word_hashes, word_spans
-from .shared import modest_batches, releasing
+from .shared import modest_batches, release_memory, releasing
 
 SHARES = 6
 
@@ -159,25 +159,27 @@ class Chain:
         return out
 
 
-def without_rare(described: list[tuple[np.ndarray, np.ndarray]], least: int = 3, bits: int = 22) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Most words stand in fewer than ``least`` texts and are never screened in: dropped early, by counters of fixed size."""
-    shift, counts = np.uint64(64 - bits), np.zeros(1 << bits, dtype=np.int32)
-    for words, _ in described:
-        np.add.at(counts, (words >> shift).astype(np.int64), 1)
-    return [(words[counts[(words >> shift).astype(np.int64)] >= least], shares) for words, shares in described]
+def without_rare(words: np.ndarray, least: int = 3, bits: int = 22) -> np.ndarray:
+    """Marks of the words that may stand in ``least`` texts, by counters of fixed size: most words never are screened in."""
+    slot = (words >> np.uint64(64 - bits)).astype(np.int32)
+    return (np.bincount(slot, minlength=1 << bits) >= least)[slot]
 
 
 def train_chain(described: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, folds: np.ndarray, categories: tuple[str, ...], n_folds: int = 5, most_words: int = 2000) -> Chain:
     """``labels``: one row per document, one column per category in chain order."""
     chain = Chain(tuple(categories))
     n = len(described)
-    described = without_rare(described)
     lengths = np.array([len(w) for w, _ in described], dtype=np.int64)
-    hashes, cols = np.unique(np.concatenate([w for w, _ in described]) if n else np.zeros(0, dtype=np.uint64), return_inverse=True)
-    rows = np.repeat(np.arange(n), lengths)
-    often = np.bincount(cols, minlength=len(hashes)) >= 3  # what fewer documents have is never screened in
-    kept = often[cols]
-    rows, cols, hashes = rows[kept], (np.cumsum(often) - 1)[cols[kept]], hashes[often]
+    words = np.concatenate([w for w, _ in described]) if n else np.zeros(0, dtype=np.uint64)
+    rows = np.repeat(np.arange(n, dtype=np.int32), lengths)
+    kept = without_rare(words)
+    words, rows = words[kept], rows[kept]
+    hashes, texts = np.unique(words, return_counts=True)
+    hashes = hashes[texts >= 3]  # what fewer documents have is never screened in
+    cols = np.searchsorted(hashes, words).astype(np.int32)
+    kept = hashes[np.minimum(cols, max(len(hashes) - 1, 0))] == words if len(hashes) else np.zeros(len(words), dtype=bool)
+    rows, cols = rows[kept], cols[kept]
+    del words, texts, kept
     shares = np.stack([s for _, s in described]) if n else np.zeros((0, SHARES))
     earlier = np.zeros((n, 0))
     for j in range(len(categories)):
@@ -222,11 +224,13 @@ def labelled(docs: DataFrame, labels: DataFrame, columns: dict[str, str], most_l
 
     marks = ", ".join(f"is_{i} int" for i in range(len(columns)))
     # bounded by most_labelled and the length of a text
-    rows = found.select("text", "turn", *[f"is_{i}" for i in range(len(columns))]).mapInArrow(run, f"turn bigint, {marks}, words binary, shares binary").collect()
-    rows.sort(key=lambda r: (r["turn"], r["words"]))
-    described = [(np.frombuffer(r["words"], "<u8"), np.frombuffer(r["shares"], "<f8")) for r in rows]
-    marked = np.array([[r[f"is_{i}"] for i in range(len(columns))] for r in rows]).reshape(len(rows), len(columns))
-    return described, marked, np.array([r["turn"] for r in rows], dtype=np.int64)
+    rows = found.select("text", "turn", *[f"is_{i}" for i in range(len(columns))]).mapInArrow(run, f"turn bigint, {marks}, words binary, shares binary").toArrow()
+    turns, raw = rows["turn"].to_pylist(), [x.as_buffer() for x in rows["words"]]  # views, no copies
+    order = sorted(range(len(turns)), key=lambda k: (turns[k], bytes(raw[k][:64]), len(raw[k])))
+    shares = rows["shares"].to_pylist()
+    described = [(np.frombuffer(raw[k], "<u8"), np.frombuffer(shares[k], "<f8")) for k in order]
+    marked = np.array([rows[f"is_{i}"].to_pylist() for i in range(len(columns))]).reshape(len(columns), len(order)).T[order]
+    return described, marked, np.array([turns[k] for k in order], dtype=np.int64)
 
 
 # The two categories of the given labels, in chain order: junk text first, then toxic text.
@@ -237,12 +241,16 @@ def train(docs: DataFrame, labels: DataFrame, columns: dict[str, str] | None = N
     modest_batches(docs.sparkSession)
     columns = columns or CATEGORIES
     described, marked, turns = labelled(docs, labels, columns, most_labelled)
-    return train_chain(described, marked, turns % n_folds, tuple(columns), n_folds, most_words)
+    chain = train_chain(described, marked, turns % n_folds, tuple(columns), n_folds, most_words)
+    del described
+    release_memory()
+    return chain
 
 
 def score(docs: DataFrame, chain: Chain) -> DataFrame:
-    """All columns of ``docs`` and ``probabilities``, an array in chain order."""
+    """All columns of ``docs`` and last ``probabilities`` (with a number where the name is taken), an array in chain order."""
     modest_batches(docs.sparkSession)
+    name = next(x for x in ("probabilities", *(f"probabilities_{k}" for k in range(len(docs.columns) + 1))) if x not in docs.columns)
     held = docs.sparkSession.sparkContext.broadcast(chain)
     schema = docs.schema
     text_at = schema.fieldNames().index("text")
@@ -252,9 +260,9 @@ def score(docs: DataFrame, chain: Chain) -> DataFrame:
             p = held.value.probabilities(list(describe(batch.column(text_at))))
             flat = pa.array(p.reshape(-1))
             lists = pa.ListArray.from_arrays(pa.array(np.arange(0, p.size + 1, p.shape[1]), pa.int32()), flat) if len(p) else pa.array([], pa.list_(pa.float64()))
-            yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=[*batch.schema.names, "probabilities"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=[*batch.schema.names, name])
 
-    out = T.StructType([*schema.fields, T.StructField("probabilities", T.ArrayType(T.DoubleType()))])
+    out = T.StructType([*schema.fields, T.StructField(name, T.ArrayType(T.DoubleType()))])
     return docs.mapInArrow(releasing(run), out)
 
 

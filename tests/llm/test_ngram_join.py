@@ -121,3 +121,36 @@ def test_connected_components_in_rounds(spark):
     for bound in (10, 10**6):
         assert {r["node"]: r["component"] for r in connected_components(links, bound).collect()} == expected
     assert connected_components(links.limit(0)).count() == 0
+
+
+def test_a_pair_leaves_from_its_first_run_only(spark):
+    """Two halves of a split group share many n-grams; each pair between them is emitted at most once."""
+    rng = random.Random(9)
+    base = [f"b{i}" for i in range(120)]
+    rows = [(k, " ".join(w if rng.random() > 0.045 else f"x{k}-{i}" for i, w in enumerate(base))) for k in range(60)]
+    join = nj.NgramJoin(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), nj.Similarity(), carried=1000)
+    made, real = [], join.members
+
+    def members(placed, marked, guests):
+        found = real(placed, marked, guests)
+        made.append([(r["a"], r["b"]) for r in found.mapInArrow(nj._pairs_of_runs(join.rule, nj._all_crossings), "a bigint, b bigint").collect()])
+        return found
+
+    join.members = members
+    assert sorted((tuple(r) for r in join.components().collect()), key=str) == brute(rows, nj.Similarity())
+    assert made and all(len(pairs) == len(set(pairs)) for pairs in made) and sum(map(len, made))
+
+
+@pytest.mark.parametrize("guests", [3, 10**6])
+def test_guests_are_met_in_parts(guests):
+    """A run with more guests than are held at once meets all of them."""
+    rng = np.random.default_rng(2)
+    n = 9000
+    rule = nj.Similarity()
+    own = np.arange(n) < 40
+    rows = {"run": np.ones(n, dtype=np.int64), "token": np.ones(n, dtype=np.int64), "hot": np.ones(n, dtype=bool), "own": own, "n": np.full(n, 50, dtype=np.int32), "sig": rng.permutation(n).astype(np.int64) + 1, "p": np.zeros(n, dtype=np.int32), "component": np.arange(n)}
+    table = pa.table({**rows, "sketch": pa.nulls(n, pa.binary()), "before": pa.array([[]] * n, pa.list_(pa.int64()))})
+    pairs = [tuple(x) for b in nj._pairs_of_runs(rule, nj._all_crossings, guests)(table.to_batches(1000)) for x in zip(*(c.to_pylist() for c in b.columns))]
+    sig = rows["sig"]
+    wanted = {tuple(sorted((int(sig[i]), int(sig[j])))) for i in range(40) for j in range(n) if i != j}
+    assert len(pairs) == len(wanted) and set(pairs) == wanted

@@ -1,6 +1,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from patterngrow.llm import pareto_mix as pm
 
@@ -73,3 +74,23 @@ def test_edges(spark):
 def test_no_python_in_the_plan(spark):
     plan = pm.mix(table(spark, [(1, "a", "b")]))._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
+
+
+def test_unequal_inclusion(spark):
+    """Documents of three times the weight get the extra copy about three times as often; sizes stay near the target."""
+    rows = [(i, "s", "w w w") for i in range(60)]
+    df = table(spark, rows).withColumn("heavy", F.col("doc_id") % 2 == 0).cache()
+    hits = [0, 0]
+    for seed in range(40):
+        got = pm.mix(df, seed=seed, bins=32, inclusion=F.when(F.col("heavy"), 3.0).otherwise(1.0), share=0.3).collect()
+        assert abs(sum(r["taken"] for r in got) - 54) <= 3
+        for r in got:
+            hits[r["doc_id"] % 2] += r["copies"]
+    assert 2.0 < hits[0] / hits[1] < 4.5
+
+
+def test_reruns_agree_without_ids(spark):
+    rows = [(None, "s", "w " * (k % 5 + 1) + f"t{k}") for k in range(50)] + [(7, "s", "a"), (7, "s", "a b"), (7, "s", "b a")]
+    first = sorted((r["text"] for r in pm.mixed_documents(table(spark, rows), bins=8, share=0.5).collect()))
+    again = sorted((r["text"] for r in pm.mixed_documents(table(spark, rows[::-1]).repartition(5), bins=8, share=0.5).collect()))
+    assert first == again and len(set(first)) > 5

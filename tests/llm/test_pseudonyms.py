@@ -116,3 +116,11 @@ def test_links_across_documents(spark):
         for a, b in zip(old, now):
             assert seen.setdefault(a, b) == b and a != b
     assert len(set(seen.values())) == len(seen) > 10
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.dates(dt.date(1900, 1, 1), dt.date(2099, 12, 31)))
+def test_equal_dates_are_linked_in_every_notation(day):
+    """A day that no month can be has one pseudonym, whether written year, day or month first."""
+    forms = ["%Y-%m-%d", "%Y/%m/%d", "%d/%m/%Y", "%d.%m.%Y"] + (["%m/%d/%Y"] if day.day > 12 else [])
+    assert len({ps._date(WORK.date(day.strftime(f)))[1] for f in forms}) == 1

@@ -58,3 +58,31 @@ def test_empty(spark):
     store.append(make(spark, 0))
     assert store.shards() == [] and store.read().count() == 0 and store.read().columns == ["doc_id", "text", "path", "rows"]
     store.compact()
+
+
+def test_columns_of_later_appends(spark):
+    """A later column survives compaction; a changed type is refused before anything is committed."""
+    store = ShardStore(spark, scratch(spark, "store"))
+    store.append(make(spark, 10))
+    store.append(make(spark, 10, 10).withColumn("extra", F.lit("kept")))
+    store.append(make(spark, 2, 20).select("doc_id", F.lit(None).cast("string").alias("text")))
+    store.compact(Tiering(target_bytes=1 << 20, least_bytes=100))
+    got = {r["doc_id"]: r for r in store.read().collect()}
+    assert len(got) == 22 and {i for i, r in got.items() if r["extra"] == "kept"} == set(range(10, 20)) and got[21]["text"] is None
+    before = store.versions()
+    with pytest.raises(ValueError, match="doc_id"):
+        store.append(make(spark, 1).withColumn("doc_id", F.col("doc_id").cast("string")))
+    assert store.versions() == before
+
+
+def test_texts_of_all_lengths_and_kept_versions(spark):
+    store = ShardStore(spark, scratch(spark, "store"))
+    rows_in = [(1, None), (2, ""), (3, "x" * 2_000_000), (3, "x" * 2_000_000), (None, "y")]
+    df = spark.createDataFrame(rows_in, "doc_id long, text string")
+    for _ in range(3):
+        store.append(df, rows_per_shard=1)
+    reader = store.read()
+    store.compact(Tiering(target_bytes=1 << 22, least_bytes=100), keep_versions=10)
+    assert rows(store.read()) == rows(reader) == sorted(rows_in * 3, key=str)
+    store.vacuum()
+    assert rows(store.read()) == sorted(rows_in * 3, key=str)
