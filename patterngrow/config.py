@@ -41,14 +41,17 @@ class MineConfig:
     """Options of the miners; the defaults are those of the recursive method.
 
     ``q``: number of item groups (None: chosen from the number of items).
-    ``delta``: load threshold (None: median of the kept depths; a shard of
-    ``max_cells`` or more is heavy whatever its depth, so one kernel never gets
-    more than that). ``rebuild``: conditional trees again from the stored shard
-    ('replay') or as projected rows ('materialise'); 'auto' takes the one that
-    reads fewer cells. ``keying``: 'owner' makes one child record per owned item;
-    records per pair of items are not built and refused. ``kernel_budget``: growth calls after which a kernel returns
-    the rest of its work as tasks of the next generation. ``max_generations``: an
-    error is raised if tasks are left after so many.
+    ``delta``: load threshold (None: ``delta_quantile`` of the kept depths of the
+    top trees, by default their median). ``decide``: the worker that builds a tree
+    measures it ('worker'), or relational plans measure and split all trees
+    ('plan'); plans are also taken if a shard has ``max_cells`` or more, so that no
+    worker holds it. ``rebuild``: conditional trees are written as projected rows
+    ('materialise', which 'auto' takes), or named and conditioned again from the
+    stored shard ('replay'). ``keying``: 'owner' makes one child record per owned
+    item; 'pair' one per pair of owned items, whose duplicates are dropped.
+    ``kernel_budget``: growth calls after which a worker returns the rest of a
+    tree as tasks of the next generation. ``max_generations``: an error is raised
+    if tasks are left after so many.
     """
 
     minsup: MinSup
@@ -57,6 +60,8 @@ class MineConfig:
     q: int | None = None
     groups: str = "round_robin"
     delta: int | None = None
+    delta_quantile: float = 0.5
+    decide: str = "worker"
     heavy_rule: str = "depth_then_either"
     rebuild: str = "auto"
     keying: str = "owner"
@@ -65,10 +70,10 @@ class MineConfig:
     max_len: int | None = None
     heap_prune: bool = False
     kernel_budget: int | None = None
-    max_cells: int = 20_000_000
+    max_cells: int = 4_000_000
     max_generations: int | None = None
     checkpoint_dir: str | None = None
-    broadcast_items: int = 2_000_000
+    broadcast_items: int = 100_000
     schedule: str = "generation"
 
     def __post_init__(self):
@@ -78,8 +83,10 @@ class MineConfig:
             raise ValueError("scope is 'containing' or 'rarest'")
         if self.rebuild not in ("auto", "replay", "materialise"):
             raise ValueError("rebuild is 'auto', 'replay' or 'materialise'")
-        if self.keying != "owner":
-            raise ValueError("keying is 'owner'; records per pair are not built")
+        if self.keying not in ("owner", "pair"):
+            raise ValueError("keying is 'owner' or 'pair'")
+        if self.decide not in ("worker", "plan"):
+            raise ValueError("decide is 'worker' or 'plan'")
         if self.prune not in ("none", "items", "fixpoint"):
             raise ValueError("prune is 'none', 'items' or 'fixpoint'")
         if self.schedule not in ("generation", "per_shard"):
@@ -88,3 +95,6 @@ class MineConfig:
             value = getattr(self, name)
             if value is not None and value < 1:
                 raise ValueError(f"{name} is at least 1")
+
+    def delta_options(self) -> dict:
+        return {"how": "quantile", "p": self.delta_quantile}

@@ -10,8 +10,8 @@ from patterngrow.sources.tables import shared_path, stored
 
 from .encode import encode_paths, transactions, weighted_paths
 from .freq import FrequencyIndex, build_frequency_index
-from .kernel import MINED
-from .sharded import kernel_of, patterns_of
+from .kernel import MINED, mine_groups
+from .sharded import patterns_of, worker_of
 from .topk import publish
 
 
@@ -35,8 +35,8 @@ def sequential(long: DataFrame, cfg: MineConfig, max_rows: int = 5_000_000) -> t
     n = paths.count()
     if n > max_rows:
         raise ValueError(f"{n} paths are more than one task may hold ({max_rows}); use a sharded method")
-    base = paths.select(F.lit(0).alias("gid"), F.array().cast("array<int>").alias("key"), "path", "w")
-    mined = base.coalesce(1).mapInArrow(kernel_of(cfg, index), MINED)
+    base = paths.select(F.lit(0).alias("gid"), F.lit(None).cast("int").alias("owner"), F.array().cast("array<int>").alias("key"), "path", "w")
+    mined = base.coalesce(1).mapInArrow(mine_groups(worker_of(cfg, index)), MINED)
     return publish(patterns_of(mined), index), index
 
 

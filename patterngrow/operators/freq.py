@@ -54,7 +54,7 @@ def count_transactions(long: DataFrame) -> int:
     return long.agg(F.countDistinct("tid")).first()[0]
 
 
-def build_frequency_index(long: DataFrame, minsup: MinSup, n_txn: int | None = None, broadcast_items: int = 2_000_000) -> FrequencyIndex:
+def build_frequency_index(long: DataFrame, minsup: MinSup, n_txn: int | None = None, broadcast_items: int = 100_000) -> FrequencyIndex:
     """Count items in parallel, keep the frequent ones, rank them.
 
     Up to ``broadcast_items`` are ranked on the driver, which has to broadcast

@@ -4,7 +4,8 @@ from __future__ import annotations
 
 import heapq
 import time
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
+from dataclasses import dataclass
 
 import pyarrow as pa
 
@@ -17,8 +18,13 @@ class Collector:
     def __init__(self, max_len: int | None = None):
         self.found: list[tuple[tuple[int, ...], int]] = []
         self.max_len = max_len
+        self.added = 0
+        self.owner: int | None = None  # only patterns with this item count
 
     def add(self, pattern: tuple[int, ...], support: int) -> None:
+        if self.owner is not None and self.owner not in pattern:
+            return
+        self.added += 1
         self.found.append((pattern, support))
 
     def hopeless(self, prefix, support: int, candidates) -> bool:
@@ -61,13 +67,23 @@ class BoundedHeaps(Collector):
             tied.setdefault(entry, []).append(pattern)
 
     def add(self, pattern, support) -> None:
+        if self.owner is not None and self.owner not in pattern:
+            return
+        self.added += 1
         if self.labels is None:
             self._add_tied(pattern, support)
             return
-        entry = (support, -len(pattern), _Reversed(self._text(pattern)), pattern)
+        entry, short = None, -len(pattern)
         for i in pattern if self.scope == "containing" else (max(pattern),):
-            heap = self.heaps.setdefault(i, [])
-            if len(heap) < self.k:
+            heap = self.heaps.get(i)
+            if heap is None:
+                heap = self.heaps[i] = []
+            full = len(heap) >= self.k
+            if full and (support < heap[0][0] or (support == heap[0][0] and short < heap[0][1])):
+                continue  # nearly all patterns end here, without a text
+            if entry is None:
+                entry = (support, short, _Reversed(self, pattern), pattern)
+            if not full:
                 heapq.heappush(heap, entry)
             elif entry > heap[0]:
                 heapq.heapreplace(heap, entry)
@@ -94,18 +110,24 @@ class BoundedHeaps(Collector):
 
 
 class _Reversed:
-    """Orders texts downward inside a min-heap of best entries."""
+    """Orders texts downward inside a min-heap of best entries; a text is made at the first tie."""
+
+    __slots__ = ("heaps", "pattern", "made")
 
-    __slots__ = ("text",)
+    def __init__(self, heaps: BoundedHeaps, pattern):
+        self.heaps, self.pattern, self.made = heaps, pattern, None
 
-    def __init__(self, text):
-        self.text = text
+    @property
+    def text(self) -> str:
+        if self.made is None:
+            self.made = self.heaps._text(self.pattern)
+        return self.made
 
     def __lt__(self, other):
         return self.text > other.text
 
     def __eq__(self, other):
-        return self.text == other.text
+        return self.pattern == other.pattern or self.text == other.text
 
 
 def combos_of_single_path(path: list[tuple[int, int]], prefix: tuple[int, ...], sink: Collector, min_count: int) -> int:
@@ -132,12 +154,13 @@ def combos_of_single_path(path: list[tuple[int, int]], prefix: tuple[int, ...],
     return added
 
 
-def grow(tree: PrefixTree, min_count: int, prefix: tuple[int, ...], sink: Collector, only=None, budget: int | None = None, prune: str = "items") -> tuple[int, list[tuple[tuple[int, ...], int, list]]]:
-    """All frequent patterns of ``tree`` joined with ``prefix``.
+def grow_steps(tree: PrefixTree, min_count: int, prefix: tuple[int, ...], sink: Collector, only=None, budget: int | None = None, prune: str = "items"):
+    """All frequent patterns of ``tree`` joined with ``prefix``, a tree at a time.
 
     ``only``: the items of the top level that may come first (the owned ones).
-    Returns the number of growth calls and, if the budget ran out, the unfinished
-    branches as (key, support, weighted paths); their keys are already added.
+    A generator that stops after each tree, so that the caller can empty the
+    sink. Its value is the number of growth calls and, if the budget ran out, the
+    unfinished branches as (key, support, weighted paths); their keys are added.
     """
     calls, left = 0, []
     stack: list[tuple[PrefixTree, tuple[int, ...], object]] = [(tree, prefix, only)]
@@ -152,6 +175,7 @@ def grow(tree: PrefixTree, min_count: int, prefix: tuple[int, ...], sink: Collec
         path = here.single_path() if allowed is None else None
         if path is not None:
             combos_of_single_path(path, done, sink, min_count)
+            yield
             continue
         for i in here.items():
             support = here.support(i)
@@ -160,60 +184,198 @@ def grow(tree: PrefixTree, min_count: int, prefix: tuple[int, ...], sink: Collec
             key = (*done, i)
             sink.add(key, support)
             below = here.condition(i, min_count, prune)
-            if below.head and not sink.hopeless(key, support, below.head):
+            if below.total and not sink.hopeless(key, support, below.total):
                 stack.append((below, key, None))
+        yield
     return calls, left
 
 
-MINED = "kind string, gid int, key array<int>, pattern array<int>, support bigint, path array<int>, w bigint, calls bigint, seconds double, rows bigint"
+def grow(tree: PrefixTree, min_count: int, prefix: tuple[int, ...], sink: Collector, only=None, budget: int | None = None, prune: str = "items") -> tuple[int, list[tuple[tuple[int, ...], int, list]]]:
+    """``grow_steps`` to its end; all patterns stay in the sink."""
+    steps = grow_steps(tree, min_count, prefix, sink, only, budget, prune)
+    while True:
+        try:
+            next(steps)
+        except StopIteration as end:
+            return end.value
+
+
+#: Tagged rows: 'p' a pattern; 'l' the log of a tree that was grown (support: its patterns); 'h' of one that
+#: was split (support: its records); 't' a path of a task for the next generation, or its name alone (path null).
+MINED = "kind string, gid int, owner int, key array<int>, pattern array<int>, support bigint, path array<int>, w bigint, calls bigint, seconds double, rows bigint, cells bigint"
 
 
 def _tagged(rows: list[tuple]) -> pa.RecordBatch:
     ints = pa.list_(pa.int32())
-    kinds = (pa.string(), pa.int32(), ints, ints, pa.int64(), ints, pa.int64(), pa.int64(), pa.float64(), pa.int64())
+    kinds = (pa.string(), pa.int32(), pa.int32(), ints, ints, pa.int64(), ints, pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64())
     names = [f.split()[0] for f in MINED.split(", ")]
     cols = list(zip(*rows)) if rows else [()] * len(kinds)
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)
 
 
-def mine_groups(min_count: int, owned=None, k: int | None = None, scope: str = "containing", max_len: int | None = None, labels=None, heap_prune: bool = False, budget: int | None = None, prune: str = "items", local_filter: bool = True):
-    """Mapper over rows (gid, key, path, w) that stand sorted by gid and key.
+def measures(paths, min_count: int) -> tuple[int, int, int]:
+    """(depth, header size, cells): the first two over the frequent items of the paths."""
+    counts: dict[int, int] = {}
+    cells = 0
+    for path, w in paths:
+        cells += len(path)
+        for i in path:
+            counts[i] = counts.get(i, 0) + w
+    kept = {i for i, c in counts.items() if c >= min_count}
+    if len(kept) == len(counts):
+        return max((len(p) for p, _ in paths), default=0), len(kept), cells
+    return max((sum(i in kept for i in p) for p, _ in paths), default=0), len(kept), cells
+
+
+@dataclass
+class TreeWorker:
+    """What a task does with each tree: grow it, or split it into tasks of the next generation.
 
-    One group is one conditional tree. Output rows are tagged: 'p' a pattern, 'l'
-    the log of a group, 't' a path of a branch that the budget left over.
     ``owned``: rank -> gid; at the top level only the owned items come first.
+    ``heavy``: test of (is top, depth, header size, cells); a heavy tree is not
+    grown: its items are named as patterns, and each item with a tree below
+    becomes a task. ``names``: tasks are names only, for a worker that has the
+    shard. ``pairs``: a top tree makes a record for each owned item f and owned
+    header item that is no more frequent; the record finds the patterns with f.
+    The heaps of ``k`` serve all trees of a task, so each tree profits from what
+    the others have found; without ``k`` patterns leave as they are found.
+    """
+
+    min_count: int
+    owned: Callable[[int], int] | None = None
+    k: int | None = None
+    scope: str = "containing"
+    max_len: int | None = None
+    labels: list[str] | None = None
+    heap_prune: bool = False
+    budget: int | None = None
+    prune: str = "items"
+    local_filter: bool = True
+    heavy: Callable[[bool, int, int, int], bool] | None = None
+    names: bool = False
+    pairs: bool = False
+    most_rows: int = 60_000
+
+    def start(self) -> None:
+        self.sink = Collector(self.max_len) if self.k is None else BoundedHeaps(self.k, self.scope, self.max_len, self.labels, self.heap_prune)
+        self.out: list[tuple] = []
+
+    def drain(self, last: bool = False) -> Iterator[pa.RecordBatch]:
+        out, most = self.out, self.most_rows
+        if last or (self.k is None and len(self.sink.found) >= most):
+            found = self.sink.patterns()
+            for i in range(0, len(found), most):
+                out.extend(("p", 0, None, None, list(p), s, None, None, None, None, None, None) for p, s in found[i : i + most])
+                if len(out) >= most:
+                    yield _tagged(out)
+                    out.clear()
+            self.sink.found.clear()
+        if len(out) >= most or (last and out):
+            yield _tagged(out)
+            out.clear()
+
+    def _records(self, owner: int | None, key: tuple[int, ...], item: int, own) -> list[int | None]:
+        """Owners of the records that ``item`` of a heavy tree makes."""
+        if not self.pairs or key or own is None:
+            return [owner]
+        return [f for f in sorted(own) if f <= item]
+
+    def split(self, gid: int, owner: int | None, key: tuple[int, ...], tree: PrefixTree, own, rows: int, cells: int) -> Iterator[pa.RecordBatch]:
+        items = [i for i in tree.items() if tree.support(i) >= self.min_count and (own is None or i in own)]
+        records = 0
+        for i in items:
+            named = (*key, i)
+            self.sink.add(named, tree.support(i))
+            owners = self._records(owner, key, i, own)
+            records += len(owners)
+            if self.max_len is not None and len(named) >= self.max_len:
+                continue
+            below = pruned(tree.base(i), self.min_count, "items")
+            for f in owners:
+                if f is not None and f not in named and not any(f in p for p, _ in below):
+                    continue  # no pattern of this record can hold its item
+                if self.names and below:
+                    self.out.append(("t", gid, f, list(named), None, None, None, None, None, None, None, None))
+                elif below:
+                    self.out.extend(("t", gid, f, list(named), None, None, list(p), w, None, None, None, None) for p, w in below)
+            yield from self.drain()
+        self.out.append(("h", gid, owner, list(key), None, records, None, None, None, None, rows, cells))
+
+    def tree(self, gid: int, owner: int | None, key: tuple[int, ...], tree: PrefixTree, kept, rows: int) -> Iterator[pa.RecordBatch]:
+        began = time.perf_counter()
+        depth, header, cells = measures(kept, self.min_count)
+        own = None if key or self.owned is None else {i for i in tree.items() if self.owned(i) == gid}
+        self.sink.owner = owner
+        if self.heavy is not None and self.heavy(not key, depth, header, cells):
+            yield from self.split(gid, owner, key, tree, own, rows, cells)
+            return
+        before = self.sink.added
+        steps = grow_steps(tree, self.min_count, key, self.sink, own, self.budget, self.prune)
+        while True:
+            try:
+                next(steps)
+            except StopIteration as end:
+                calls, left = end.value
+                break
+            yield from self.drain()
+        for branch, _, rest in left:
+            self.out.extend(("t", gid, owner, list(branch), None, None, list(p), w, None, None, None, None) for p, w in rest)
+        self.out.append(("l", gid, owner, list(key), None, self.sink.added - before, None, None, calls, time.perf_counter() - began, rows, cells))
+        yield from self.drain()
+
+
+def _rows(batches: Iterable[pa.RecordBatch], names: tuple[str, ...]) -> Iterator[tuple]:
+    for batch in batches:
+        yield from zip(*(batch.column(c).to_pylist() for c in names))
+
+
+def mine_groups(worker: TreeWorker):
+    """Mapper over rows (gid, owner, key, path, w) that stand sorted by the first three: one group is one tree."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.start()
+        name, paths = None, []
+
+        def close() -> Iterator[pa.RecordBatch]:
+            kept = pruned(paths, worker.min_count, "items" if worker.local_filter and worker.prune != "none" else "none")
+            yield from worker.tree(*name, PrefixTree.from_paths(kept), kept, len(paths))
+
+        for gid, owner, key, path, w in _rows(batches, ("gid", "owner", "key", "path", "w")):
+            here = (gid, owner, tuple(key))
+            if here != name:
+                if name is not None:
+                    yield from close()
+                name, paths = here, []
+            paths.append((tuple(path), w))
+        if name is not None:
+            yield from close()
+        yield from worker.drain(last=True)
+
+    return run
+
+
+def replay_groups(worker: TreeWorker):
+    """Mapper over rows (gid, part, key, owner, path, w) sorted so: the paths of a shard (key null), then names of its tasks.
+
+    The shard's tree is built once; each task's tree is conditioned from it on
+    the items of the name, one after the other.
     """
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        name, paths, out = None, [], []
-
-        def close() -> None:
-            gid, key = name
-            began = time.perf_counter()
-            sink = Collector(max_len) if k is None else BoundedHeaps(k, scope, max_len, labels, heap_prune)
-            n = len(paths)
-            kept = pruned(paths, min_count, prune) if local_filter else pruned(paths, min_count, "none")
-            own = None if key or owned is None else {i for p, _ in kept for i in p if owned(i) == gid}
-            calls, left = grow(PrefixTree.from_paths(kept), min_count, key, sink, own, budget, prune)
-            found = sink.patterns()
-            out.extend(("p", gid, list(key), list(p), s, None, None, None, None, None) for p, s in found)
-            for branch, _, rest in left:
-                out.extend(("t", gid, list(branch), None, None, list(p), w, None, None, None) for p, w in rest)
-            out.append(("l", gid, list(key), None, len(found), None, None, calls, time.perf_counter() - began, n))
-
-        for batch in batches:
-            for gid, key, path, w in zip(*(batch.column(c).to_pylist() for c in ("gid", "key", "path", "w"))):
-                here = (gid, tuple(key))
-                if here != name:
-                    if name is not None:
-                        close()
-                        if len(out) > 60_000:
-                            yield _tagged(out)
-                            out.clear()
-                    name, paths = here, []
+        worker.start()
+        shard, paths, tree = None, [], None
+        for gid, part, key, owner, path, w in _rows(batches, ("gid", "part", "key", "owner", "path", "w")):
+            if (gid, part) != shard:
+                shard, paths, tree = (gid, part), [], None
+            if key is None:
                 paths.append((tuple(path), w))
-        if name is not None:
-            close()
-        yield _tagged(out)
+                continue
+            if tree is None:
+                tree, paths = PrefixTree.from_paths(pruned(paths, worker.min_count, "items")), []
+            here = tree.replay(key, worker.min_count)
+            kept = here.to_paths()
+            if kept:
+                yield from worker.tree(gid, owner, tuple(key), here, kept, len(kept))
+        yield from worker.drain(last=True)
 
     return run

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -54,6 +56,23 @@ def is_heavy(rule: str, delta: int, top: bool, max_cells: int | None = None) ->
     return test if max_cells is None else test | (F.col("cells") >= max_cells)
 
 
+def heavy_test(rule: str, delta: int, max_cells: int | None = None):
+    """The heavy test as a function of (is top, depth, header size, cells), for kernels."""
+
+    def test(top: bool, depth: int, header: int, cells: int) -> bool:
+        if max_cells is not None and cells >= max_cells:
+            return True
+        if rule == "depth" or (rule == "depth_then_either" and top):
+            return depth >= delta
+        if rule == "header":
+            return header >= delta
+        if rule == "estimate":
+            return depth * math.log2(cells + 1) >= delta * math.log2(2.0 + delta)
+        return depth >= delta or header >= delta
+
+    return test
+
+
 def choose_delta(stats: DataFrame, how: str = "median", p: float = 0.5, column: str = "depth_kept", fixed: int | None = None) -> int:
     """Depth threshold: exact median or quantile of the top trees, or a fixed number."""
     if how == "fixed":

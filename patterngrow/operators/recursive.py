@@ -1,67 +1,54 @@
 """Recursive sharded growth: heavy trees become generations of child tasks.
 
 Generation 0 holds the top trees of all shards. A tree that the load test calls
-light is grown to the end by one kernel. A heavy one emits its header items as
+light is grown to the end by one worker. A heavy one emits its header items as
 patterns, and each becomes a child task named by the list of items to condition
-on. Child trees are either rebuilt from the shard, which was written once
-(replay), or written as projected paths (materialise). Every frequent pattern is
-emitted once: as the name of a task, or by the kernel of one light tree.
+on. Child trees are either written as projected paths (materialise), or only
+named and conditioned again from the shard, which was written once (replay).
+Every frequent pattern is emitted once: as the name of a task, or by the worker
+of one light tree.
+
+A generation is one shuffle and one pass: the worker that builds a tree measures
+it and decides. Only trees of more than ``max_cells`` cells, which no worker
+should hold, are measured and split by relational plans over all rows.
 """
 
 from __future__ import annotations
 
 from concurrent.futures import ThreadPoolExecutor
+from dataclasses import asdict
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from patterngrow.config import MineConfig
-from patterngrow.functions.paths import contains_all, cut_before
+from patterngrow.functions.paths import cut_before
 from patterngrow.plans.generations import GenerationDriver, Step
 from patterngrow.sources.tables import shared_path, stored
 
 from .freq import FrequencyIndex
-from .load import choose_delta, is_heavy, tree_stats
+from .kernel import MINED, replay_groups
+from .load import choose_delta, heavy_test, is_heavy, tree_stats
+from .sharded import Prepared, mine_groups_of, task_count, worker_of
 from .shards import filter_local, header
-from .sharded import Prepared, mine_groups_of
 from .topk import aggregate_topk, publish
 
-KEYS = ("gid", "key")
-RESULT = "kind string, gen int, gid int, key array<int>, pattern array<int>, support bigint, calls bigint, seconds double, rows bigint"
-_COLUMNS = [f.split()[0] for f in RESULT.split(", ")]
-
-
-def expand(head: DataFrame) -> DataFrame:
-    """Child tasks (gid, key, support) from header rows (gid, key, rank, support) of heavy trees."""
-    return head.select("gid", F.concat("key", F.array("rank")).alias("key"), "support")
-
-
-def expand_pairs(head: DataFrame, index: FrequencyIndex) -> DataFrame:
-    """How many records a heavy shard makes if each owned item is paired with every header item."""
-    owned = F.col("owned")
-    marked = head.withColumn("owned", index.gid_of(F.col("rank")) == F.col("gid"))
-    return marked.groupBy("gid").agg((F.count(F.when(owned, 1)) * F.count("*")).alias("records"))
-
-
-def replay_paths(shards: DataFrame, tasks: DataFrame) -> DataFrame:
-    """(gid, key, path, w): each task's base, from the stored shard paths.
-
-    A path counts for a task if it holds all items of the key; its part before
-    the most frequent of them is the conditional path.
-    """
-    joined = shards.join(tasks.select("gid", "key"), "gid").where(contains_all(F.col("path"), F.col("key")))
-    cut = joined.select("gid", "key", cut_before(F.col("path"), F.array_min("key")).alias("path"), "w")
-    return cut.where(F.size("path") > 0).groupBy("gid", "key", "path").agg(F.sum("w").alias("w"))
+GENLOG = "gen int, tasks long, heavy long, light long, child_rows long, child_jobs long"
 
 
 def materialise_paths(base: DataFrame, head: DataFrame) -> DataFrame:
-    """The same from the parents' paths: for each kept item of a path, the part before it."""
-    kept = head.groupBy(*KEYS).agg(F.collect_set("rank").alias("kept"))
-    held = base.join(kept, list(KEYS)).select("gid", "key", F.explode(F.array_intersect("path", "kept")).alias("rank"), "path", "w")
+    """(gid, key, path, w) of the child tasks: for each item of ``head`` in a path, the part before it."""
+    kept = head.groupBy("gid", "key").agg(F.collect_set("rank").alias("kept"))
+    held = base.join(kept, ["gid", "key"]).select("gid", "key", F.explode(F.array_intersect("path", "kept")).alias("rank"), "path", "w")
     cut = held.select("gid", F.concat("key", F.array("rank")).alias("key"), cut_before(F.col("path"), F.col("rank")).alias("path"), "w")
     return cut.where(F.size("path") > 0).groupBy("gid", "key", "path").agg(F.sum("w").alias("w"))
 
 
+def expand(head: DataFrame) -> DataFrame:
+    """Child tasks (gid, key, support) from header rows (gid, key, rank, support) of heavy trees."""
+    return head.select("gid", F.concat("key", F.array("rank")).alias("key"), "support")
+
+
 class RecursiveMiner:
     """``patterns`` or ``topk``; afterwards ``genlog`` (a list) and ``tasklog``."""
 
@@ -71,88 +58,152 @@ class RecursiveMiner:
         self.delta = cfg.delta
         self.genlog: list[dict] = []
         self.tasklog: DataFrame | None = None
+        self.found: DataFrame | None = None
 
     # one generation
 
     def _step(self, made: Prepared, gen: int, base: DataFrame) -> Step:
+        """Workers decide and grow; the rows say what they did."""
+        index, cfg = made.index, self.cfg
+        replay = cfg.rebuild == "replay"
+        heavy = heavy_test(cfg.heavy_rule, self.delta, cfg.max_cells)
+        worker = worker_of(cfg, index, cfg.kernel_budget, heavy, replay)
+        if replay and gen:
+            mined = self._replayed(made, base, worker)
+        else:
+            mined = mine_groups_of(base, index, worker, top=gen == 0)
+        rows = mined.withColumn("gen", F.lit(gen))
+
+        def log(done: DataFrame) -> dict:
+            kind = F.col("kind")
+            count = lambda k: F.count(F.when(kind == k, 1))
+            got = done.where("kind <> 'p'").agg(
+                count("h").alias("heavy"), count("l").alias("light"), count("t").alias("next_rows"), F.sum(F.when(kind == "h", F.col("support"))).alias("child_rows"), F.sum(F.when(kind != "t", F.col("cells"))).alias("cells"),
+                F.sum(F.when(kind == "t", F.coalesce(F.size("path"), F.lit(0)).cast("long"))).alias("paths"), F.sum(F.when((kind == "t") & F.col("path").isNull(), F.size("key").cast("long"))).alias("names"),
+                F.countDistinct(F.when(kind == "h", F.col("gid"))).alias("shards"),
+            ).first()
+            return {
+                "tasks": got["heavy"] + got["light"],
+                "heavy": got["heavy"],
+                "light": got["light"],
+                "child_rows": got["child_rows"] or 0,
+                # the top level may start one child job per heavy tree, later tasks one each that wrote records
+                "child_jobs": got["heavy"],
+                "cells": got["cells"] or 0,
+                # ranks written for the children: their paths, or their names alone
+                "child_cells": (got["names"] or 0) if replay else max(got["paths"] or 0, 0),
+                "next_rows": got["next_rows"],
+            }
+
+        return Step(rows, None, log, tagged=True)
+
+    def _replayed(self, made: Prepared, tasks: DataFrame, worker) -> DataFrame:
+        """Each part of a shard's tasks gets the shard's paths once; parts follow the number of tasks.
+
+        The copies of a shard are bounded by the number of parts in the
+        generation, not by its tasks.
+        """
+        spark, total = made.spark, task_count(made.spark)
+        names = tasks.select("gid", "owner", "key").distinct()
+        n = {r["gid"]: r["count"] for r in names.groupBy("gid").count().collect()}  # at most q rows
+        share = sum(n.values()) / total
+        parts = {g: max(1, min(c, round(c / share))) for g, c in n.items()}
+        known = spark.createDataFrame(list(parts.items()), "gid int, parts int")
+        split = names.join(F.broadcast(known), "gid").select("gid", F.pmod(F.xxhash64("key", "owner"), F.col("parts")).cast("int").alias("part"), "key", "owner", F.lit(None).cast("array<int>").alias("path"), F.lit(None).cast("long").alias("w"))
+        held = made.shards.join(F.broadcast(known), "gid").select("gid", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(None).cast("array<int>").alias("key"), F.lit(None).cast("int").alias("owner"), "path", "w")
+        both = held.unionByName(split).repartition(total, "gid", "part").sortWithinPartitions("gid", "part", F.asc_nulls_first("key"))
+        return both.mapInArrow(replay_groups(worker), MINED)
+
+    def _plan_step(self, made: Prepared, gen: int, base: DataFrame) -> Step:
+        """The same by relational plans: heavy trees are never held by one worker."""
         cfg, index, least = self.cfg, made.index, made.index.min_count
         spark = made.spark
-        stats = stored(tree_stats(base, least, KEYS, nodes=False), shared_path(spark, "stats"))
-        if self.delta is None:
-            self.delta = choose_delta(stats)
+        base = base.select("gid", "key", "path", "w")
+        if gen == 0 and cfg.local_filter:
+            base = stored(filter_local(base, least, ("gid", "key")), shared_path(spark, "base"))
+        stats = stored(tree_stats(base, least, ("gid", "key"), nodes=False), shared_path(spark, "stats"))
         test = is_heavy(cfg.heavy_rule, self.delta, gen == 0, cfg.max_cells)
         totals = stats.agg(F.count("*").alias("tasks"), F.count(F.when(test, 1)).alias("heavy"), F.sum("cells").alias("cells")).first()
         tasks, n_heavy = totals["tasks"], totals["heavy"]
-        heavy = stats.where(test).select(*KEYS)
-        results, children, records = None, None, 0
+        heavy = stats.where(test).select("gid", "key")
+        out, records = None, 0
         if n_heavy < tasks:
-            light = base.join(heavy, list(KEYS), "left_anti") if n_heavy else base
-            mined = mine_groups_of(light, cfg, index, cfg.kernel_budget)
-            if cfg.kernel_budget is not None:
-                mined = stored(mined, shared_path(spark, "mined"))  # else the kernel would run for each use
-                left = mined.where("kind = 't'").select("gid", "key", "path", "w")
-                children = left.groupBy("gid", "key", "path").agg(F.sum("w").alias("w"))
-            results = mined.where("kind <> 't'").withColumn("gen", F.lit(gen)).select(_COLUMNS)
+            light = base.join(heavy, ["gid", "key"], "left_anti") if n_heavy else base
+            out = mine_groups_of(light.withColumn("owner", F.lit(None).cast("int")), index, worker_of(cfg, index, cfg.kernel_budget))
+        names = [f.split()[0] for f in MINED.split(", ")]
+        none = {f.split()[0]: F.lit(None).cast(f.split()[1]) for f in MINED.split(", ")}
         if n_heavy:
-            head = header(base, KEYS).where(F.col("support") >= least)
+            head = header(base, ("gid", "key")).where(F.col("support") >= least)
             if gen == 0:  # a shard counts the patterns of its own items
                 head = head.where(index.gid_of(F.col("rank")) == F.col("gid"))
-            grown = stored(head.join(heavy, list(KEYS)), shared_path(spark, "grown"))
-            named = expand(grown)
-            none = lambda kind: F.lit(None).cast(kind)
-            found = named.select(F.lit("p").alias("kind"), F.lit(gen).alias("gen"), "gid", "key", F.col("key").alias("pattern"), "support", none("long").alias("calls"), none("double").alias("seconds"), none("long").alias("rows"))
-            results = found if results is None else results.unionByName(found)
-            by_shard = {r["gid"]: r["count"] for r in grown.groupBy("gid").count().collect()}  # at most q rows
-            records = sum(by_shard.values())
+            grown = stored(head.join(heavy, ["gid", "key"]), shared_path(spark, "grown"))
+            records = grown.count()
+            named = expand(grown).select(*[{**none, "kind": F.lit("p"), "gid": F.col("gid"), "key": F.col("key"), "pattern": F.col("key"), "support": F.col("support")}[c].alias(c) for c in names])
+            out = named if out is None else out.unionByName(named)
             if records and (cfg.max_len is None or gen + 1 < cfg.max_len):
                 # a child that has no frequent item left has no task
-                kept = filter_local(self._rebuild(made, base, grown, named, by_shard, int(totals["cells"] or 0)), least, KEYS)
-                children = kept if children is None else children.unionByName(kept)
-        log = {
-            "tasks": tasks,
-            "heavy": n_heavy,
-            "light": tasks - n_heavy,
-            "child_rows": records,
-            # the top level may start one child job per heavy tree, later tasks one each that wrote records
-            "child_jobs": n_heavy,
-            "cells": int(totals["cells"] or 0),
-        }
-        return Step(spark.createDataFrame([], RESULT) if results is None else results, children, log)
-
-    def _rebuild(self, made: Prepared, base: DataFrame, grown: DataFrame, named: DataFrame, by_shard: dict[int, int], cells: int) -> DataFrame:
-        way = self.cfg.rebuild
-        if way == "auto":
-            # replay reads the shard once per record; materialise writes each path once per kept item of it
-            if made.cells is None:
-                made.cells = {r["gid"]: r["cells"] for r in made.shards.groupBy("gid").agg(F.sum(F.size("path")).alias("cells")).collect()}  # q rows
-            replayed = sum(n * made.cells.get(g, 0) for g, n in by_shard.items())
-            way = "replay" if replayed <= 4 * max(cells, 1) else "materialise"
-        if way == "replay":
-            return replay_paths(made.shards, named)
-        return materialise_paths(base, grown)
+                kept = filter_local(materialise_paths(base, grown), least, ("gid", "key"))
+                out = out.unionByName(kept.select(*[{**none, "kind": F.lit("t"), "gid": F.col("gid"), "key": F.col("key"), "path": F.col("path"), "w": F.col("w")}[c].alias(c) for c in names]))
+        rows = (spark.createDataFrame([], MINED) if out is None else out).withColumn("gen", F.lit(gen))
+
+        def log(done: DataFrame) -> dict:
+            left = done.where("kind = 't'").agg(F.count("*").alias("n"), F.sum(F.size("path")).alias("cells")).first()
+            return {"tasks": tasks, "heavy": n_heavy, "light": tasks - n_heavy, "child_rows": records, "child_jobs": n_heavy, "cells": int(totals["cells"] or 0), "child_cells": left["cells"] or 0, "next_rows": left["n"]}
+
+        return Step(rows, None, log, tagged=True)
+
+    def _steps(self, made: Prepared, top: DataFrame):
+        """The step function of a run from the shards ``top``; fixes ``delta`` first."""
+        cfg = self.cfg
+        sized = top.groupBy("gid").agg(F.sum(F.size("path")).alias("cells"), F.max(F.size("path")).alias("depth"))
+        largest = sized.agg(F.max("cells").alias("cells")).first()["cells"] or 0
+        if self.delta is None:
+            base = filter_local(top, made.index.min_count, ("gid", "key")) if cfg.local_filter else top
+            self.delta = choose_delta(tree_stats(base, made.index.min_count, ("gid", "key"), nodes=False), **cfg.delta_options())
+        by_plan = cfg.decide == "plan" or largest >= cfg.max_cells
+        if by_plan and (cfg.rebuild == "replay" or cfg.keying == "pair"):
+            raise ValueError(f"rebuild='replay' and keying='pair' need workers that hold a shard; the largest has {largest} cells (max_cells = {cfg.max_cells})")
+        return lambda g, b: (self._plan_step if by_plan else self._step)(made, g, b)
+
+    def _identity(self, made: Prepared) -> dict | None:
+        """What must be the same for a folder of generations to be resumed."""
+        if self.cfg.checkpoint_dir is None:
+            return None
+        held = made.shards.agg(F.count("*").alias("n"), F.sum(F.xxhash64("gid", "path", "w").cast("decimal(38,0)")).cast("string").alias("h")).first()
+        items = made.index.df.agg(F.sum(F.xxhash64("item", "rank", "support").cast("decimal(38,0)")).cast("string").alias("h")).first()
+        options = {k: v for k, v in asdict(self.cfg).items() if k not in ("checkpoint_dir", "minsup", "max_generations")}
+        return {"options": options, "min_count": made.index.min_count, "transactions": made.index.n_txn, "items": items["h"], "shards": [held["n"], held["h"]]}
 
     def raw(self, long: DataFrame) -> DataFrame:
         made = Prepared(long, self.cfg)
         self.index = made.index
         base = made.base()
-        if self.cfg.local_filter:
-            base = stored(filter_local(base, made.index.min_count, KEYS), shared_path(made.spark, "base"))
         if self.cfg.schedule == "per_shard":
             found = self._per_shard(made, base)
         else:
-            found, self.genlog = GenerationDriver(made.spark, lambda g, b: self._step(made, g, b), self.cfg.checkpoint_dir, self.cfg.max_generations).run(base)
-        self.tasklog = found.where("kind = 'l'").select("gen", "gid", "key", F.col("support").alias("patterns"), "calls", "seconds", "rows")
-        return found.where("kind = 'p'").select("pattern", "support")
+            driver = GenerationDriver(made.spark, self._steps(made, base), self.cfg.checkpoint_dir, self.cfg.max_generations, self._identity(made))
+            found, self.genlog = driver.run(base)
+        self.found = found
+        self.tasklog = found.where("kind = 'l'").select("gen", "gid", "key", F.col("support").alias("patterns"), "calls", "seconds", "rows", "cells")
+        named = found.where("kind = 'p'").select("pattern", "support")
+        if self.cfg.keying == "pair":  # a pattern comes from the record of each of its items
+            return named.groupBy(F.array_sort("pattern").alias("pattern")).agg(F.max("support").alias("support"))
+        return named
+
+    def duplicates(self) -> DataFrame:
+        """One row (emitted, patterns): what paired records found, and how many patterns that are."""
+        named = self.found.where("kind = 'p'").select(F.array_sort("pattern").alias("pattern"))
+        return named.agg(F.count("*").alias("emitted"), F.countDistinct("pattern").alias("patterns"))
 
     def _per_shard(self, made: Prepared, base: DataFrame) -> DataFrame:
         """Each heavy shard runs its own generations, so a deep one holds up no other."""
-        stats = stored(tree_stats(base, made.index.min_count, KEYS, nodes=False), shared_path(made.spark, "stats"))
-        if self.delta is None:
-            self.delta = choose_delta(stats)
+        step = self._steps(made, base)
+        filtered = filter_local(base, made.index.min_count, ("gid", "key")) if self.cfg.local_filter else base
+        stats = stored(tree_stats(filtered, made.index.min_count, ("gid", "key"), nodes=False), shared_path(made.spark, "stats"))
         heavy = [r["gid"] for r in stats.where(is_heavy(self.cfg.heavy_rule, self.delta, True, self.cfg.max_cells)).select("gid").collect()]  # at most q rows
 
         def one(part: DataFrame):
-            return GenerationDriver(made.spark, lambda g, b: self._step(made, g, b), None, self.cfg.max_generations).run(part)
+            return GenerationDriver(made.spark, step, None, self.cfg.max_generations).run(part)
 
         parts = [base.where(~F.col("gid").isin(heavy)) if heavy else base, *[base.where(F.col("gid") == g) for g in heavy]]
         with ThreadPoolExecutor(8) as pool:
@@ -174,10 +225,24 @@ class RecursiveMiner:
 
     def topk(self, long: DataFrame) -> DataFrame:
         # starts only after every generation has ended
-        return aggregate_topk(self.patterns(long), self.cfg.k, self.cfg.scope, self.index.df)
+        named = publish(self.raw(long), self.index, self.cfg.scope == "rarest")
+        return aggregate_topk(named, self.cfg.k, self.cfg.scope)
 
     def generations(self) -> DataFrame:
         """GENLOG of the last run as a table."""
         spark = self.tasklog.sparkSession
         rows = [(g["gen"], g["tasks"], g["heavy"], g["light"], g["child_rows"], g["child_jobs"]) for g in self.genlog]
-        return spark.createDataFrame(rows, "gen int, tasks long, heavy long, light long, child_rows long, child_jobs long")
+        return spark.createDataFrame(rows, GENLOG)
+
+    def written(self) -> DataFrame:
+        """(gen, child_rows, child_cells): ranks that each generation wrote for its children."""
+        return self.tasklog.sparkSession.createDataFrame([(g["gen"], g["child_rows"], g["child_cells"]) for g in self.genlog], "gen int, child_rows long, child_cells long")
+
+    def child_jobs_by_task(self) -> DataFrame:
+        """(gen, child_jobs): each heavy shard starts its child jobs at the top; later, each task that wrote records starts one.
+
+        All records of a shard in a generation are one child task here, as the
+        records of a key are in the system that starts jobs from tasks.
+        """
+        heavy = self.found.where("kind = 'h' and support > 0")
+        return heavy.groupBy("gen").agg(F.countDistinct("gid").alias("child_jobs"))

@@ -10,28 +10,35 @@ from patterngrow.sources.tables import shared_path, stored
 
 from .encode import encode_paths, weighted_paths
 from .freq import FrequencyIndex, assign_groups, build_frequency_index
-from .kernel import MINED, mine_groups
+from .kernel import MINED, TreeWorker, mine_groups
 from .shards import build_shards, choose_groups
 from .topk import aggregate_topk, publish
 
 TASKLOG = "gen int, gid int, key array<int>, patterns bigint, calls bigint, seconds double, rows bigint"
 
 
-def kernel_of(cfg: MineConfig, index: FrequencyIndex, budget: int | None = None):
-    heaps = cfg.k if cfg.k is not None else None
-    return mine_groups(index.min_count, index.owner(), heaps, cfg.scope, cfg.max_len, index.labels, cfg.heap_prune, budget, cfg.prune, cfg.local_filter)
+def worker_of(cfg: MineConfig, index: FrequencyIndex, budget: int | None = None, heavy=None, names: bool = False) -> TreeWorker:
+    return TreeWorker(index.min_count, index.owner(), cfg.k, cfg.scope, cfg.max_len, index.labels, cfg.heap_prune, budget, cfg.prune, cfg.local_filter, heavy, names, cfg.keying == "pair")
 
 
-def mine_groups_of(base: DataFrame, cfg: MineConfig, index: FrequencyIndex, budget: int | None = None) -> DataFrame:
-    """Tagged rows (MINED) of all trees of ``base`` (gid, key, path, w); each tree in one task.
+def task_count(spark) -> int:
+    """Growth is work for the processor on little data, so the number of tasks follows the processors."""
+    return max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
-    The number of tasks is given: growth is work for the processor on little
-    data, which adaptive execution would merge into one task.
+
+def mine_groups_of(base: DataFrame, index: FrequencyIndex, worker: TreeWorker, top: bool = False) -> DataFrame:
+    """Tagged rows (MINED) of all trees of ``base`` (gid, owner, key, path, w); each tree in one task.
+
+    Shards (``top``) are dealt out by number, the last ones, which have the
+    longest paths, first; later trees by name.
     """
-    spark = base.sparkSession
-    tasks = max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    ordered = base.select("gid", "key", "path", "w").repartition(tasks, "gid", "key").sortWithinPartitions("gid", "key")
-    return ordered.mapInArrow(kernel_of(cfg, index, budget), MINED)
+    tasks = task_count(base.sparkSession)
+    rows = base.select("gid", "owner", "key", "path", "w")
+    if top:
+        dealt = rows.repartitionById(min(tasks, index.q), F.pmod(F.lit(index.q - 1) - F.col("gid"), F.lit(min(tasks, index.q))))
+    else:
+        dealt = rows.repartition(tasks, "gid", "owner", "key")
+    return dealt.sortWithinPartitions("gid", "owner", "key").mapInArrow(mine_groups(worker), MINED)
 
 
 def patterns_of(mined: DataFrame) -> DataFrame:
@@ -51,11 +58,10 @@ class Prepared:
         encoded = weighted_paths(encode_paths(long, index))
         q = cfg.q or choose_groups(encoded, index.n_items)
         self.index = assign_groups(index, q, cfg.groups)
-        self.cells: dict[int, int] | None = None  # of each shard, once needed
         self.shards = stored(build_shards(encoded, self.index), shared_path(self.spark, "shards"))
 
     def base(self) -> DataFrame:
-        return self.shards.select("gid", F.array().cast("array<int>").alias("key"), "path", "w")
+        return self.shards.select("gid", F.lit(None).cast("int").alias("owner"), F.array().cast("array<int>").alias("key"), "path", "w")
 
 
 class ShardedMiner:
@@ -69,7 +75,7 @@ class ShardedMiner:
     def raw(self, long: DataFrame) -> DataFrame:
         made = Prepared(long, self.cfg)
         self.index = made.index
-        mined = stored(mine_groups_of(made.base(), self.cfg, made.index), shared_path(made.spark, "mined"))
+        mined = stored(mine_groups_of(made.base(), made.index, worker_of(self.cfg, made.index), top=True), shared_path(made.spark, "mined"))
         self.tasklog = task_log(mined)
         return patterns_of(mined)
 
@@ -78,4 +84,4 @@ class ShardedMiner:
 
     def topk(self, long: DataFrame) -> DataFrame:
         # the local heaps of all shards together hold every item's global best
-        return aggregate_topk(self.patterns(long), self.cfg.k, self.cfg.scope, self.index.df)
+        return aggregate_topk(publish(self.raw(long), self.index, self.cfg.scope == "rarest"), self.cfg.k, self.cfg.scope)

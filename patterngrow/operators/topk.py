@@ -10,40 +10,45 @@ from patterngrow.functions.paths import escaped
 from .freq import FrequencyIndex
 
 
-def publish(patterns: DataFrame, index: FrequencyIndex) -> DataFrame:
+def publish(patterns: DataFrame, index: FrequencyIndex, rarest: bool = False) -> DataFrame:
     """(pattern text, n_items, support, support_frac, items) from (pattern ranks, support).
 
     Labels come as one broadcast row while the index is within its bound, else
-    by a join on rank.
+    by a join on rank. With ``rarest`` also the label of the largest rank.
     """
     spark = patterns.sparkSession
     if index.labels is not None:
         held = spark.createDataFrame([(index.labels,)], "labels array<string>")
         named = patterns.crossJoin(F.broadcast(held))  # one row
         items = F.array_sort(F.transform("pattern", lambda r: F.element_at(F.col("labels"), r + 1)))
-        named = named.select(items.alias("items"), "support")
+        named = named.select(items.alias("items"), "support", F.element_at("labels", F.array_max("pattern") + 1).alias("rarest"))
     else:
         numbered = patterns.select("pattern", "support", F.explode("pattern").alias("rank"))
-        named = numbered.join(index.df.select("rank", "item"), "rank").groupBy("pattern", "support").agg(F.array_sort(F.collect_list("item")).alias("items")).drop("pattern")
+        named = numbered.join(index.df.select("rank", "item"), "rank").groupBy("pattern", "support").agg(F.array_sort(F.collect_list("item")).alias("items"), F.max_by("item", "rank").alias("rarest")).drop("pattern")
     return named.select(
         F.array_join(F.transform("items", escaped), "|").alias("pattern"),
         F.size("items").alias("n_items"),
         "support",
         F.round(F.col("support") / max(index.n_txn, 1), 6).alias("support_frac"),
         "items",
+        *(["rarest"] if rarest else []),
     )
 
 
 def aggregate_topk(published: DataFrame, k: int, scope: str = "containing", rarest: DataFrame | None = None) -> DataFrame:
     """TOPK (item, rnk, pattern, n_items, support).
 
-    Order: support, then fewer items, then text. 'rarest' needs ``rarest``
-    (item, rank): only a pattern's rarest item counts it. The row_number limit
-    is pushed below the shuffle by Spark.
+    Order: support, then fewer items, then text. With 'rarest' only a pattern's
+    rarest item counts it: the column that ``publish`` gives, or by a join with
+    ``rarest`` (item, rank). The row_number limit is pushed below the shuffle by
+    Spark.
     """
-    rows = published.select("pattern", "n_items", "support", F.explode("items").alias("item"))
-    if scope == "rarest":
-        ranked = rows.join(F.broadcast(rarest.select("item", "rank")), "item")
+    if scope == "rarest" and "rarest" in published.columns:
+        rows = published.select("pattern", "n_items", "support", F.col("rarest").alias("item"))
+    else:
+        rows = published.select("pattern", "n_items", "support", F.explode("items").alias("item"))
+    if scope == "rarest" and "rarest" not in published.columns:
+        ranked = rows.join(rarest.select("item", "rank"), "item")
         rows = ranked.groupBy("pattern", "n_items", "support").agg(F.max_by("item", "rank").alias("item"))
     best = Window.partitionBy("item").orderBy(F.col("support").desc(), "n_items", "pattern")
     return rows.withColumn("rnk", F.row_number().over(best)).where(F.col("rnk") <= k).select("item", "rnk", "pattern", "n_items", "support")

@@ -11,12 +11,13 @@ from collections.abc import Iterable
 
 
 class PrefixTree:
-    __slots__ = ("item", "count", "parent", "next_same", "head", "total", "_children")
+    __slots__ = ("item", "count", "parent", "next_same", "head", "total", "exact", "_children")
 
     def __init__(self):
         self.item, self.count, self.parent, self.next_same = [-1], [0], [-1], [-1]
         self.head: dict[int, int] = {}
         self.total: dict[int, int] = {}
+        self.exact = True  # totals are the sums of the nodes; else short paths were dropped after counting
         self._children: dict[tuple[int, int], int] = {}
 
     @classmethod
@@ -46,7 +47,7 @@ class PrefixTree:
 
     def items(self) -> list[int]:
         """Items from the rarest upward."""
-        return sorted(self.head, reverse=True)
+        return sorted(self.total, reverse=True)
 
     def support(self, item: int) -> int:
         return self.total.get(item, 0)
@@ -68,11 +69,15 @@ class PrefixTree:
         """The tree of the transactions with ``item``, cut before it.
 
         ``prune``: keep everything ('none'), drop infrequent items ('items'), or
-        also drop, until nothing changes, paths that are too short to be in a
-        pattern of two more items ('fixpoint'; such paths only add single items,
-        whose supports are taken before).
+        also drop, until nothing changes, what cannot be in a pattern of two
+        more items ('fixpoint'; the supports of single items are taken before).
         """
-        return PrefixTree.from_paths(pruned(self.base(item), min_count, prune))
+        if prune != "fixpoint":
+            return PrefixTree.from_paths(pruned(self.base(item), min_count, prune))
+        paths, totals = settled(pruned(self.base(item), min_count), min_count)
+        tree = PrefixTree.from_paths(paths)
+        tree.exact, tree.total = tree.total == totals, totals
+        return tree
 
     def replay(self, key, min_count: int, prune: str = "items") -> PrefixTree:
         """Condition on the items of ``key`` one after the other, in any order given."""
@@ -83,7 +88,7 @@ class PrefixTree:
 
     def single_path(self) -> list[tuple[int, int]] | None:
         """(item, count) from the root if no node has two children, else None."""
-        if any(n >= 0 for n in (self.next_same[h] for h in self.head.values())):
+        if not self.exact or any(n >= 0 for n in (self.next_same[h] for h in self.head.values())):
             return None
         out = []
         for node in range(1, len(self.item)):
@@ -126,9 +131,41 @@ class PrefixTree:
                     path.append(self.item[up])
                     up = self.parent[up]
                 out.append((tuple(reversed(path)), rest[node]))
+        if not self.exact:
+            held = dict.fromkeys(self.total, 0)
+            for i, c in zip(self.item[1:], self.count[1:]):
+                held[i] += c
+            out.extend(((i,), c - held[i]) for i, c in self.total.items() if c > held[i])
         return out
 
 
+def settled(paths, min_count: int) -> tuple[list[tuple[tuple[int, ...], int]], dict[int, int]]:
+    """(paths, supports of all items): only what can be in a pattern of two or more items is left.
+
+    ``paths`` hold frequent items only. Paths of one item are dropped once they
+    are counted; items that are then infrequent in the rest are dropped from it,
+    which makes more paths short, and so on until nothing changes.
+    """
+    totals: dict[int, int] = {}
+    for path, w in paths:
+        for i in path:
+            totals[i] = totals.get(i, 0) + w
+    while True:
+        longer = [(p, w) for p, w in paths if len(p) > 1]
+        counts: dict[int, int] = {}
+        for path, w in longer:
+            for i in path:
+                counts[i] = counts.get(i, 0) + w
+        gone = {i for i, c in counts.items() if c < min_count}
+        if not gone:
+            return longer, totals
+        merged: dict[tuple[int, ...], int] = {}
+        for path, w in longer:
+            short = tuple(i for i in path if i not in gone)
+            merged[short] = merged.get(short, 0) + w
+        paths = list(merged.items())
+
+
 def pruned(paths, min_count: int, prune: str = "items") -> list[tuple[tuple[int, ...], int]]:
     """Paths without the items that are infrequent among them, equal paths merged."""
     merged: dict[tuple[int, ...], int] = {}

@@ -22,11 +22,17 @@ from patterngrow.sources.tables import shared_path, stored
 
 @dataclass
 class Step:
-    """What a generation made. ``log`` holds plain numbers for the run log."""
+    """What a generation made. ``log`` holds plain numbers for the run log.
+
+    A step that makes results and tasks in one pass gives both as ``results``
+    with ``tagged``: rows with kind 't' are the tasks. Then ``log`` is a function
+    of the stored rows, and its ``next_rows`` is the number of tasks' rows.
+    """
 
     results: DataFrame
     tasks: DataFrame | None
-    log: dict = field(default_factory=dict)
+    log: dict | Callable[[DataFrame], dict] = field(default_factory=dict)
+    tagged: bool = False
 
 
 @dataclass
@@ -35,14 +41,26 @@ class GenerationDriver:
     step: Callable[[int, DataFrame], Step]
     path: str | None = None
     max_generations: int | None = None
+    identity: dict | None = None
 
     def _fs(self, name: str):
         jvm = self.spark.sparkContext._jvm
         where = jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}")
         return where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()), where
 
-    def _finished(self, gen: int) -> dict | None:
-        fs, where = self._fs(f"gen={gen}/_DONE")
+    def _claim(self) -> None:
+        """A folder belongs to one run: another configuration or another input is refused."""
+        if self.identity is None:
+            return
+        held = self._read("_RUN")
+        if held is None:
+            self._write("_RUN", self.identity)
+        elif held != json.loads(json.dumps(self.identity)):
+            other = sorted(k for k in self.identity if held.get(k) != json.loads(json.dumps(self.identity[k])))
+            raise ValueError(f"{self.path} holds the generations of another run (differs in {', '.join(other) or 'its options'})")
+
+    def _read(self, name: str) -> dict | None:
+        fs, where = self._fs(name)
         if not fs.exists(where):
             return None
         stream = fs.open(where)  # Spark's readers skip names that start so
@@ -51,15 +69,22 @@ class GenerationDriver:
         finally:
             stream.close()
 
-    def _finish(self, gen: int, log: dict) -> None:
-        fs, where = self._fs(f"gen={gen}/_DONE")
+    def _write(self, name: str, what: dict) -> None:
+        fs, where = self._fs(name)
         out = fs.create(where, True)
-        out.write(bytearray(json.dumps(log).encode()))
+        out.write(bytearray(json.dumps(what).encode()))
         out.close()
 
+    def _finished(self, gen: int) -> dict | None:
+        return self._read(f"gen={gen}/_DONE")
+
+    def _finish(self, gen: int, log: dict) -> None:
+        self._write(f"gen={gen}/_DONE", log)
+
     def run(self, tasks: DataFrame, first: int = 0) -> tuple[DataFrame, list[dict]]:
         """(all results, run log); ``tasks`` are those of generation ``first``."""
         self.path = self.path or shared_path(self.spark, "generations")
+        self._claim()
         found, logs, gen = [], [], first
         while True:
             done = self._finished(gen)
@@ -69,17 +94,24 @@ class GenerationDriver:
                 fs.delete(where, True)  # half of a generation
                 made = self.step(gen, tasks)
                 results = stored(made.results, f"{at}/results")
-                more = made.tasks is not None
-                if more and self.max_generations is not None and gen - first + 1 >= self.max_generations:
-                    if not made.tasks.isEmpty():
-                        raise RuntimeError(f"tasks are left after max_generations = {self.max_generations} generations; their results would be missing")
-                    more = False
-                children = stored(made.tasks, f"{at}/tasks") if more else None
-                n = children.count() if more else 0
-                done = {"gen": gen, **made.log, "next_rows": n}
+                last = self.max_generations is not None and gen - first + 1 >= self.max_generations
+                if made.tagged:
+                    log = made.log(results)
+                    left = last and log["next_rows"]
+                else:
+                    left = last and made.tasks is not None and not made.tasks.isEmpty()
+                if left:
+                    raise RuntimeError(f"tasks are left after max_generations = {self.max_generations} generations; their results would be missing")
+                if not made.tagged:
+                    more = made.tasks is not None and not last
+                    log = {**made.log, "next_rows": stored(made.tasks, f"{at}/tasks").count() if more else 0}
+                done = {"gen": gen, **log, "tagged": made.tagged}
                 self._finish(gen, done)
             else:
                 results = self.spark.read.parquet(f"{at}/results")
+            if done.get("tagged"):
+                results, children = results.where("kind <> 't'"), results.where("kind = 't'")
+            else:
                 children = self.spark.read.parquet(f"{at}/tasks") if done["next_rows"] else None
             found.append(results)
             logs.append(done)

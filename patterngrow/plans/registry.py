@@ -573,10 +573,26 @@ register_query("window_support_sliding", lambda s, d: supports.sliding_support(_
 register_query("window_support_session", lambda s, d: supports.session_transactions(_events(s, d)), _SESSION)
 register_query("stream_support_tumbling", lambda s, d: supports.run_available(supports.tumbling_support(_stream(s, d)), "complete"), _TUMBLING)
 register_query("stream_support_sliding", lambda s, d: supports.run_available(supports.sliding_support(_stream(s, d)), "complete"), _SLIDING)
-register_query("stream_sessions_closed", lambda s, d: supports.run_available(supports.session_transactions(_stream(s, d))))
+#: Sessions that the last watermark (ten minutes before the latest event) has closed; the others are still open.
+_CLOSED = f"SELECT s.start, s.user_id, s.pattern, s.n_events FROM ({_SESSION.replace('count(*) AS n_events', 'count(*) AS n_events, max(ts) AS ended')}) s WHERE ended + INTERVAL 30 MINUTE <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE"
+register_query("stream_sessions_closed", lambda s, d: supports.run_available(supports.session_transactions(_stream(s, d))), _CLOSED)
+register_query(
+    "stream_mined_sessions",
+    lambda s, d: supports.closed_session_supports(_stream(s, d)),
+    f"""WITH c AS (SELECT string_split(pattern, '|') AS t FROM ({_CLOSED})),
+subsets AS (SELECT array_to_string(list_filter(t, lambda x, i: (m >> (i - 1)) & 1 = 1), '|') AS pattern, bit_count(m::INTEGER) AS n_items FROM c, (SELECT unnest(range(1, 32)) AS m) WHERE m < (1 << len(t)))
+SELECT pattern, CAST(n_items AS INTEGER) AS n_items, count(*) AS support FROM subsets GROUP BY ALL""",
+)
+register_query(
+    "stream_static_join",
+    lambda s, d: supports.run_available(
+        supports.with_dimension(_stream(s, d), read(s, d, "customer", ["c_custkey", "c_mktsegment"]).select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))).groupBy("segment", "event_type").agg(F.count("*").alias("support")), "complete"
+    ),
+    "SELECT c_mktsegment AS segment, event_type, count(*) AS support FROM events JOIN customer ON user_id = c_custkey GROUP BY ALL",
+)
 register_query("stream_dedup", lambda s, d: supports.run_available(supports.deduplicated(_stream(s, d))).select("event_id", "user_id", "event_type"), "SELECT DISTINCT event_id, user_id, event_type FROM events")
 register_query("stream_complete_support", lambda s, d: supports.run_available(supports.complete_support(_stream(s, d)), "complete"), "SELECT event_type, count(*) AS support FROM events GROUP BY 1")
-register_query("stream_threshold_crossings", lambda s, d: supports.run_available(supports.threshold_crossings(_stream(s, d), 100)))
+register_query("stream_threshold_crossings", lambda s, d: supports.run_available(supports.threshold_crossings(_stream(s, d), 100)), "SELECT event_type, CAST(100 AS BIGINT) AS support FROM events GROUP BY 1 HAVING count(*) >= 100")
 
 
 @query("moving_support_events", "WITH d AS (SELECT event_type, CAST(ts AS DATE) AS day, count(*) AS n FROM events GROUP BY ALL) SELECT event_type, day, CAST(sum(n) OVER (PARTITION BY event_type ORDER BY day RANGE BETWEEN INTERVAL 6 DAY PRECEDING AND CURRENT ROW) AS BIGINT) AS week FROM d")

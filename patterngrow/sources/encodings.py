@@ -64,7 +64,7 @@ def cust_part(spark, sf_dir):
 
 def user_day(spark, sf_dir):
     ev = load(spark, sf_dir, "events", ["user_id", "ts", "event_type"])
-    return to_transactions(ev, F.col("user_id") * 100 + F.dayofmonth("ts"), "event_type")
+    return to_transactions(ev, F.col("user_id") * 100_000 + F.datediff("ts", F.lit("1970-01-01")), "event_type")
 
 
 def user_hour(spark, sf_dir):
@@ -112,7 +112,7 @@ ENCODING_SQL: dict[str, str] = {
     "order_part": "SELECT DISTINCT l_orderkey AS tid, CAST(l_partkey AS VARCHAR) AS item FROM lineitem",
     "cust_brand": f"SELECT DISTINCT o_custkey AS tid, p_brand AS item FROM {_CUSTOMER} JOIN part ON l_partkey = p_partkey",
     "cust_part": f"SELECT DISTINCT o_custkey AS tid, CAST(l_partkey AS VARCHAR) AS item FROM {_CUSTOMER}",
-    "user_day": "SELECT DISTINCT user_id * 100 + day(ts) AS tid, event_type AS item FROM events",
+    "user_day": "SELECT DISTINCT user_id * 100000 + date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS tid, event_type AS item FROM events",
     "user_hour": "SELECT DISTINCT user_id AS tid, event_type || '@' || hour(ts) AS item FROM events",
     "page_link": "SELECT DISTINCT page_id AS tid, trim(item) AS item FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) AS item FROM pages) WHERE trim(item) <> ''",
     "doc_word": _WORDS.format(tid="doc_id", table="documents"),

@@ -53,7 +53,10 @@ def with_dimension(events: DataFrame, users: DataFrame) -> DataFrame:
 
 
 def threshold_crossings(events: DataFrame, least: int) -> DataFrame:
-    """(event_type, support) at the moment when an item's running support reaches ``least``."""
+    """(event_type, support): one row when an item's running support reaches ``least``, which is its support then.
+
+    The row does not depend on how the stream is cut into batches.
+    """
     out, state = "event_type string, support long", "support long"
 
     def count(key: tuple, batches: Iterator[pd.DataFrame], held) -> Iterator[pd.DataFrame]:
@@ -61,26 +64,43 @@ def threshold_crossings(events: DataFrame, least: int) -> DataFrame:
         now = before + sum(len(b) for b in batches)
         held.update((now,))
         if before < least <= now:
-            yield pd.DataFrame({"event_type": [key[0]], "support": [now]})
+            yield pd.DataFrame({"event_type": [key[0]], "support": [least]})
 
     return events.select("event_type").groupBy("event_type").applyInPandasWithState(count, out, state, "append", "NoTimeout")
 
 
-def run_available(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there into Parquet and read it back."""
+class LateRows(RuntimeError):
+    """A stream dropped rows that came after the watermark."""
+
+
+def late_rows(query) -> int:
+    """Rows that the stateful operators of a query dropped as late, over the batches it still reports."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
+def run_available(stream: DataFrame, mode: str = "append", allow_late: bool = False) -> DataFrame:
+    """Run a stream over what is there into Parquet and read it back.
+
+    Rows dropped as late are an error unless ``allow_late``: the watermark has
+    to span the disorder of the source.
+    """
     spark = stream.sparkSession
     path = shared_path(spark, "stream")
     if mode == "append":
         query = stream.writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").trigger(availableNow=True).outputMode("append").start()
-        query.awaitTermination()
-        return spark.read.schema(stream.schema).parquet(f"{path}/out")
+        out = f"{path}/out"
+    else:
 
-    def keep(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/out/latest")
+        def keep(batch: DataFrame, number: int) -> None:
+            batch.write.mode("overwrite").parquet(f"{path}/out/latest")
 
-    query = stream.writeStream.foreachBatch(keep).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).outputMode("complete").start()
+        query = stream.writeStream.foreachBatch(keep).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).outputMode("complete").start()
+        out = f"{path}/out/latest"
     query.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(f"{path}/out/latest")
+    late = late_rows(query)
+    if late and not allow_late:
+        raise LateRows(f"{late} rows came after the watermark")
+    return spark.read.schema(stream.schema).parquet(out)
 
 
 def complete_support(events: DataFrame) -> DataFrame:
@@ -105,8 +125,40 @@ def mine_closed_windows(events: DataFrame, minsup: MinSup, sink: Callable[[DataF
     return sessions.writeStream.foreachBatch(each).option("checkpointLocation", path).trigger(availableNow=True).outputMode("append").start()
 
 
+def closed_session_supports(events: DataFrame) -> DataFrame:
+    """(pattern, n_items, support) over all sessions that a stream has closed, mined batch by batch.
+
+    Supports of batches add up as each batch mines with a minimum of one.
+    """
+    spark = events.sparkSession
+    path = shared_path(spark, "closed-patterns")
+
+    def keep(patterns: DataFrame, number: int) -> None:
+        patterns.select("pattern", "n_items", "support").write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    query = mine_closed_windows(events, MinSup.count(1), keep)
+    query.awaitTermination()
+    if late_rows(query):
+        raise LateRows("rows came after the watermark")
+    found = spark.read.schema("pattern string, n_items int, support long, batch int").parquet(path)
+    return found.groupBy("pattern", "n_items").agg(F.sum("support").alias("support"))
+
+
 def copy_as_files(spark: SparkSession, events: DataFrame, files: int) -> str:
-    """The events in time order as ``files`` Parquet files for a file stream."""
+    """The events as ``files`` Parquet files for a file stream, in time order.
+
+    A file stream reads files in the order in which they were written, so the
+    parts of the time are written one after the other.
+    """
     path = shared_path(spark, "event-files")
-    events.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(path)
+    micros = F.unix_micros(F.col("ts").cast("timestamp"))
+    cuts = events.agg(F.percentile_approx(micros, [i / files for i in range(1, files)] or [0.5], 10_000).alias("c")).first()["c"] or []
+    edges = [None, *sorted(set(cuts))[: files - 1], None]
+    for low, high in zip(edges, edges[1:]):
+        part = events
+        if low is not None:
+            part = part.where(micros >= low)
+        if high is not None:
+            part = part.where(micros < high)
+        part.coalesce(1).sortWithinPartitions("ts").write.mode("append").parquet(path)
     return path

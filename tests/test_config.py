@@ -3,7 +3,8 @@ import pytest
 from patterngrow.config import MineConfig, MinSup
 
 
-def test_keying_by_pairs_is_refused():
-    assert MineConfig(MinSup.count(1)).keying == "owner"
-    with pytest.raises(ValueError):
-        MineConfig(MinSup.count(1), keying="pair")
+def test_options_are_checked():
+    assert MineConfig(MinSup.count(1)).keying == "owner" and MineConfig(MinSup.count(1), keying="pair").keying == "pair"
+    for wrong in ({"keying": "triple"}, {"decide": "never"}, {"rebuild": "no"}, {"prune": "some"}, {"k": 0}):
+        with pytest.raises(ValueError):
+            MineConfig(MinSup.count(1), **wrong)
