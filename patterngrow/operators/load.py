@@ -109,7 +109,15 @@ def gain_curve(costs: DataFrame, score: str, cost: str = "cost", tie: str = "gid
     return hit.select("decile", F.col("k").alias("n_trees"), F.round(F.col("upto") / F.col("total"), 6).alias("share"))
 
 
-def gain_gap(curve: DataFrame, ideal: DataFrame) -> DataFrame:
-    """One row: mean distance of a gain curve below the ideal one."""
-    both = curve.select("decile", "share").join(ideal.select("decile", F.col("share").alias("best")), "decile")
-    return both.agg(F.round(F.avg(F.col("best") - F.col("share")), 6).alias("gap"))
+def gain_gaps(curves: DataFrame) -> DataFrame:
+    """(predictor, gap): mean distance of each gain curve (predictor, decile, share) below the one named 'ideal'."""
+    best = curves.where("predictor = 'ideal'").select("decile", F.col("share").alias("best"))
+    return curves.join(best, "decile").groupBy("predictor").agg(F.avg(F.col("best") - F.col("share")).alias("gap"))
+
+
+def rank_correlations(costs: DataFrame, cost: str, predictors) -> DataFrame:
+    """(predictor, correlation) of the ranks of each predictor with those of the cost; one row per tree is ranked."""
+    place = lambda c: F.rank().over(Window.partitionBy(F.lit(0)).orderBy(c))
+    ranked = costs.select(place(cost).alias("cost_rank"), *[place(p).alias(p) for p in predictors])
+    one = ranked.agg(*[F.round(F.corr("cost_rank", p), 4).alias(p) for p in predictors])
+    return one.select(F.explode(F.array(*[F.struct(F.lit(p).alias("predictor"), F.col(p).alias("correlation")) for p in predictors])).alias("r")).select("r.*")

@@ -80,3 +80,32 @@ def gain_sql(costs: str, score: str, name: str) -> str:
     return f"""SELECT '{name}' AS predictor, decile, k AS n_trees, round(upto / total, 6) AS share FROM (
   SELECT CAST(row_number() OVER o AS INTEGER) AS k, sum(cost) OVER (ORDER BY {score} DESC, gid ROWS UNBOUNDED PRECEDING) AS upto, sum(cost) OVER () AS total, count(*) OVER () AS n FROM {costs}
   WINDOW o AS (ORDER BY {score} DESC, gid)) JOIN (SELECT CAST(unnest(range(1, 11)) AS INTEGER) AS decile) d ON k = CAST(ceil(n * decile / 10.0) AS INTEGER)"""
+
+
+def generation_ctes(enc: str, minsup: MinSup, q: int, delta: int, policy: str = "round_robin") -> str:
+    """stats_ctes and glog (gen, tasks, heavy, light, child_rows): what a run with the threshold delta does.
+
+    A task is a pattern, items from the rarest on, whose prefixes are all heavy. Its tree has the items that extend it to
+    longer patterns below its last item; the depth is the largest number of them in one transaction.
+    """
+    return f"""{stats_ctes(enc, minsup, q, policy)},
+byrank AS MATERIALIZED (SELECT rank, list(tid) AS tids FROM e GROUP BY rank),
+ext AS (SELECT [rank] AS items, rank AS last, tids FROM byrank
+  UNION ALL SELECT list_append(ext.items, b.rank), b.rank, list_intersect(ext.tids, b.tids) FROM ext JOIN byrank b ON b.rank < ext.last
+    WHERE len(list_intersect(ext.tids, b.tids)) >= (SELECT least FROM m)),
+part AS MATERIALIZED (SELECT items[:-2] AS parent, tids FROM ext WHERE len(items) > 1),
+tree AS MATERIALIZED (SELECT parent, header, depth FROM (SELECT parent, count(*) AS header FROM part GROUP BY parent)
+  JOIN (SELECT parent, max(c) AS depth FROM (SELECT parent, tid, count(*) AS c FROM (SELECT parent, unnest(tids) AS tid FROM part) GROUP BY ALL) GROUP BY parent) USING (parent)),
+walk AS (SELECT 1 AS gen, ext.items, tree.header, tree.header IS NOT NULL AND (tree.depth >= {delta} OR tree.header >= {delta}) AS heavy, st.gid
+    FROM ext JOIN st ON st.gid = {gid_sql(q, policy).replace("rank", "ext.items[1]")} LEFT JOIN tree ON tree.parent = ext.items WHERE len(ext.items) = 1 AND st.depth_kept >= {delta}
+  UNION ALL SELECT walk.gen + 1, ext.items, tree.header, tree.header IS NOT NULL AND (tree.depth >= {delta} OR tree.header >= {delta}), walk.gid
+    FROM walk JOIN ext ON ext.items[:-2] = walk.items AND len(ext.items) = len(walk.items) + 1 LEFT JOIN tree ON tree.parent = ext.items WHERE walk.heavy),
+tasklog AS MATERIALIZED (SELECT gen, items, heavy, header, gid FROM walk WHERE header IS NOT NULL
+  UNION ALL SELECT 0, [], depth_kept >= {delta}, (SELECT count(*) FROM f WHERE {gid_sql(q, policy)} = st.gid), gid FROM st),
+glog AS MATERIALIZED (SELECT CAST(gen AS INTEGER) AS gen, count(*) AS tasks, count(*) FILTER (heavy) AS heavy, count(*) FILTER (NOT heavy) AS light, CAST(coalesce(sum(header) FILTER (heavy), 0) AS BIGINT) AS child_rows, count(DISTINCT gid) FILTER (heavy) AS shards
+  FROM tasklog GROUP BY gen)"""
+
+
+def generations_sql(enc: str, thresholds, q: int, delta: int) -> str:
+    one = "(WITH RECURSIVE {} SELECT CAST((SELECT least FROM m) AS INTEGER) AS min_count, gen, tasks, heavy, light, child_rows, heavy AS child_jobs FROM glog)"
+    return " UNION ALL ".join(one.format(generation_ctes(enc, m, q, delta)) for m in thresholds)

@@ -7,11 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from patterngrow.config import MinSup
+from patterngrow.config import MineConfig, MinSup
 from patterngrow.functions.paths import path_prefixes, pattern_bound, register
 from patterngrow.operators import baselines, load, metrics, rules, shards
 from patterngrow.operators.encode import dataset_stats, encode_paths, from_array, limit_lengths, to_transactions, weighted_paths
 from patterngrow.operators.freq import assign_groups, build_frequency_index, sketch_candidates
+from patterngrow.operators.recursive import RecursiveMiner
 from patterngrow.plans import workloads as w
 from patterngrow.plans.generations import recursive_range_counts
 from patterngrow.plans.mine import mine
@@ -182,6 +183,9 @@ VARIANTS = {
     "per_shard": {"schedule": "per_shard", "delta": 8, "q": 3},
     "contiguous": {"groups": "contiguous", "delta": 4},
     "balanced": {"groups": "balanced", "delta": 4},
+    "pair": {"keying": "pair", "delta": 4},
+    "plan": {"decide": "plan", "delta": 4},
+    "outliers": {"delta_quantile": 0.9},
 }
 for _name, _options in VARIANTS.items():
     register_query(f"recursive_{_name}_cust_brand", lambda s, d, x=_options: flat(mine(ENCODINGS["cust_brand"](s, d), COUNT(800), "recursive", **({"q": 6} | x))), o.patterns_sql("cust_brand", COUNT(800)))
@@ -246,12 +250,20 @@ register_query(
 )
 
 
-@query("gain_gap_doc_word")
+_GAINS = " UNION ALL ".join(o.gain_sql("c", c, n) for c, n in [("cost", "ideal"), *[(p, p) for p in w.PREDICTORS]])
+
+
+@query("gain_gap_doc_word", f"{_COSTS}, g AS MATERIALIZED ({_GAINS}) SELECT predictor, round(avg(best - share), 4) AS gap FROM g JOIN (SELECT decile, share AS best FROM g WHERE predictor = 'ideal') USING (decile) GROUP BY predictor")
 def _(spark, sf_dir):
+    """Mean distance below the ideal curve: depth and header size over frequent items predict best."""
     curve = stored(w.w_gain_curve(spark, sf_dir, "doc_word", RATIO(40, 100)), shared_path(spark, "gain"))
-    ideal = curve.where("predictor = 'ideal'")
-    both = curve.join(F.broadcast(ideal.select("decile", F.col("share").alias("best"))), "decile")
-    return both.groupBy("predictor").agg(F.round(F.avg(F.col("best") - F.col("share")), 6).alias("gap"))
+    return load.gain_gaps(curve).select("predictor", F.round("gap", 4).alias("gap"))
+
+
+@query("rank_correlation_doc_word", f"{_COSTS}, k AS (SELECT rank() OVER (ORDER BY cost) AS cost, {', '.join(f'rank() OVER (ORDER BY {p}) AS {p}' for p in w.PREDICTORS)} FROM c) " + " UNION ALL ".join(f"SELECT '{p}' AS predictor, round(corr(cost, {p}), 4) AS correlation FROM k" for p in w.PREDICTORS))
+def _(spark, sf_dir):
+    costs = w.shard_costs(spark, sf_dir, "doc_word", RATIO(40, 100), None)
+    return load.rank_correlations(costs, "cost", w.PREDICTORS)
 
 
 @query("generations_toy", "SELECT * FROM (VALUES (0, 1, 1, 0, 6, 1), (1, 4, 2, 2, 5, 2), (2, 3, 1, 2, 2, 1), (3, 1, 0, 1, 0, 0)) v(gen, tasks, heavy, light, child_rows, child_jobs)")
@@ -259,25 +271,65 @@ def _(spark, sf_dir):
     return w.w_generations(spark, sf_dir, "toy", (COUNT(3),), q=1, delta=2).drop("min_count")
 
 
+# the full grids: ten thresholds of the long set, of the orders and of the pages, at a fixed delta
 for _name, _enc, _ms, _q, _delta in (
-    ("generations_long", "doc_word", (RATIO(50, 100), RATIO(45, 100)), 8, 6),
-    ("generations_short", "page_link", (COUNT(6), COUNT(3)), 8, None),
+    ("generations_long", "doc_word", w.SWEEP_LONG[:7], 8, 6),
+    ("generations_orders", "order_brand", tuple(COUNT(n) for n in range(120, 20, -10)), 8, 4),
+    ("generations_short", "page_link", w.SWEEP_PAGES, 8, 4),
 ):
-    register_query(_name, lambda s, d, e=_enc, m=_ms, q=_q, x=_delta: w.w_generations(s, d, e, m, q, x))
+    register_query(_name, lambda s, d, e=_enc, m=_ms, q=_q, x=_delta: w.w_generations(s, d, e, m, q, x), o.generations_sql(_enc, _ms, _q, _delta))
 
 
-@query("child_jobs_cust_brand")
+@query("child_jobs_cust_brand", f"SELECT min_count, gen + 1 AS gen, child_jobs, child_rows FROM ({o.generations_sql('cust_brand', (COUNT(800),), 6, 4)}) WHERE child_jobs > 0".replace("SELECT min_count, gen + 1", "SELECT CAST(gen + 1 AS INTEGER)"))
 def _(spark, sf_dir):
     return metrics.child_jobs(w.w_generations(spark, sf_dir, "cust_brand", (COUNT(800),), 6, 4))
 
 
-@query("genlog_pivot_page_link")
+@query("child_jobs_by_task_cust_brand", f"WITH RECURSIVE {o.generation_ctes('cust_brand', COUNT(800), 6, 4)} SELECT gen, shards AS child_jobs FROM glog WHERE shards > 0")
+def _(spark, sf_dir):
+    """Later generations start one child job per shard that wrote records, however many trees were heavy."""
+    miner = RecursiveMiner(MineConfig(COUNT(800), q=6, delta=4))
+    miner.raw(ENCODINGS["cust_brand"](spark, sf_dir))
+    return miner.child_jobs_by_task()
+
+
+#: Ranks written for the children: materialised paths, or names of one more item each.
+_WRITTEN = f"""WITH RECURSIVE {o.generation_ctes('cust_brand', COUNT(800), 6, 4)}
+SELECT 'replay' AS rebuild, CAST(sum(len(items)) AS BIGINT) AS child_cells FROM tasklog WHERE gen > 0
+UNION ALL SELECT 'materialise', CAST(sum(n) AS BIGINT) FROM (SELECT items, sum(len(path)) AS n FROM (
+  SELECT DISTINCT items, list_sort(list(rank)) AS path FROM (SELECT k.items, k.tid, x.items[-1] AS rank FROM (SELECT t.items, unnest(tids) AS tid FROM tasklog t JOIN ext ON ext.items = t.items) k
+    JOIN (SELECT items, unnest(tids) AS tid FROM ext) x ON x.tid = k.tid AND len(x.items) = len(k.items) + 1 AND x.items[:-2] = k.items) GROUP BY items, tid) GROUP BY items)"""
+
+
+@query("child_cells_cust_brand", _WRITTEN)
+def _(spark, sf_dir):
+    long = stored(ENCODINGS["cust_brand"](spark, sf_dir), shared_path(spark, "transactions"))
+    out = None
+    for way in ("replay", "materialise"):
+        miner = RecursiveMiner(MineConfig(COUNT(800), q=6, delta=4, rebuild=way))
+        miner.raw(long)
+        one = miner.written().agg(F.sum("child_cells").alias("child_cells")).select(F.lit(way).alias("rebuild"), "child_cells")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("pair_duplicates_cust_brand", f"WITH RECURSIVE {o.pattern_ctes('cust_brand', COUNT(800))} SELECT count(*) AS patterns FROM p")
+def _(spark, sf_dir):
+    miner = RecursiveMiner(MineConfig(COUNT(800), q=6, delta=4, keying="pair"))
+    miner.raw(ENCODINGS["cust_brand"](spark, sf_dir))
+    return miner.duplicates().select("patterns")
+
+
+_PIVOT = ", ".join(f'max(child_jobs) FILTER (gen = {g}) AS "{g}"' for g in range(4))
+
+
+@query("genlog_pivot_page_link", f"SELECT min_count, {_PIVOT} FROM ({o.generations_sql('page_link', (COUNT(6), COUNT(3)), 8, 3)}) GROUP BY min_count")
 def _(spark, sf_dir):
     log = w.w_generations(spark, sf_dir, "page_link", (COUNT(6), COUNT(3)), 8, 3)
     return log.groupBy("min_count").pivot("gen", [0, 1, 2, 3]).agg(F.sum("child_jobs"))
 
 
-for _enc, _ms in (("doc_word", (RATIO(60, 100), RATIO(50, 100), RATIO(45, 100))), ("order_part", (COUNT(4), COUNT(3), COUNT(2)))):
+for _enc, _ms in (("doc_word", w.SWEEP_LONG[:8]), ("order_part", w.SWEEP_ORDERS)):
     register_query(
         f"sweep_counts_{_enc}",
         lambda s, d, e=_enc, m=_ms: w.w_sweep_counts(s, d, e, m),
@@ -294,7 +346,19 @@ for _enc, _ms in (("doc_word", (RATIO(60, 100), RATIO(50, 100), RATIO(45, 100)))
         ),
     )
 
-register_query("delta_sweep_cust_brand", lambda s, d: w.w_delta_sweep(s, d, "cust_brand", COUNT(800), (3, 8, 10**6), 6))
+_DELTAS = (2, 3, 5, 8, 12, 10**6)
+register_query(
+    "delta_sweep_cust_brand",
+    lambda s, d: w.w_delta_sweep(s, d, "cust_brand", COUNT(800), _DELTAS, 6),
+    " UNION ALL ".join(
+        f"(WITH RECURSIVE {o.generation_ctes('cust_brand', COUNT(800), 6, x)} SELECT CAST({x} AS BIGINT) AS delta, count(*) AS generations, CAST(sum(child_rows) AS BIGINT) AS child_rows, CAST(sum(tasks) AS BIGINT) AS tasks, CAST(sum(heavy) AS BIGINT) AS heavy, (SELECT count(*) FROM ext) AS patterns FROM glog)"
+        for x in _DELTAS
+    ),
+)
+register_query("delta_sweep_doc_word", lambda s, d: w.w_delta_sweep(s, d, "doc_word", RATIO(40, 100), (3, 5, 8, 12, 20, 10**6), 16), " UNION ALL ".join(
+    f"(WITH RECURSIVE {o.generation_ctes('doc_word', RATIO(40, 100), 16, x)} SELECT CAST({x} AS BIGINT) AS delta, count(*) AS generations, CAST(sum(child_rows) AS BIGINT) AS child_rows, CAST(sum(tasks) AS BIGINT) AS tasks, CAST(sum(heavy) AS BIGINT) AS heavy, (SELECT count(*) FROM ext) AS patterns FROM glog)"
+    for x in (3, 5, 8, 12, 20, 10**6)
+))
 register_query("group_sweep_doc_word", lambda s, d: w.w_group_sweep(s, d, "doc_word", RATIO(40, 100), (1, 10, 50)).select("q", "tasks", "longest", "median", "total"))
 register_query("shape_vs_size", w.w_shape_vs_size)
 register_query("box_stats_tasks", lambda s, d: w.w_box(s, d, "page_link", COUNT(3), 8, 3, "calls"))
