@@ -16,9 +16,11 @@ at least ``num / den`` (tested in integers). The steps:
 3. *Candidates.* Length and positional filters; from each run first a star and
    a chain, not all pairs. After these links are verified, only pairs of
    different components are left, so groups of near copies cost their size, not
-   its square. A second round tests all those that are left, which makes the
-   components exact. Frequent n-grams whose runs were split compare, across the
-   runs, the nodes outside the largest component with all others.
+   its square. N-grams with few such pairs are then compared in full; those with
+   many link sampled pairs first, round by round, until all are compared in full,
+   which makes the components exact. A pair leaves its task from the first n-gram
+   that it shares, not from each. Frequent n-grams whose runs were split compare,
+   across the runs, the nodes outside the largest component with all others.
 4. *Verification.* Each pair once: a suffix filter (the n-gram counts between
    fixed pivots bound the overlap), then the exact intersection. Only nodes of
    pairs that pass the filter have their sets read.
@@ -53,7 +55,7 @@ BLOCK = "part int, block binary"
 RUN = "run bigint, token bigint, hot boolean, sigs array<bigint>, ns array<int>, ps array<int>"
 POSTING = np.dtype([("t", "<u8"), ("s", "<i8"), ("n", "<i4"), ("p", "<i4")])
 PLACES = "sig bigint, n int, sketch binary, at array<struct<p:int,run:bigint,token:bigint,hot:boolean>>"
-MEMBER = "run bigint, token bigint, hot boolean, own boolean, n int, sig bigint, p int, component bigint, sketch binary, before array<bigint>"
+MEMBER = "run bigint, token bigint, hot boolean, own boolean, exact boolean, n int, sig bigint, p int, component bigint, sketch binary, before array<bigint>"
 SLICES = 64
 
 
@@ -357,16 +359,17 @@ def _crossing_sample(rule: Similarity, turn: int, one_in: int, each: int = 4):
     return run
 
 
-def _members(flags, bits: int, carried: int):
+def _members(flags, exact, bits: int, carried: int):
     """One row per place of a node in the flagged n-grams, with the node's earlier ones.
 
-    ``before`` holds the first ``carried`` n-grams that the node has before this
-    one in the global order: a pair that shares one of them meets there already.
+    ``exact`` flags those whose pairs are all compared now. ``before`` holds the
+    first ``carried`` of these that the node has before this n-gram in the global
+    order: a pair that shares one of them meets there already.
     """
     names = [f.split()[0] for f in MEMBER.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        marked = flags.value
+        marked, whole = flags.value, exact.value
         for batch in batches:
             at = batch.column("at")
             offsets, values = at.offsets.to_numpy(), at.values
@@ -378,14 +381,16 @@ def _members(flags, bits: int, carried: int):
                 chosen = np.arange(offsets[i], offsets[j])
                 ok = _marked(marked, token[chosen], bits)
                 chosen, node = chosen[ok], node[ok]
-                first = np.searchsorted(node, node)
-                lengths = np.minimum(np.arange(len(node)) - first, carried)
+                full = _marked(whole, token[chosen], bits)
+                done = np.concatenate([[0], np.cumsum(full)])  # exact places up to each row
+                first = done[np.searchsorted(node, node)]
+                lengths = np.minimum(done[:-1] - first, carried)
                 ends = np.cumsum(lengths)
                 inner = np.arange(ends[-1] if len(ends) else 0) - np.repeat(ends - lengths, lengths)
-                earlier = token[chosen][np.repeat(first, lengths) + inner]
+                earlier = token[chosen][full][np.repeat(first, lengths) + inner]
                 before = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(earlier, pa.int64()))
                 take = lambda name: batch.column(name).take(pa.array(node))  # noqa: B023, E731
-                yield pa.RecordBatch.from_arrays([pa.array(key[chosen], pa.int64()), pa.array(token[chosen], pa.int64()), pa.array(hot[chosen], pa.bool_()), pa.array(np.ones(len(node), dtype=bool)), take("n"), take("sig"), pa.array(place[chosen], pa.int32()), take("component"), take("sketch"), before], names=names)
+                yield pa.RecordBatch.from_arrays([pa.array(key[chosen], pa.int64()), pa.array(token[chosen], pa.int64()), pa.array(hot[chosen], pa.bool_()), pa.array(np.ones(len(node), dtype=bool)), pa.array(full), take("n"), take("sig"), pa.array(place[chosen], pa.int32()), take("component"), take("sketch"), before], names=names)
                 i = j
 
     return run
@@ -397,7 +402,7 @@ class _RunRows:
     def __init__(self, table: pa.Table, rule: Similarity):
         self.rule = rule
         self.run, self.s, self.n, self.p, self.c = (table[k].to_numpy().astype(np.int64) for k in ("run", "sig", "n", "p", "component"))
-        self.own = table["own"].to_numpy().astype(bool)
+        self.own, self.exact = (table[k].to_numpy().astype(bool) for k in ("own", "exact"))
         sketches = table["sketch"].to_pylist()
         self.counts, self.known = _class_counts(sketches), np.array([k is not None for k in sketches], dtype=bool)
         edge = np.flatnonzero(np.concatenate([[True], self.run[1:] != self.run[:-1]]))
@@ -442,12 +447,12 @@ class _RunRows:
 
 
 def _all_crossings(rows: _RunRows, done: int | None) -> Iterator[pa.RecordBatch]:
-    """All pairs of different components that pass the filters, each from the first n-gram that both carry.
+    """From exact runs all pairs of different components that pass the filters, each from the first n-gram that both carry.
 
     Guests of a frequent n-gram's run meet its own nodes only. ``done``: a run
     whose own nodes have met each other already.
     """
-    own = np.flatnonzero(rows.own)
+    own = np.flatnonzero(rows.own & rows.exact)
     total = np.concatenate([[0], np.cumsum(rows.own)])
     own_end = rows.start + total[rows.end] - total[rows.start]
     low = np.where(rows.run[own] == done, own_end[own], own + 1) if done is not None else own + 1
@@ -456,22 +461,26 @@ def _all_crossings(rows: _RunRows, done: int | None) -> Iterator[pa.RecordBatch]
         yield _pair_batch(rows.s[x[fresh]], rows.s[y[fresh]])
 
 
-def _some_crossings(turn: int, one_in: int, each: int):
-    """A few partners of other components for each node, drawn in one of ``one_in`` of its runs.
+def _crossings(turn: int, one_in: int, each: int = 4):
+    """All pairs of exact runs, and from the others a few partners of other components for each node.
 
-    Partners are drawn by hash among those that pass all filters, so a node of
-    a group of near copies soon meets one that it links with.
+    A node draws its partners in one of ``one_in`` of its runs, by hash among
+    those that pass all filters, so a node of a group of near copies soon meets
+    one that it links with.
     """
 
     def pick(rows: _RunRows, done: int | None) -> Iterator[pa.RecordBatch]:
+        yield from _all_crossings(rows, done)
         lot = rows.s.view(np.uint64)
         salt = mix(rows.run.view(np.uint64) * STEP + np.uint64(turn))
-        drawn = np.flatnonzero(rows.own & (mix(lot ^ salt) % np.uint64(one_in) == 0))
+        drawn = np.flatnonzero(rows.own & ~rows.exact & (mix(lot ^ salt) % np.uint64(one_in) == 0))
         for x, y in rows.blocks(drawn, rows.start[drawn]):
+            if not len(x):
+                continue
             order = np.lexsort((mix(lot[x] * STEP + lot[y] + salt[x]), x))
             x, y = x[order], y[order]
             at = np.arange(len(x))
-            place = at - np.maximum.accumulate(np.where(np.concatenate([[True], x[1:] != x[:-1]])[: len(x)], at, 0)) if len(x) else at
+            place = at - np.maximum.accumulate(np.where(np.concatenate([[True], x[1:] != x[:-1]]), at, 0))
             yield _pair_batch(rows.s[x[place < each]], rows.s[y[place < each]])
 
     return pick
@@ -620,13 +629,15 @@ class NgramJoin:
 
     ``hot``: nodes of an n-gram above which it is split into several runs, the
     same at every size of the input. ``carried``: earlier n-grams that a place
-    knows, by which a pair is left to the first of its runs.
+    knows, by which a pair is left to the first of its runs. ``pairs_per_node``:
+    an n-gram with more pairs of different components for each of its nodes gets
+    links between sampled pairs before all that are left are compared.
     """
 
-    def __init__(self, docs: DataFrame, rule: Similarity = Similarity(), counter_bits: int = 20, hot: int = 4096, postings_per_part: int = 500_000, flag_bits: int = 24, carried: int = 16):
+    def __init__(self, docs: DataFrame, rule: Similarity = Similarity(), counter_bits: int = 20, hot: int = 4096, postings_per_part: int = 500_000, flag_bits: int = 24, carried: int = 16, pairs_per_node: int = 12):
         self.docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"])
         self.spark, self.rule, self.bits, self.flag_bits = docs.sparkSession, rule, counter_bits, flag_bits
-        self.hot, self.postings_per_part, self.carried = hot, postings_per_part, carried
+        self.hot, self.postings_per_part, self.carried, self.pairs_per_node = hot, postings_per_part, carried, pairs_per_node
         self.used: list[str] = []
         self.files = 0
         self.sets: DataFrame | None = None
@@ -718,13 +729,14 @@ class NgramJoin:
         each = rows.groupBy(F.col("m.sigs").alias("sig")).agg(F.min("m.ns").alias("n"), F.array_sort(F.collect_list(place)).alias("at"))  # no longer than a prefix
         self.places = self._keep(each.join(self.nodes.select("sig", "sketch"), "sig").select("sig", "n", "sketch", "at"), "gram-places")
 
-    def members(self, placed: DataFrame, marked: np.ndarray, guests: bool) -> DataFrame:
+    def members(self, placed: DataFrame, marked: np.ndarray, exact: np.ndarray) -> DataFrame:
         """Member rows of the marked n-grams, runs together and sorted."""
-        flags = self.spark.sparkContext.broadcast(marked)
-        rows = placed.mapInArrow(releasing(_members(flags, self.flag_bits, self.carried)), MEMBER)
-        if self.any_hot and guests:
+        flags, whole = (self.spark.sparkContext.broadcast(x) for x in (marked, exact))
+        rows = placed.mapInArrow(releasing(_members(flags, whole, self.flag_bits, self.carried)), MEMBER)
+        if self.any_hot:
+            # a frequent n-gram's nodes outside its largest component visit all of its runs
             rows = self._keep(rows, "gram-members")
-            frequent = rows.where("hot")
+            frequent = rows.where("hot and exact")
             largest = frequent.groupBy("token", "component").count().groupBy("token").agg(F.max_by("component", F.struct("count", "component")).alias("largest"))
             away = frequent.join(largest, "token").where("component <> largest").drop("largest").withColumnRenamed("run", "home")
             homes = frequent.select("token", "run").distinct()
@@ -739,33 +751,38 @@ class NgramJoin:
         self.nodes = self._keep(self.meta.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.any_value("sketch").alias("sketch")), "gram-nodes")
         self.find_places()
         tested = self._keep(self.filtered(self.star_pairs()), "gram-pairs")
-        links, found, turn, few = self.verified(tested), None, 0, False
+        links, turn, few, compared = self.verified(tested), 0, False, None
         while True:
             found = connected_components(links, used=self.used)
             label = found.select(F.col("node").alias("sig"), "component")
             placed = self._keep(self.places.join(label, "sig", "left").withColumn("component", F.coalesce("component", "sig")), "gram-placed")
             per = placed.select("component", F.explode("at.token").alias("token")).groupBy("token", "component").agg(F.count("*").alias("k"))
-            per = per.groupBy("token").agg(F.sum("k").alias("z"), F.sum(F.col("k") * F.col("k")).alias("within"), F.count("*").alias("components"))
-            still = self._keep(per.where("components > 1").select("token", "z", ((F.col("z") * F.col("z") - F.col("within")) / 2).alias("crossing")), "gram-open")
-            left = still.agg(F.sum("z").alias("places"), F.sum("crossing").alias("crossing")).first()
-            if not left["places"]:
+            per = per.groupBy("token").agg(F.sum("k").alias("z"), F.sum(F.col("k") * F.col("k")).alias("within"), F.count("*").alias("components")).where("components > 1")
+            if compared is not None:
+                per = per.join(compared, "token", "left_anti")
+            crossing = (F.col("z") * F.col("z") - F.col("within")) / 2
+            # where the pairs left outgrow the nodes, some are linked first; six rounds, or one that finds little, are enough of that
+            exact = F.lit(turn == 6 or few) | (crossing <= self.pairs_per_node * F.col("z"))
+            still = self._keep(per.select("token", "z", exact.alias("exact")), "gram-open")
+            left = still.agg(F.sum("z").alias("places"), F.count(F.when(F.col("exact"), 1)).alias("exact"), F.count("*").alias("all")).first()
+            if not left["all"]:
                 break
-            marked = self.flags(still.select("token"))
-            # while the pairs left outgrow their nodes, link some of them first
-            last = turn == 6 or few or left["crossing"] <= 12 * left["places"]
             nodes = placed.count()
-            pick = _all_crossings if last else _some_crossings(turn, max(1, left["places"] // (2 * nodes)), 4)
-            met = self.members(placed, marked, guests=last or turn > 0).mapInArrow(releasing(_pairs_of_runs(self.rule, pick)), "a bigint, b bigint").distinct()
+            marked, whole = self.flags(still.select("token")), self.flags(still.where("exact").select("token"))
+            pick = _crossings(turn, max(1, left["places"] // (2 * nodes)))
+            met = self.members(placed, marked, whole).mapInArrow(releasing(_pairs_of_runs(self.rule, pick)), "a bigint, b bigint").distinct()
             pairs = self._keep(met.join(tested, ["a", "b"], "left_anti"), "gram-pairs")
             more = self.verified(pairs)
             linked = more.count()
             few = 25 * linked < nodes  # what is left is mostly pairs that do not link
             if linked:
                 links = links.union(more)
-            if last:
+            if left["exact"] == left["all"]:
                 found = connected_components(links, used=self.used) if linked else found
                 break
             tested = tested.union(pairs)
+            done = still.where("exact").select("token")
+            compared = done if compared is None else compared.union(done)
             turn += 1
         # inner joins only: nodes without a link would meet in one task by their null component
         nodes = self.nodes.select("sig", "first_id", "copies")

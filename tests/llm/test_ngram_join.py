@@ -131,8 +131,8 @@ def test_a_pair_leaves_from_its_first_run_only(spark):
     join = nj.NgramJoin(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), nj.Similarity(), carried=1000)
     made, real = [], join.members
 
-    def members(placed, marked, guests):
-        found = real(placed, marked, guests)
+    def members(placed, marked, exact):
+        found = real(placed, marked, exact)
         made.append([(r["a"], r["b"]) for r in found.mapInArrow(nj._pairs_of_runs(join.rule, nj._all_crossings), "a bigint, b bigint").collect()])
         return found
 
@@ -148,7 +148,7 @@ def test_guests_are_met_in_parts(guests):
     n = 9000
     rule = nj.Similarity()
     own = np.arange(n) < 40
-    rows = {"run": np.ones(n, dtype=np.int64), "token": np.ones(n, dtype=np.int64), "hot": np.ones(n, dtype=bool), "own": own, "n": np.full(n, 50, dtype=np.int32), "sig": rng.permutation(n).astype(np.int64) + 1, "p": np.zeros(n, dtype=np.int32), "component": np.arange(n)}
+    rows = {"run": np.ones(n, dtype=np.int64), "token": np.ones(n, dtype=np.int64), "hot": np.ones(n, dtype=bool), "own": own, "exact": np.ones(n, dtype=bool), "n": np.full(n, 50, dtype=np.int32), "sig": rng.permutation(n).astype(np.int64) + 1, "p": np.zeros(n, dtype=np.int32), "component": np.arange(n)}
     table = pa.table({**rows, "sketch": pa.nulls(n, pa.binary()), "before": pa.array([[]] * n, pa.list_(pa.int64()))})
     pairs = [tuple(x) for b in nj._pairs_of_runs(rule, nj._all_crossings, guests)(table.to_batches(1000)) for x in zip(*(c.to_pylist() for c in b.columns))]
     sig = rows["sig"]
