@@ -49,8 +49,9 @@ class MineConfig:
     ('materialise', which 'auto' takes), or named and conditioned again from the
     stored shard ('replay'). ``keying``: 'owner' makes one child record per owned
     item; 'pair' one per pair of owned items, whose duplicates are dropped.
-    ``kernel_budget``: growth calls after which a worker returns the rest of a
-    tree as tasks of the next generation. ``max_generations``: an error is raised
+    ``kernel_budget``: growth calls after which a worker of the recursive method
+    returns the rest of a tree as tasks of the next generation, however light
+    the tree was predicted to be (None: never). ``max_generations``: an error is raised
     if tasks are left after so many.
     """
 
@@ -69,7 +70,7 @@ class MineConfig:
     local_filter: bool = True
     max_len: int | None = None
     heap_prune: bool = False
-    kernel_budget: int | None = None
+    kernel_budget: int | None = 200_000
     max_cells: int = 4_000_000
     max_generations: int | None = None
     checkpoint_dir: str | None = None

@@ -106,19 +106,32 @@ def eclat(long: DataFrame, minsup: MinSup, max_len: int | None = None) -> DataFr
     return _text(out, index.n_txn)
 
 
-def eclat_bitmaps(long: DataFrame, minsup: MinSup) -> DataFrame:
-    """Supports of single items and pairs from bitmaps of transactions, bucket by bucket."""
+def eclat_bitmaps(long: DataFrame, minsup: MinSup, max_len: int | None = None) -> DataFrame:
+    """Vertical lists as bitmaps of transactions, bucket by bucket: patterns of one prefix join, bitmaps meet by AND.
+
+    ``tid`` is a number of at least 0; a bucket holds 32,768 of them.
+    """
+    spark = long.sparkSession
     index = build_frequency_index(long, minsup)
     numbered = long.join(index.hinted().select("item"), "item")
-    bits = numbered.groupBy("item", F.expr("bitmap_bucket_number(tid)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(tid))").alias("bits"))
-    ones = bits.groupBy("item").agg(F.sum(F.expr("bitmap_count(bits)")).alias("support")).select(F.array("item").alias("items"), "support")
-    a, b = bits.select("bucket", F.col("item").alias("x")), bits.select("bucket", F.col("item").alias("y"))
-    pairs = a.join(b, "bucket").where("x < y").select("x", "y").distinct()
-    tids = numbered.select("tid", "item")
-    both = tids.withColumnRenamed("item", "x").join(tids.withColumnRenamed("item", "y"), "tid").where("x < y").join(pairs, ["x", "y"], "left_semi")
-    marked = both.groupBy("x", "y", F.expr("bitmap_bucket_number(tid)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(tid))").alias("bits"))
-    twos = marked.groupBy("x", "y").agg(F.sum(F.expr("bitmap_count(bits)")).alias("support")).where(F.col("support") >= index.min_count).select(F.array("x", "y").alias("items"), "support")
-    return _text(ones.unionByName(twos), index.n_txn)
+    level = numbered.groupBy(F.array("item").alias("items"), F.bitmap_bucket_number("tid").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("tid")).alias("bits"))
+    level, found, k = stored(level, shared_path(spark, "bitmaps")), [], 1
+    while True:
+        counted = level.groupBy("items").agg(F.sum(F.bitmap_count("bits")).alias("support")).where(F.col("support") >= index.min_count)
+        found.append(stored(counted, shared_path(spark, "level")))
+        if not found[-1].limit(1).count() or (max_len is not None and k >= max_len):
+            break
+        kept = level.join(found[-1].select("items"), "items", "left_semi")
+        head = (F.slice("items", 1, k - 1) if k > 1 else F.array().cast("array<string>")).alias("head")
+        a = kept.select(head, "bucket", F.element_at("items", -1).alias("x"), F.col("bits").alias("a"))
+        b = kept.select(head, "bucket", F.element_at("items", -1).alias("y"), F.col("bits").alias("b"))
+        both = a.join(b, ["head", "bucket"]).where("x < y").select(F.concat("head", F.array("x", "y")).alias("items"), "bucket", F.explode(F.array("a", "b")).alias("bits"))
+        level = stored(both.groupBy("items", "bucket").agg(F.bitmap_and_agg("bits").alias("bits")), shared_path(spark, "bitmaps"))
+        k += 1
+    out = found[0]
+    for df in found[1:]:
+        out = out.unionByName(df)
+    return _text(out, index.n_txn)
 
 
 def enumerate_all(long: DataFrame, minsup: MinSup, most_items: int = 20) -> DataFrame:

@@ -290,7 +290,7 @@ class TreeWorker:
             records += len(owners)
             if self.max_len is not None and len(named) >= self.max_len:
                 continue
-            below = pruned(tree.base(i), self.min_count, "items")
+            below = tree.frequent_base(i, self.min_count)
             for f in owners:
                 if f is not None and f not in named and not any(f in p for p, _ in below):
                     continue  # no pattern of this record can hold its item

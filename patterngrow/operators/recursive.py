@@ -158,8 +158,7 @@ class RecursiveMiner:
         sized = top.groupBy("gid").agg(F.sum(F.size("path")).alias("cells"), F.max(F.size("path")).alias("depth"))
         largest = sized.agg(F.max("cells").alias("cells")).first()["cells"] or 0
         if self.delta is None:
-            base = filter_local(top, made.index.min_count, ("gid", "key")) if cfg.local_filter else top
-            self.delta = choose_delta(tree_stats(base, made.index.min_count, ("gid", "key"), nodes=False), **cfg.delta_options())
+            self.delta = choose_delta(tree_stats(top, made.index.min_count, ("gid", "key"), nodes=False), **cfg.delta_options())
         by_plan = cfg.decide == "plan" or largest >= cfg.max_cells
         if by_plan and (cfg.rebuild == "replay" or cfg.keying == "pair"):
             raise ValueError(f"rebuild='replay' and keying='pair' need workers that hold a shard; the largest has {largest} cells (max_cells = {cfg.max_cells})")

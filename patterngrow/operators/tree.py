@@ -65,6 +65,40 @@ class PrefixTree:
             node = self.next_same[node]
         return out
 
+    def frequent_base(self, item: int, min_count: int) -> list[tuple[tuple[int, ...], int]]:
+        """``base`` without the items that are infrequent in it, equal paths merged; counted before any path is made."""
+        items, parent, count, same = self.item, self.parent, self.count, self.next_same
+        counts: dict[int, int] = {}
+        node = first = self.head.get(item, -1)
+        while node >= 0:
+            w, up = count[node], parent[node]
+            while up:
+                i = items[up]
+                counts[i] = counts.get(i, 0) + w
+                up = parent[up]
+            node = same[node]
+        kept = {i for i, c in counts.items() if c >= min_count}
+        if not kept:
+            return []
+        if len(kept) == 1:
+            (i,) = kept
+            return [((i,), counts[i])]
+        merged: dict[tuple[int, ...], int] = {}
+        node = first
+        while node >= 0:
+            path, up = [], parent[node]
+            while up:
+                i = items[up]
+                if i in kept:
+                    path.append(i)
+                up = parent[up]
+            if path:
+                path.reverse()
+                key = tuple(path)
+                merged[key] = merged.get(key, 0) + count[node]
+            node = same[node]
+        return list(merged.items())
+
     def condition(self, item: int, min_count: int, prune: str = "items") -> PrefixTree:
         """The tree of the transactions with ``item``, cut before it.
 
@@ -72,8 +106,10 @@ class PrefixTree:
         also drop, until nothing changes, what cannot be in a pattern of two
         more items ('fixpoint'; the supports of single items are taken before).
         """
-        if prune != "fixpoint":
+        if prune == "none":
             return PrefixTree.from_paths(pruned(self.base(item), min_count, prune))
+        if prune == "items":
+            return PrefixTree.from_paths(self.frequent_base(item, min_count))
         paths, totals = settled(pruned(self.base(item), min_count), min_count)
         tree = PrefixTree.from_paths(paths)
         tree.exact, tree.total = tree.total == totals, totals

@@ -127,19 +127,28 @@ class GenerationDriver:
 def recursive_range_counts(df: DataFrame, column: str, most: int, low: float, high: float, path: str | None = None) -> tuple[DataFrame, list[dict]]:
     """Split [low, high) of a column in halves until each part has at most ``most`` rows.
 
-    The second divide-and-conquer method of the driver. Result rows (lo, hi, n).
-    Parts that cannot be split further (all values equal) end as they are.
+    The second divide-and-conquer method of the driver. Result rows (lo, hi, n);
+    empty parts have none. Parts that cannot be split further (all values equal)
+    end as they are. Null values are left out; values outside the range are an
+    error. At depth g a value is in part floor((v - low) / (high - low) * 2**g),
+    so rows and parts meet on a number, whatever the number of open parts.
     """
     spark = df.sparkSession
-    values = df.select(F.col(column).cast("double").alias("v"))
+    values = df.select(F.col(column).cast("double").alias("v")).where("v is not null")
+    outside = values.where((F.col("v") < low) | (F.col("v") >= high)).limit(1).count()
+    if outside:
+        raise ValueError(f"{column} has values outside [{low}, {high})")
+    width = float(high) - float(low)
 
     def step(gen: int, tasks: DataFrame) -> Step:
-        counted = values.join(F.broadcast(tasks), (F.col("v") >= F.col("lo")) & (F.col("v") < F.col("hi"))).groupBy("lo", "hi").agg(F.count("*").alias("n"), F.min("v").alias("a"), F.max("v").alias("b"))
+        parts = float(2**gen)
+        placed = values.select("v", F.floor((F.col("v") - low) / width * parts).cast("long").alias("part"))
+        counted = placed.join(tasks, "part", "left_semi").groupBy("part").agg(F.count("*").alias("n"), F.min("v").alias("a"), F.max("v").alias("b"))
         counted = stored(counted, shared_path(spark, "ranges"))
         heavy = (F.col("n") > most) & (F.col("a") < F.col("b"))
-        middle = (F.col("lo") + F.col("hi")) / 2
-        halves = counted.where(heavy).select(F.explode(F.array(F.struct(F.col("lo"), middle.alias("hi")), F.struct(middle.alias("lo"), F.col("hi")))).alias("t")).select("t.lo", "t.hi")
+        halves = counted.where(heavy).select(F.explode(F.array(F.col("part") * 2, F.col("part") * 2 + 1)).alias("part"))
         n = counted.where(heavy).count()
-        return Step(counted.where(~heavy).select("lo", "hi", "n"), halves if n else None, {"heavy": n})
+        edge = lambda k: (F.lit(float(low)) + k * width / parts).cast("double")
+        return Step(counted.where(~heavy).select(edge(F.col("part")).alias("lo"), edge(F.col("part") + 1).alias("hi"), "n"), halves if n else None, {"heavy": n})
 
-    return GenerationDriver(spark, step, path).run(spark.createDataFrame([(float(low), float(high))], "lo double, hi double"))
+    return GenerationDriver(spark, step, path).run(spark.createDataFrame([(0,)], "part long"))

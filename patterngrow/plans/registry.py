@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 
 from patterngrow.config import MineConfig, MinSup
 from patterngrow.functions.paths import path_prefixes, pattern_bound, register
-from patterngrow.operators import baselines, load, metrics, rules, shards
+from patterngrow.functions.aggregates import bounded_topk, common_items
+from patterngrow.operators import baselines, load, metrics, rules, shards, skew
 from patterngrow.operators.encode import dataset_stats, encode_paths, from_array, limit_lengths, to_transactions, weighted_paths
 from patterngrow.operators.freq import assign_groups, build_frequency_index, sketch_candidates
 from patterngrow.operators.recursive import RecursiveMiner
@@ -206,9 +207,19 @@ def _(spark, sf_dir):
     return flat(mine(ENCODINGS["page_link"](spark, sf_dir), COUNT(3), "eclat"))
 
 
-@query("eclat_bitmaps_order_brand", f"SELECT * FROM ({o.patterns_sql('order_brand', COUNT(100))}) WHERE n_items <= 2")
+@query("eclat_bitmaps_order_brand", o.patterns_sql("order_brand", COUNT(30)))
 def _(spark, sf_dir):
-    return flat(baselines.eclat_bitmaps(ENCODINGS["order_brand"](spark, sf_dir), COUNT(100)))
+    return flat(baselines.eclat_bitmaps(ENCODINGS["order_brand"](spark, sf_dir), COUNT(30)))
+
+
+# filters of the input: dates, segments, quality labels, buckets of numbers
+for _enc, _m in (("order_brand_dated", COUNT(8)), ("cust_brand_segment", COUNT(150)), ("doc_word_quality", RATIO(45, 100)), ("order_bucket", RATIO(10, 100))):
+    register_query(f"filtered_{_enc}", lambda s, d, e=_enc, m=_m: flat(mine(ENCODINGS[e](s, d), m, "recursive", q=4)), o.patterns_sql(_enc, _m))
+
+
+# the pruned form of the sharded method, which the compared system has, and more reducers than shards
+for _prune in ("none", "items", "fixpoint"):
+    register_query(f"sharded_prune_{_prune}_cust_brand", lambda s, d, p=_prune: flat(mine(ENCODINGS["cust_brand"](s, d), COUNT(800), "sharded", q=6, prune=p)), o.patterns_sql("cust_brand", COUNT(800)))
 
 
 @query("ml_fpgrowth_order_brand", o.patterns_sql("order_brand", COUNT(30)))
@@ -329,23 +340,28 @@ def _(spark, sf_dir):
     return log.groupBy("min_count").pivot("gen", [0, 1, 2, 3]).agg(F.sum("child_jobs"))
 
 
-for _enc, _ms in (("doc_word", w.SWEEP_LONG[:8]), ("order_part", w.SWEEP_ORDERS)):
+def _count_sql(enc: str, m: MinSup) -> str:
+    """(min_count, patterns, longest); of orders by parts, whose patterns are short, by joins up to length four."""
+    if enc != "order_part":
+        return f"(WITH RECURSIVE {o.pattern_ctes(enc, m)} SELECT CAST((SELECT least FROM m) AS INTEGER) AS min_count, count(*) AS patterns, coalesce(max(n_items), 0) AS longest FROM p)"
+    return f"""(WITH t AS ({ENCODING_SQL[enc]}), one AS (SELECT item FROM t GROUP BY item HAVING count(*) >= {m.n}), k AS (SELECT tid, item FROM t JOIN one USING (item)),
+      two AS (SELECT a.item AS x, b.item AS y FROM k a JOIN k b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL HAVING count(*) >= {m.n}),
+      three AS (SELECT a.item AS x, b.item AS y, c.item AS z FROM two JOIN k a ON a.item = x JOIN k b ON b.item = y AND b.tid = a.tid JOIN k c ON c.tid = a.tid AND c.item > y GROUP BY ALL HAVING count(*) >= {m.n}),
+      four AS (SELECT a.item AS x FROM three JOIN k a ON a.item = x JOIN k b ON b.item = y AND b.tid = a.tid JOIN k c ON c.tid = a.tid AND c.item = z JOIN k d ON d.tid = a.tid AND d.item > z GROUP BY a.item, b.item, c.item, d.item HAVING count(*) >= {m.n})
+      SELECT {m.n} AS min_count, (SELECT count(*) FROM one) + (SELECT count(*) FROM two) + (SELECT count(*) FROM three) + (SELECT count(*) FROM four) AS patterns,
+        CASE WHEN (SELECT count(*) FROM four) > 0 THEN 4 WHEN (SELECT count(*) FROM three) > 0 THEN 3 WHEN (SELECT count(*) FROM two) > 0 THEN 2 ELSE 1 END AS longest)"""
+
+
+for _enc, _ms in (("doc_word", w.SWEEP_LONG), ("order_part", w.SWEEP_ORDERS), ("page_link", w.SWEEP_PAGES)):
+    register_query(f"sweep_counts_{_enc}", lambda s, d, e=_enc, m=_ms: w.w_sweep_counts(s, d, e, m), " UNION ALL ".join(_count_sql(_enc, m) for m in _ms))
+
+for _name, _each in (("fixed", False), ("per_support", True)):
+    _ms = (RATIO(60, 100), RATIO(50, 100), RATIO(45, 100), RATIO(40, 100))
     register_query(
-        f"sweep_counts_{_enc}",
-        lambda s, d, e=_enc, m=_ms: w.w_sweep_counts(s, d, e, m),
-        " UNION ALL ".join(f"(WITH RECURSIVE {o.pattern_ctes(_enc, m)} SELECT CAST((SELECT least FROM m) AS INTEGER) AS min_count, count(*) AS patterns, coalesce(max(n_items), 0) AS longest FROM p)" for m in _ms)
-        if _enc == "doc_word"
-        else " UNION ALL ".join(
-            f"""(WITH t AS ({ENCODING_SQL[_enc]}), one AS (SELECT item FROM t GROUP BY item HAVING count(*) >= {m.n}), k AS (SELECT tid, item FROM t JOIN one USING (item)),
-            two AS (SELECT a.item AS x, b.item AS y FROM k a JOIN k b ON a.tid = b.tid AND a.item < b.item GROUP BY ALL HAVING count(*) >= {m.n}),
-            three AS (SELECT a.item AS x, b.item AS y, c.item AS z FROM two JOIN k a ON a.item = x JOIN k b ON b.item = y AND b.tid = a.tid JOIN k c ON c.tid = a.tid AND c.item > y GROUP BY ALL HAVING count(*) >= {m.n}),
-            four AS (SELECT a.item AS x FROM three JOIN k a ON a.item = x JOIN k b ON b.item = y AND b.tid = a.tid JOIN k c ON c.tid = a.tid AND c.item = z JOIN k d ON d.tid = a.tid AND d.item > z GROUP BY a.item, b.item, c.item, d.item HAVING count(*) >= {m.n})
-            SELECT {m.n} AS min_count, (SELECT count(*) FROM one) + (SELECT count(*) FROM two) + (SELECT count(*) FROM three) + (SELECT count(*) FROM four) AS patterns,
-              CASE WHEN (SELECT count(*) FROM four) > 0 THEN 4 WHEN (SELECT count(*) FROM three) > 0 THEN 3 WHEN (SELECT count(*) FROM two) > 0 THEN 2 ELSE 1 END AS longest)"""
-            for m in _ms
-        ),
+        f"sweep_methods_{_name}_doc_word",
+        lambda s, d, m=_ms, x=_each: w.w_sweep_rows(s, d, "doc_word", m, x, q=8, k=5),
+        " UNION ALL ".join(f"(SELECT 'doc_word' AS enc, (WITH RECURSIVE {o.pattern_ctes('doc_word', m)} SELECT CAST(least AS INTEGER) FROM m) AS minsup, count(*) AS rows, CAST(1 AS BIGINT) AS results FROM ({o.topk_sql('doc_word', m, 5)}))" for m in _ms),
     )
-
 _DELTAS = (2, 3, 5, 8, 12, 10**6)
 register_query(
     "delta_sweep_cust_brand",
@@ -360,7 +376,14 @@ register_query("delta_sweep_doc_word", lambda s, d: w.w_delta_sweep(s, d, "doc_w
     for x in (3, 5, 8, 12, 20, 10**6)
 ))
 register_query("group_sweep_doc_word", lambda s, d: w.w_group_sweep(s, d, "doc_word", RATIO(40, 100), (1, 10, 50)).select("q", "tasks", "longest", "median", "total"))
-register_query("shape_vs_size", w.w_shape_vs_size)
+register_query(
+    "shape_vs_size",
+    w.w_shape_vs_size,
+    " UNION ALL ".join(
+        f"(SELECT '{e}' AS enc, n AS records, patterns, round(patterns * 1000 / n, 6) AS per_1000 FROM {_count_sql(e, m)}, (SELECT count(DISTINCT tid) AS n FROM ({ENCODING_SQL[e]})))"
+        for e, m in (("doc_word", RATIO(30, 100)), ("order_part", COUNT(2)))
+    ),
+)
 register_query("box_stats_tasks", lambda s, d: w.w_box(s, d, "page_link", COUNT(3), 8, 3, "calls"))
 _LOG = [(g, float(v)) for g, v in ((0, 1), (0, 2), (0, 3), (0, 4), (0, 100), (1, 5), (1, 5), (1, 6), (1, 50))]
 
@@ -666,11 +689,62 @@ def _(spark, sf_dir):
     return days.select("event_type", "day", F.sum("n").over(week).alias("week"))
 
 
-@query("recursive_range_counts", "SELECT count(*) AS rows FROM lineitem WHERE l_extendedprice >= 0 AND l_extendedprice < 1048576")
+@query(
+    "recursive_range_counts",
+    """WITH RECURSIVE v AS MATERIALIZED (SELECT l_extendedprice AS v FROM lineitem),
+    p AS (SELECT 0.0::DOUBLE AS lo, 1048576.0::DOUBLE AS hi, (SELECT count(*) FROM v) AS n
+      UNION ALL SELECT h.lo, h.hi, (SELECT count(*) FROM v WHERE v >= h.lo AND v < h.hi) AS n
+        FROM (SELECT unnest([{'lo': lo, 'hi': (lo + hi) / 2}, {'lo': (lo + hi) / 2, 'hi': hi}]) AS h FROM p WHERE n > 5000))
+    SELECT lo, hi, n FROM p WHERE n BETWEEN 1 AND 5000""",
+)
 def _(spark, sf_dir):
-    """The second divide-and-conquer method: the parts partition the table."""
+    """The second divide-and-conquer method: the parts of at most 5,000 rows."""
     parts, _ = recursive_range_counts(read(spark, sf_dir, "lineitem", ["l_extendedprice"]), "l_extendedprice", 5000, 0.0, 1048576.0)
-    return parts.agg(F.sum("n").alias("rows"))
+    return parts
+
+
+# uneven keys, Arrow functions, observed figures
+
+@query("salted_join_segments", "SELECT c_mktsegment, count(*) AS lines, sum(CAST(o_totalprice * 100 AS BIGINT)) AS cents FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def _(spark, sf_dir):
+    """Orders of customers with a bound of ten rows a task and key, so that most keys count as hot."""
+    orders = read(spark, sf_dir, "orders", ["o_custkey", "o_totalprice"]).withColumnRenamed("o_custkey", "c_custkey")
+    joined = skew.salted_join(orders, read(spark, sf_dir, "customer", ["c_custkey", "c_mktsegment"]), "c_custkey", 10)
+    return joined.groupBy("c_mktsegment").agg(F.count("*").alias("lines"), F.sum(F.round(F.col("o_totalprice") * 100).cast("long")).alias("cents"))
+
+
+@query("salted_count_events", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def _(spark, sf_dir):
+    return skew.salted_count(read(spark, sf_dir, "events", ["event_type"]), ["event_type"])
+
+
+_TOP3 = f"WITH RECURSIVE {o.pattern_ctes('order_brand', COUNT(60))}, x AS (SELECT n_items, pattern, row_number() OVER (PARTITION BY n_items ORDER BY support DESC, pattern) AS k FROM p) SELECT n_items, string_agg(pattern, ',' ORDER BY k) AS best FROM x WHERE k <= 3 GROUP BY n_items"
+
+
+@query("bounded_topk_order_brand", _TOP3)
+def _(spark, sf_dir):
+    """A grouped aggregate over Arrow: the three best patterns of each length."""
+    found = _brands(spark, sf_dir)[0]
+    return found.groupBy("n_items").agg(bounded_topk(3)("pattern", "support").alias("best")).select("n_items", F.array_join("best", ",").alias("best"))
+
+
+@query("common_items_order_brand", f"WITH t AS ({ENCODING_SQL['order_brand']}), k AS (SELECT tid, list(item) AS items FROM t GROUP BY tid) SELECT a.tid, CAST(len(list_intersect(a.items, b.items)) AS BIGINT) AS common FROM k a JOIN k b ON b.tid = a.tid + 1")
+def _(spark, sf_dir):
+    """A scalar function over Arrow: brands that an order shares with the next one."""
+    orders = ENCODINGS["order_brand"](spark, sf_dir).groupBy("tid").agg(F.collect_list("item").alias("items"))
+    after = orders.select((F.col("tid") - 1).alias("tid"), F.col("items").alias("next"))
+    return orders.join(after, "tid").select("tid", common_items("items", "next").alias("common"))
+
+
+@query("observed_encoding_order_brand", f"WITH t AS ({ENCODING_SQL['order_brand']}) SELECT count(*) AS rows, count(DISTINCT item) AS items FROM t")
+def _(spark, sf_dir):
+    """Figures of a pass that is made anyway, taken from it by an observation."""
+    from pyspark.sql import Observation
+
+    seen = Observation()
+    long = ENCODINGS["order_brand"](spark, sf_dir).observe(seen, F.count("*").alias("rows"), F.size(F.collect_set("item")).alias("items"))
+    stored(long, shared_path(spark, "observed"))
+    return spark.createDataFrame([(seen.get["rows"], seen.get["items"])], "rows long, items long")
 
 
 @query("to_transactions_mail", f"WITH t AS ({ENCODING_SQL['doc_mail']}) SELECT item, count(*) AS support FROM t GROUP BY item")

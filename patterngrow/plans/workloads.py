@@ -1,7 +1,8 @@
 """The experiments on the given tables: each returns a DataFrame of its figures.
 
-``w_sweep`` times both methods and is what bench.py runs; the others have
-results that do not depend on the clock.
+``timed_runs`` times both methods at one threshold and is what bench.py runs;
+``w_sweep`` makes a table of such runs. The others have results that do not
+depend on the clock.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ from pyspark.sql import functions as F
 from patterngrow.config import MineConfig, MinSup
 from patterngrow.operators import load, metrics
 from patterngrow.operators.encode import dataset_stats, encode_paths, weighted_paths
-from patterngrow.operators.freq import assign_groups, build_frequency_index
+from patterngrow.operators.freq import assign_groups, build_frequency_index, count_transactions
 from patterngrow.operators.recursive import RecursiveMiner
 from patterngrow.operators.sharded import ShardedMiner
 from patterngrow.operators.shards import build_shards
@@ -90,25 +91,53 @@ def _run(method: str, long: DataFrame, minsup: MinSup, delta: int | None, **opti
     return time.perf_counter() - began, n, miner
 
 
-def lowest_delta(long: DataFrame, minsup: MinSup, q: int) -> int:
+def lowest_delta(long: DataFrame, minsup: MinSup, q: int, policy: str = "round_robin") -> int:
     """Median kept depth of the top trees at the lowest threshold, held for the sweep."""
-    index = assign_groups(build_frequency_index(long, minsup), q)
+    index = assign_groups(build_frequency_index(long, minsup), q, policy)
     shards = build_shards(weighted_paths(encode_paths(long, index)), index)
     return load.choose_delta(load.tree_stats(shards, index.min_count, nodes=False))
 
 
-def w_sweep(spark: SparkSession, sf_dir: str, enc: str, thresholds, q: int = 50, methods=("sharded", "recursive"), delta: int | None = None, per_support: bool = False, **options) -> DataFrame:
-    """Rows (enc, minsup, method, seconds, patterns) of both methods at every threshold."""
+def timed_runs(long: DataFrame, minsup: MinSup, delta: int | None, reps: int, enough: float, k: int, **options) -> dict[str, dict]:
+    """Both methods to their best ``k`` per item: mean and single wall times, the rows, the run log, growth seconds.
+
+    A method whose runs take ``enough`` seconds together is not run again.
+    """
+    out = {}
+    for method, make in (("sharded", ShardedMiner), ("recursive", RecursiveMiner)):
+        runs: list[float] = []
+        while len(runs) < reps and (not runs or sum(runs) < enough):
+            miner = make(MineConfig(minsup, delta=delta, k=k, **options))
+            began = time.perf_counter()
+            rows = miner.topk(long).collect()  # at most k rows an item
+            runs.append(time.perf_counter() - began)
+        spent = miner.tasklog.agg(F.max("seconds").alias("longest"), F.sum("seconds").alias("total")).first()
+        out[method] = {"mean": sum(runs) / len(runs), "runs": runs, "rows": sorted(map(tuple, rows)), "log": getattr(miner, "genlog", []), "longest": spent["longest"] or 0.0, "total": spent["total"] or 0.0}
+    return out
+
+
+def w_sweep(spark: SparkSession, sf_dir: str, enc: str, thresholds, q: int = 50, delta: int | None = None, per_support: bool = False, reps: int = 1, k: int = 50, **options) -> DataFrame:
+    """Rows (enc, minsup, method, seconds, patterns) of both methods at every threshold.
+
+    ``per_support`` chooses delta anew at each threshold instead of holding that of the lowest one.
+    """
     long = stored(encoded(spark, sf_dir, enc), shared_path(spark, "transactions"))
-    fixed = delta if delta is not None or per_support else lowest_delta(long, min(thresholds, key=lambda m: m.resolve(10**6)), q)
+    policy = options.get("groups", "round_robin")
+    fixed = delta if delta is not None or per_support else lowest_delta(long, min(thresholds, key=lambda m: m.resolve(10**6)), q, policy)
     rows = []
+    n_txn = count_transactions(long)
     for minsup in thresholds:
-        for method in methods:
-            seconds, n, miner = _run(method, long, minsup, fixed, q=q, **options)
-            rows.append((enc, miner.index.min_count, method, seconds, n))
+        for method, run in timed_runs(long, minsup, fixed, reps, float("inf"), q=q, k=k, **options).items():
+            rows.append((enc, minsup.resolve(n_txn), method, run["mean"], len(run["rows"])))
     return metrics.times_table(spark, rows)
 
 
+def w_sweep_rows(spark: SparkSession, sf_dir: str, enc: str, thresholds, per_support: bool = False, **options) -> DataFrame:
+    """What of ``w_sweep`` does not depend on the clock: (enc, minsup, rows) where both methods agree."""
+    times = w_sweep(spark, sf_dir, enc, thresholds, per_support=per_support, **options)
+    return times.groupBy("enc", "minsup").agg(F.min("patterns").alias("rows"), F.countDistinct("patterns").alias("results"))
+
+
 def w_sweep_counts(spark: SparkSession, sf_dir: str, enc: str, thresholds, method: str = "sharded", q: int = 16) -> DataFrame:
     """(min_count, patterns, longest) per threshold: how the output explodes as support falls."""
     long = stored(encoded(spark, sf_dir, enc), shared_path(spark, "transactions"))

@@ -98,8 +98,34 @@ def emb_dim(spark, sf_dir, top: int = 8):
     return from_array(emb, "vec_id", F.transform(F.slice(ranked, 1, top), lambda s: s["i"]))
 
 
+def order_brand_dated(spark, sf_dir, first: str = "1996-01-01", past: str = "1997-01-01"):
+    """``order_brand`` of the orders of a range of dates; the range reaches the scan."""
+    orders = load(spark, sf_dir, "orders", ["o_orderkey", "o_orderdate"]).where(F.col("o_orderdate").between(first, past) & (F.col("o_orderdate") < past))
+    return order_brand(spark, sf_dir).join(orders, F.col("tid") == F.col("o_orderkey"), "left_semi")
+
+
+def cust_brand_segment(spark, sf_dir, segment: str = "BUILDING"):
+    """``cust_brand`` of the customers of one market segment."""
+    customers = load(spark, sf_dir, "customer", ["c_custkey", "c_mktsegment"]).where(F.col("c_mktsegment") == segment)
+    return cust_brand(spark, sf_dir).join(customers, F.col("tid") == F.col("c_custkey"), "left_semi")
+
+
+def doc_word_quality(spark, sf_dir):
+    """``doc_word`` of the documents labelled as good."""
+    good = load(spark, sf_dir, "labels", ["doc_id", "quality"]).where("quality = 1")
+    return doc_word(spark, sf_dir).join(good, F.col("tid") == F.col("doc_id"), "left_semi")
+
+
+def order_bucket(spark, sf_dir):
+    """Orders as sets of buckets of quantity and discount of their lines."""
+    lines = _lines(spark, sf_dir, ("l_orderkey", "l_quantity", "l_discount", "l_returnflag"))
+    size = F.when(F.col("l_quantity") < 10, "few").when(F.col("l_quantity") < 30, "some").otherwise("many")
+    off = F.concat(F.lit("off"), F.floor(F.col("l_discount") * 100 / 4).cast("string"))
+    return to_transactions(lines.select("l_orderkey", F.explode(F.array(size, off, F.concat(F.lit("flag"), "l_returnflag"))).alias("item")), "l_orderkey", "item")
+
+
 Encoding = Callable[[SparkSession, str], DataFrame]
-ENCODINGS: dict[str, Encoding] = {f.__name__: f for f in (toy, order_brand, order_type, order_supp, order_part, cust_brand, cust_part, user_day, user_hour, page_link, doc_word, doc_mail, conv_word, emb_dim)}
+ENCODINGS: dict[str, Encoding] = {f.__name__: f for f in (toy, order_brand, order_type, order_supp, order_part, cust_brand, cust_part, user_day, user_hour, page_link, doc_word, doc_mail, conv_word, emb_dim, order_brand_dated, cust_brand_segment, doc_word_quality, order_bucket)}
 
 _WORDS = r"SELECT DISTINCT {tid} AS tid, item FROM (SELECT {tid}, unnest(regexp_split_to_array(lower(text), '[^\p{{L}}\p{{N}}]+')) AS item FROM {table}) WHERE item <> ''"
 _LINE_PART = "lineitem JOIN part ON l_partkey = p_partkey"
@@ -120,3 +146,10 @@ ENCODING_SQL: dict[str, str] = {
     "conv_word": _WORDS.format(tid="conv_id", table="conversations"),
     "emb_dim": "SELECT vec_id AS tid, CAST(i AS VARCHAR) AS item FROM (SELECT vec_id, i, row_number() OVER (PARTITION BY vec_id ORDER BY x DESC, i) AS k FROM (SELECT vec_id, unnest(embedding) AS x, unnest(range(len(embedding))) AS i FROM embeddings)) WHERE k <= 8",
 }
+ENCODING_SQL |= {
+    "order_brand_dated": f"SELECT * FROM ({ENCODING_SQL['order_brand']}) WHERE tid IN (SELECT o_orderkey FROM orders WHERE o_orderdate >= TIMESTAMP '1996-01-01' AND o_orderdate < TIMESTAMP '1997-01-01')",
+    "cust_brand_segment": f"SELECT * FROM ({ENCODING_SQL['cust_brand']}) WHERE tid IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')",
+    "doc_word_quality": f"SELECT * FROM ({ENCODING_SQL['doc_word']}) WHERE tid IN (SELECT doc_id FROM labels WHERE quality = 1)",
+    "order_bucket": """SELECT DISTINCT l_orderkey AS tid, unnest([CASE WHEN l_quantity < 10 THEN 'few' WHEN l_quantity < 30 THEN 'some' ELSE 'many' END,
+      'off' || CAST(floor(l_discount * 100 / 4) AS BIGINT), 'flag' || l_returnflag]) AS item FROM lineitem""",
+}

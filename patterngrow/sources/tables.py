@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -25,13 +26,16 @@ def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None
 
 
 def checkpoint_root(spark: SparkSession) -> str:
-    """The folder that the session names for checkpoints; a local one only without it."""
+    """The folder that the session names for checkpoints; only in local mode one of this machine is made."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        root = held.get() if held.isDefined() else f"file://{tempfile.mkdtemp(prefix='patterngrow-')}"
-        if not held.isDefined():
-            spark.sparkContext.setCheckpointDir(root)
+        root = held.get() if held.isDefined() else None
+    if not root:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        root = f"file://{tempfile.mkdtemp(prefix='patterngrow-')}"
+        spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
 
 
