@@ -18,6 +18,8 @@ an empty table gives no segment; columns other than doc_id and text are ignored.
 
 from __future__ import annotations
 
+import json
+import os
 import re
 import struct
 import zlib
@@ -86,23 +88,54 @@ def word_starts(c: np.ndarray, kind: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return at[begins], np.concatenate([at[1:], [n]])[begins] if len(at) else at
 
 
+# What the tokenizer files say whose words ``word_starts`` finds.
+NORMAL_FORM = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
+WORD_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
+def splits_by_word(read: dict) -> bool:
+    """Whether the normaliser and the splitter of a tokenizer file are those of the word path, and ids follow from words."""
+    steps = (read.get("normalizer") or {}).get("normalizers")
+    splits = (read.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
+    first = splits[0]
+    return (
+        steps == NORMAL_FORM
+        and first.get("type") == "Split"
+        and first.get("pattern") == {"Regex": WORD_SPLIT}
+        and first.get("invert") is True
+        and all(x.get("type") == "ByteLevel" and not x.get("use_regex", True) and not x.get("add_prefix_space", True) for x in splits[1:])
+        and (read.get("model") or {}).get("type") == "BPE"
+        and (read.get("model") or {}).get("dropout") is None
+    )
+
+
 class WordEncoder:
     """Encodes texts with a tokenizer file; its words are encoded once and kept.
 
     The word path needs a tokenizer that lower-cases, drops white space and
-    splits words as ``word_starts`` does; it checks itself on some texts
-    against the library and is given up if they differ. Words are told apart by
-    64-bit hashes.
+    splits words as ``word_starts`` does. Whether it does is read from the file,
+    and checked on some texts against the library; else all texts go whole
+    through the library, as do texts that hold an added token of the file. Words
+    are told apart by 64-bit hashes.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            read = json.load(f)
+        added = sorted({t["content"] for t in read.get("added_tokens") or [] if t["content"]})
+        self.added = re.compile("|".join(map(re.escape, added)), re.IGNORECASE) if added else None
+        shared = os.path.commonprefix(added)
+        self.mark = shared if shared.lower() == shared.upper() else ""  # part of every added token, in any case
         self.table = WordTable()
         self.kinds = _class_table()
         probe = ["The word's 3rd, it'll ÉTÉ naïve-test 12½ ß", "a\tb\r\nc?!'d", "", "x" * 50]
-        self.by_word = self._by_word(probe) == self._whole(probe)
+        self.by_word = splits_by_word(read) and self._by_word(probe) == self._whole(probe)
+
+    def _simple(self, text: str) -> bool:
+        return bool(_SIMPLE.fullmatch(text)) and not (self.added and self.mark in text and self.added.search(text))
 
     def _words(self, words: list[str], together: int = 200) -> list[np.ndarray]:
         """Ids of words: several in one text, which the library splits at the blanks again."""
@@ -149,7 +182,7 @@ class WordEncoder:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         if not self.by_word:
             return self._whole(texts)
-        simple = [bool(_SIMPLE.fullmatch(t)) and "<|" not in t for t in texts]
+        simple = [self._simple(t) for t in texts]
         out: list[bytes] = [b""] * len(texts)
         for way, chosen in ((self._by_word, True), (self._whole, False)):
             where = [i for i, s in enumerate(simple) if s is chosen]

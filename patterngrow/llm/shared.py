@@ -8,6 +8,7 @@ loses nothing that was written.
 from __future__ import annotations
 
 import ctypes
+import re
 import tempfile
 import uuid
 
@@ -17,12 +18,14 @@ from pyspark.sql import functions as F
 
 
 def checkpoint_root(spark: SparkSession) -> str:
-    """The shared folder; only where the session names none (tests), a local one."""
+    """The shared folder; only in local mode, where the session names none (tests), one of this machine."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = held.get() if held.isDefined() else None
     if not root:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = f"file://{tempfile.mkdtemp(prefix='patterngrow-')}"
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")

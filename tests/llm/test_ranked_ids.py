@@ -67,3 +67,27 @@ def test_whole_table(spark, path):
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     got = sorted([tuple(r) for r in ri.RankedStore.write(docs, path, 2).read().collect()], key=lambda r: r[1])
     assert got == brute([tuple(r) for r in docs.select("doc_id", "text").collect()], path)
+
+
+def test_another_added_token_goes_through_the_library(path, tmp_path):
+    """A file with one more added token, in any case, and a file that splits otherwise."""
+    import json
+
+    read = json.load(open(path, encoding="utf-8"))
+    read["added_tokens"].append({"id": 49408, "content": "[MASK]", "single_word": False, "lstrip": False, "rstrip": False, "normalized": False, "special": True})
+    more = tmp_path / "more.json"
+    more.write_text(json.dumps(read), encoding="utf-8")
+    encoder = ri.WordEncoder(str(more))
+    texts = ["a [MASK] b", "plain words", "[mask]", "<|endoftext|> x", "<| y"]
+    assert encoder.by_word and encoder.encode(texts) == encoder._whole(texts) and 49408 in np.frombuffer(encoder.encode(texts)[0], "<u4")
+    read["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"] = "[a-z]+"
+    other = tmp_path / "other.json"
+    other.write_text(json.dumps(read), encoding="utf-8")
+    encoder = ri.WordEncoder(str(other))
+    assert not encoder.by_word and encoder.encode(texts) == encoder._whole(texts)
+
+
+def test_ten_thousand_documents(spark, path):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    got = sorted([tuple(r) for r in ri.RankedStore.write(docs, path, 2).read().collect()], key=lambda r: r[1])
+    assert got == brute([tuple(r) for r in docs.select("doc_id", "text").collect()], path)
