@@ -74,28 +74,24 @@ class RecursiveMiner:
             mined = mine_groups_of(base, index, worker, top=gen == 0)
         rows = mined.withColumn("gen", F.lit(gen))
 
-        def log(done: DataFrame) -> dict:
-            kind = F.col("kind")
-            count = lambda k: F.count(F.when(kind == k, 1))
-            got = done.where("kind <> 'p'").agg(
-                count("h").alias("heavy"), count("l").alias("light"), count("t").alias("next_rows"), F.sum(F.when(kind == "h", F.col("support"))).alias("child_rows"), F.sum(F.when(kind != "t", F.col("cells"))).alias("cells"),
-                F.sum(F.when(kind == "t", F.coalesce(F.size("path"), F.lit(0)).cast("long"))).alias("paths"), F.sum(F.when((kind == "t") & F.col("path").isNull(), F.size("key").cast("long"))).alias("names"),
-                F.countDistinct(F.when(kind == "h", F.col("gid"))).alias("shards"),
-            ).first()
-            return {
-                "tasks": got["heavy"] + got["light"],
-                "heavy": got["heavy"],
-                "light": got["light"],
-                "child_rows": got["child_rows"] or 0,
-                # the top level may start one child job per heavy tree, later tasks one each that wrote records
-                "child_jobs": got["heavy"],
-                "cells": got["cells"] or 0,
-                # ranks written for the children: their paths, or their names alone
-                "child_cells": (got["names"] or 0) if replay else max(got["paths"] or 0, 0),
-                "next_rows": got["next_rows"],
-            }
-
-        return Step(rows, None, log, tagged=True)
+        kind = F.col("kind")
+        count = lambda k, name: F.count(F.when(kind == k, 1)).alias(name)
+        total = lambda where, c, name: F.coalesce(F.sum(F.when(where, c.cast("long"))), F.lit(0)).alias(name)
+        figures = [
+            count("h", "heavy"),
+            count("l", "light"),
+            count("t", "next_rows"),
+            total(kind == "h", F.col("support"), "child_rows"),
+            total(kind != "t", F.col("cells"), "cells"),
+            # ranks written for the children: their paths, or their names alone
+            total(kind == "t", F.size("key") if replay else F.size("path"), "child_cells"),
+        ]
+
+        def log(seen: dict) -> dict:
+            # the top level may start one child job per heavy tree, later tasks one each that wrote records
+            return {**seen, "tasks": seen["heavy"] + seen["light"], "child_jobs": seen["heavy"]}
+
+        return Step(rows, None, log, figures)
 
     def _replayed(self, made: Prepared, tasks: DataFrame, worker) -> DataFrame:
         """Each part of a shard's tasks gets the shard's paths once; parts follow the number of tasks.
@@ -144,19 +140,19 @@ class RecursiveMiner:
                 # a child that has no frequent item left has no task
                 kept = filter_local(materialise_paths(base, grown), least, ("gid", "key"))
                 out = out.unionByName(kept.select(*[{**none, "kind": F.lit("t"), "gid": F.col("gid"), "key": F.col("key"), "path": F.col("path"), "w": F.col("w")}[c].alias(c) for c in names]))
-        rows = (spark.createDataFrame([], MINED) if out is None else out).withColumn("gen", F.lit(gen))
-
-        def log(done: DataFrame) -> dict:
-            left = done.where("kind = 't'").agg(F.count("*").alias("n"), F.sum(F.size("path")).alias("cells")).first()
-            return {"tasks": tasks, "heavy": n_heavy, "light": tasks - n_heavy, "child_rows": records, "child_jobs": n_heavy, "cells": int(totals["cells"] or 0), "child_cells": left["cells"] or 0, "next_rows": left["n"]}
-
-        return Step(rows, None, log, tagged=True)
+        figures = {"tasks": tasks, "heavy": n_heavy, "light": tasks - n_heavy, "child_rows": records, "child_jobs": n_heavy, "cells": int(totals["cells"] or 0)}
+        if out is None:
+            return Step(spark.createDataFrame([], MINED).withColumn("gen", F.lit(gen)), None, {**figures, "child_cells": 0})
+        kind = F.col("kind")
+        seen = [F.count(F.when(kind == "t", 1)).alias("next_rows"), F.coalesce(F.sum(F.when(kind == "t", F.size("path"))), F.lit(0)).cast("long").alias("child_cells")]
+        return Step(out.withColumn("gen", F.lit(gen)), None, lambda got: {**figures, **got}, seen)
 
     def _steps(self, made: Prepared, top: DataFrame):
         """The step function of a run from the shards ``top``; fixes ``delta`` first."""
         cfg = self.cfg
-        sized = top.groupBy("gid").agg(F.sum(F.size("path")).alias("cells"), F.max(F.size("path")).alias("depth"))
-        largest = sized.agg(F.max("cells").alias("cells")).first()["cells"] or 0
+        largest = made.cells  # of all shards together
+        if largest >= cfg.max_cells:
+            largest = top.groupBy("gid").agg(F.sum(F.size("path")).alias("cells")).agg(F.max("cells").alias("cells")).first()["cells"] or 0
         if self.delta is None:
             self.delta = choose_delta(tree_stats(top, made.index.min_count, ("gid", "key"), nodes=False), **cfg.delta_options())
         by_plan = cfg.decide == "plan" or largest >= cfg.max_cells

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from patterngrow.config import MineConfig
@@ -58,7 +58,10 @@ class Prepared:
         encoded = weighted_paths(encode_paths(long, index))
         q = cfg.q or choose_groups(encoded, index.n_items)
         self.index = assign_groups(index, q, cfg.groups)
-        self.shards = stored(build_shards(encoded, self.index), shared_path(self.spark, "shards"))
+        seen = Observation()
+        made = build_shards(encoded, self.index).observe(seen, F.coalesce(F.sum(F.size("path").cast("long")), F.lit(0)).alias("cells"))
+        self.shards = stored(made, shared_path(self.spark, "shards"))
+        self.cells: int = seen.get["cells"] if self.index.n_items else 0
 
     def base(self) -> DataFrame:
         return self.shards.select("gid", F.lit(None).cast("int").alias("owner"), F.array().cast("array<int>").alias("key"), "path", "w")

@@ -14,7 +14,7 @@ import json
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from patterngrow.sources.tables import shared_path, stored
@@ -24,15 +24,16 @@ from patterngrow.sources.tables import shared_path, stored
 class Step:
     """What a generation made. ``log`` holds plain numbers for the run log.
 
-    A step that makes results and tasks in one pass gives both as ``results``
-    with ``tagged``: rows with kind 't' are the tasks. Then ``log`` is a function
-    of the stored rows, and its ``next_rows`` is the number of tasks' rows.
+    A step that makes results and tasks in one pass gives both as ``results``,
+    tagged: rows with kind 't' are the tasks. It names ``figures`` (aggregates)
+    that are observed while the rows are written, and ``log`` is a function of
+    them whose ``next_rows`` is the number of tasks' rows.
     """
 
     results: DataFrame
     tasks: DataFrame | None
-    log: dict | Callable[[DataFrame], dict] = field(default_factory=dict)
-    tagged: bool = False
+    log: dict | Callable[[dict], dict] = field(default_factory=dict)
+    figures: list[Column] | None = None
 
 
 @dataclass
@@ -93,19 +94,20 @@ class GenerationDriver:
                 fs, where = self._fs(f"gen={gen}")
                 fs.delete(where, True)  # half of a generation
                 made = self.step(gen, tasks)
-                results = stored(made.results, f"{at}/results")
+                seen = Observation() if made.figures else None
+                results = stored(made.results.observe(seen, *made.figures) if seen else made.results, f"{at}/results")
                 last = self.max_generations is not None and gen - first + 1 >= self.max_generations
-                if made.tagged:
-                    log = made.log(results)
+                if seen:
+                    log = made.log(seen.get)
                     left = last and log["next_rows"]
                 else:
                     left = last and made.tasks is not None and not made.tasks.isEmpty()
                 if left:
                     raise RuntimeError(f"tasks are left after max_generations = {self.max_generations} generations; their results would be missing")
-                if not made.tagged:
+                if not seen:
                     more = made.tasks is not None and not last
                     log = {**made.log, "next_rows": stored(made.tasks, f"{at}/tasks").count() if more else 0}
-                done = {"gen": gen, **log, "tagged": made.tagged}
+                done = {"gen": gen, **log, "tagged": seen is not None}
                 self._finish(gen, done)
             else:
                 results = self.spark.read.parquet(f"{at}/results")
