@@ -172,14 +172,24 @@ class ExtendibleIndex:
     entries: DataFrame
 
 
-def build_index(docs: DataFrame, bucket_keys: int = 50_000, max_depth: int = 14, combine_bytes: int = 16 << 20) -> ExtendibleIndex:
-    """Index all rows of ``docs`` (doc_id, key, text: no nulls in text)."""
+def depth_for(rows: int, bucket_keys: int, most: int = 20) -> int:
+    """Bits that a directory of so many keys may need: four beyond an even split, at most ``most``."""
+    return min(max((-(-rows // max(bucket_keys, 1))).bit_length() + 4, 4), most)
+
+
+def build_index(docs: DataFrame, bucket_keys: int = 50_000, max_depth: int | None = None, combine_bytes: int = 16 << 20) -> ExtendibleIndex:
+    """Index all rows of ``docs`` (doc_id, key, text: no nulls in text).
+
+    ``max_depth`` bounds the directory (None: by the number of rows, up to a
+    million slots, which is all that comes to the driver).
+    """
     spark = docs.sparkSession
+    if max_depth is None:
+        max_depth = depth_for(docs.count(), bucket_keys)
     top = F.shiftrightunsigned(F.col("key"), 64 - max_depth)
-    counted = docs.select("key").distinct().groupBy(top.alias("slot")).count()
+    counted = docs.select("key").distinct().groupBy(top.alias("slot")).count().toArrow()  # 2**max_depth rows at most
     histogram = np.zeros(1 << max_depth, dtype=np.int64)
-    for row in counted.collect():  # 2**max_depth rows at most
-        histogram[row["slot"]] = row["count"]
+    histogram[counted["slot"].to_numpy()] = counted["count"].to_numpy()
     directory = grow_directory(histogram, bucket_keys)
     owners = min(directory.n_buckets, max(4 * shuffle_width(spark), 1))
     per_owner = -(-directory.n_buckets // owners)

@@ -92,16 +92,61 @@ def _sets(batch: pa.RecordBatch, rule: Similarity) -> Iterator[np.ndarray]:
     return shingle_sets(batch.column("text"), rule.words, blank_separators(), ascii_lower_table())
 
 
-#: Classes of n-grams by the top bits of their hash, which the suffix filter counts.
-CLASSES = 64
-_PIVOTS = np.arange(1, CLASSES, dtype=np.uint64) << np.uint64(64 - 6)
+#: Classes of n-grams by the top bits of their hash, which the suffix filter counts: one for about four
+#: n-grams of a set, but so many at least and at most; places in runs carry at most ``RUN_CLASSES``.
+LEAST_CLASSES, MOST_CLASSES, RUN_CLASSES = 64, 2048, 256
 
 
 def sketch(s: np.ndarray) -> bytes | None:
-    """How many of a set's n-grams fall in each class; None if a count is too large to store."""
-    at = np.searchsorted(s, _PIVOTS)
-    counts = np.diff(at, prepend=0, append=len(s))
-    return counts.astype("<u2").tobytes() if counts.max() < 1 << 16 else None
+    """How many of a set's n-grams fall in each class, a byte each; None if a count is too large to store."""
+    bits = min(max(LEAST_CLASSES, len(s) // 4), MOST_CLASSES).bit_length() - 1
+    counts = np.bincount((s >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
+    return counts.astype(np.uint8).tobytes() if counts.max() < 256 else None
+
+
+def coarse(counts: bytes | None, most: int = RUN_CLASSES) -> bytes | None:
+    """The same counts over at most ``most`` classes."""
+    if counts is None or len(counts) <= most:
+        return counts
+    folded = np.frombuffer(counts, np.uint8).reshape(most, -1).sum(axis=1)
+    return folded.astype(np.uint8).tobytes() if folded.max() < 256 else None
+
+
+class Sketches:
+    """Class counts of some sets; sets of different numbers of classes meet at the smaller one."""
+
+    def __init__(self, items: list[bytes | None]):
+        self.classes = np.array([0 if x is None else len(x) for x in items], dtype=np.int64)
+        self.flat = np.frombuffer(b"".join(x for x in items if x is not None), np.uint8)
+        self.at = np.cumsum(self.classes) - self.classes
+        self.levels: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+    def level(self, classes: int) -> tuple[np.ndarray, np.ndarray]:
+        """(counts by ``classes`` classes of all sets that have as many, place of each set among them)."""
+        if classes not in self.levels:
+            place, parts, n = np.full(len(self.classes), -1), [], 0
+            for c in np.unique(self.classes[self.classes >= classes]).tolist():
+                rows = np.flatnonzero(self.classes == c)
+                whole = self.flat[self.at[rows][:, None] + np.arange(c)[None, :]]
+                parts.append(whole.reshape(len(rows), classes, c // classes).sum(axis=2, dtype=np.uint16))
+                place[rows] = n + np.arange(len(rows))
+                n += len(rows)
+            self.levels[classes] = np.concatenate(parts), place
+        return self.levels[classes]
+
+    def enough(self, rule: Similarity, n: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """Suffix filter of pairs (x, y): at most the smaller count is shared in each class."""
+        ok = np.ones(len(x), dtype=bool)
+        common = np.minimum(self.classes[x], self.classes[y])
+        for c in np.unique(common[common > 0]).tolist():
+            counts, place = self.level(c)
+            chosen = np.flatnonzero(common == c)
+            step = max(1, (1 << 22) // c)
+            for i in range(0, len(chosen), step):
+                k = chosen[i : i + step]
+                shared = np.minimum(counts[place[x[k]]], counts[place[y[k]]]).sum(axis=1, dtype=np.int64)
+                ok[k] = shared >= rule.overlap(n[x[k]], n[y[k]])
+        return ok
 
 
 def _suffix_filter(rule: Similarity):
@@ -109,9 +154,9 @@ def _suffix_filter(rule: Similarity):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            both = batch.column("sketch_a").to_pylist() + batch.column("sketch_b").to_pylist()
-            counts, known, m = _class_counts(both), np.array([k is not None for k in both], dtype=bool), batch.num_rows
-            kept = batch.filter(pa.array(_enough(rule, counts, known, counts.sum(axis=1, dtype=np.int64), np.arange(m), np.arange(m, 2 * m))))
+            both = Sketches(batch.column("sketch_a").to_pylist() + batch.column("sketch_b").to_pylist())
+            n, m = np.concatenate([batch.column(c).to_numpy() for c in ("n_a", "n_b")]), batch.num_rows
+            kept = batch.filter(pa.array(both.enough(rule, n, np.arange(m), np.arange(m, 2 * m))))
             yield pa.RecordBatch.from_arrays([kept.column("a"), kept.column("b")], names=["a", "b"])
 
     return run
@@ -289,76 +334,6 @@ def _stars(rule: Similarity):
     return run
 
 
-def _class_counts(sketches: list[bytes | None]) -> np.ndarray:
-    blank = bytes(2 * CLASSES)
-    return np.frombuffer(b"".join(blank if k is None else k for k in sketches), "<u2").reshape(-1, CLASSES)
-
-
-def _enough(rule: Similarity, counts: np.ndarray, known: np.ndarray, n: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """Suffix filter of pairs (x, y): at most the smaller count is shared in each class."""
-    ok = np.ones(len(x), dtype=bool)
-    for i in range(0, len(x), 50_000):
-        a, b = x[i : i + 50_000], y[i : i + 50_000]
-        shared = np.minimum(counts[a], counts[b]).sum(axis=1, dtype=np.int64)
-        ok[i : i + 50_000] = ~(known[a] & known[b]) | (shared >= rule.overlap(n[a], n[b]))
-    return ok
-
-
-def _crossings(rule: Similarity):
-    """From each run all pairs of different components that pass the filters.
-
-    ``own`` is false for nodes that a frequent n-gram's run has only as guests;
-    two guests are never paired.
-    """
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for s, n, p, c, own, counts, known in _open_members(batch):
-                for i in range(0, len(s), 512):
-                    x = np.arange(i, min(i + 512, len(s)))[:, None]
-                    y = np.arange(len(s))[None, :]
-                    ok = (y > x) & (c[x] != c[y]) & (own[x] | own[y]) & rule.passes(n[x], p[x], n[y], p[y])
-                    ix, iy = np.nonzero(ok)
-                    ix += i
-                    ok = _enough(rule, counts, known, n, ix, iy)
-                    if ok.any():
-                        yield _pair_batch(s[ix[ok]], s[iy[ok]])
-
-    return run
-
-
-def _crossing_sample(rule: Similarity, turn: int, one_in: int, each: int = 4):
-    """A few partners of other components for each node, drawn in one of ``one_in`` of its runs.
-
-    Partners are drawn by hash among those that pass all filters, so a node of
-    a group of near copies soon meets one that it links with.
-    """
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for s, n, p, c, own, counts, known in _open_members(batch):
-                lot = s.view(np.uint64)
-                salt = mix(np.array([int(s.min()) ^ len(s) << 20 ^ turn], dtype=np.int64).view(np.uint64))[0]
-                drawn = np.flatnonzero(mix(lot ^ salt) % np.uint64(one_in) == 0)
-                for i in range(0, len(drawn), 256):
-                    x, y = np.broadcast_arrays(drawn[i : i + 256, None], np.arange(len(s))[None, :])
-                    low, high = np.minimum(x, y), np.maximum(x, y)
-                    ok = (c[x] != c[y]) & (own[x] | own[y]) & rule.passes(n[low], p[low], n[high], p[high])
-                    x, y = x[ok], y[ok]
-                    ok = _enough(rule, counts, known, n, x, y)
-                    x, y = x[ok], y[ok]
-                    if not len(x):
-                        continue
-                    order = np.lexsort((mix(lot[x] * STEP + lot[y] + salt), x))
-                    x, y = x[order], y[order]
-                    first = np.concatenate([[True], x[1:] != x[:-1]])
-                    at = np.arange(len(x))
-                    place = at - np.maximum.accumulate(np.where(first, at, 0))
-                    yield _pair_batch(s[x[place < each]], s[y[place < each]])
-
-    return run
-
-
 def _members(flags, exact, bits: int, carried: int):
     """One row per place of a node in the flagged n-grams, with the node's earlier ones.
 
@@ -389,8 +364,9 @@ def _members(flags, exact, bits: int, carried: int):
                 inner = np.arange(ends[-1] if len(ends) else 0) - np.repeat(ends - lengths, lengths)
                 earlier = token[chosen][full][np.repeat(first, lengths) + inner]
                 before = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(earlier, pa.int64()))
+                short = pa.array([coarse(x) for x in batch.column("sketch").slice(i, j - i).to_pylist()], pa.binary()).take(pa.array(node - i))
                 take = lambda name: batch.column(name).take(pa.array(node))  # noqa: B023, E731
-                yield pa.RecordBatch.from_arrays([pa.array(key[chosen], pa.int64()), pa.array(token[chosen], pa.int64()), pa.array(hot[chosen], pa.bool_()), pa.array(np.ones(len(node), dtype=bool)), pa.array(full), take("n"), take("sig"), pa.array(place[chosen], pa.int32()), take("component"), take("sketch"), before], names=names)
+                yield pa.RecordBatch.from_arrays([pa.array(key[chosen], pa.int64()), pa.array(token[chosen], pa.int64()), pa.array(hot[chosen], pa.bool_()), pa.array(np.ones(len(node), dtype=bool)), pa.array(full), take("n"), take("sig"), pa.array(place[chosen], pa.int32()), take("component"), short, before], names=names)
                 i = j
 
     return run
@@ -403,8 +379,7 @@ class _RunRows:
         self.rule = rule
         self.run, self.s, self.n, self.p, self.c = (table[k].to_numpy().astype(np.int64) for k in ("run", "sig", "n", "p", "component"))
         self.own, self.exact = (table[k].to_numpy().astype(bool) for k in ("own", "exact"))
-        sketches = table["sketch"].to_pylist()
-        self.counts, self.known = _class_counts(sketches), np.array([k is not None for k in sketches], dtype=bool)
+        self.sketches = Sketches(table["sketch"].to_pylist())
         edge = np.flatnonzero(np.concatenate([[True], self.run[1:] != self.run[:-1]]))
         sizes = np.diff(np.concatenate([edge, [len(self.run)]]))
         self.start, self.end = np.repeat(edge, sizes), np.repeat(edge + sizes, sizes)
@@ -426,7 +401,7 @@ class _RunRows:
             a, b = np.where(swap, y, x), np.where(swap, x, y)
             ok = self.rule.passes(self.n[a], self.p[a], self.n[b], self.p[b])
             x, y = x[ok], y[ok]
-            ok = _enough(self.rule, self.counts, self.known, self.n, x, y)
+            ok = self.sketches.enough(self.rule, self.n, x, y)
             yield x[ok], y[ok]
             i = j
 
@@ -644,14 +619,20 @@ class NgramJoin:
         self.fetched = np.zeros((1 << flag_bits) // 8, dtype=np.uint8)
         modest_batches(self.spark)
 
-    def _keep(self, df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
-        """Written and read again, in as many files as the data need, however many partitions a shuffle has."""
+    def _keep(self, df: DataFrame, name: str, compression: str = "snappy", light: bool = False) -> DataFrame:
+        """Written and read again, in as many files as the data need, however many partitions a shuffle has.
+
+        ``light``: rows of a few numbers that cost little to make.
+        """
         self.used.append(scratch(self.spark, name))
-        return stored(df.coalesce(self.files) if self.files else df, self.used[-1], compression)
+        files = max(1, self.files // 6) if light else self.files
+        return stored(df.coalesce(files) if files else df, self.used[-1], compression)
 
     def describe(self) -> None:
         """Set sizes, signatures and the counters that order the n-grams."""
-        found = self._keep(self.docs.mapInArrow(releasing(_describe(self.rule, self.bits)), META), "gram-meta")
+        parts = self.docs.rdd.getNumPartitions()  # small input files are read several to a task
+        docs = self.docs.coalesce(max(2 * self.spark.sparkContext.defaultParallelism, -(-parts // 4)))
+        found = self._keep(docs.mapInArrow(releasing(_describe(self.rule, self.bits)), META), "gram-meta")
         self.meta = found.where("slice is null").select("doc_id", "n", "sig", "sketch")
         pieces = found.where("slice is not null").select("slice", "counts").repartition(SLICES, "slice").mapInArrow(_add_slices, "slice int, counts binary")
         table = np.zeros((SLICES, (1 << self.bits) // SLICES), dtype=np.uint32)
@@ -696,11 +677,12 @@ class NgramJoin:
         return self.sets.mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, grams binary").groupBy("sig").agg(F.any_value("grams").alias("grams"))
 
     def filtered(self, pairs: DataFrame) -> DataFrame:
-        """Suffix filter on class counts of pairs that did not meet with them."""
-        counts = self.nodes.select("sig", "sketch")
-        a = counts.select(F.col("sig").alias("a"), F.col("sketch").alias("sketch_a"))
-        b = counts.select(F.col("sig").alias("b"), F.col("sketch").alias("sketch_b"))
-        return pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_suffix_filter(self.rule)), "a bigint, b bigint")
+        """Suffix filter on the full class counts of stored pairs; only their nodes' counts are moved."""
+        flags = self.spark.sparkContext.broadcast(self.flags(pairs.select(F.explode(F.array("a", "b")).alias("sig"))))
+        counts = self.nodes.select("sig", "n", "sketch").mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, n bigint, sketch binary")
+        a = counts.select(F.col("sig").alias("a"), F.col("n").alias("n_a"), F.col("sketch").alias("sketch_a"))
+        b = counts.select(F.col("sig").alias("b"), F.col("n").alias("n_b"), F.col("sketch").alias("sketch_b"))
+        return self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_suffix_filter(self.rule)), "a bigint, b bigint"), "gram-pairs")
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """Those of the stored pairs whose sets link."""
@@ -748,10 +730,10 @@ class NgramJoin:
         """doc_id, n_shingles, component_id of every row."""
         self.describe()
         self.find_runs()
-        self.nodes = self._keep(self.meta.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.any_value("sketch").alias("sketch")), "gram-nodes")
+        self.nodes = self._keep(self.meta.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.any_value("n").alias("n"), F.any_value("sketch").alias("sketch")), "gram-nodes")
         self.find_places()
-        tested = self._keep(self.filtered(self.star_pairs()), "gram-pairs")
-        links, turn, few, compared = self.verified(tested), 0, False, None
+        tested = self._keep(self.star_pairs(), "gram-met", light=True)
+        links, turn, few, compared = self.verified(self.filtered(tested)), 0, False, None
         while True:
             found = connected_components(links, used=self.used)
             label = found.select(F.col("node").alias("sig"), "component")
@@ -763,7 +745,7 @@ class NgramJoin:
             crossing = (F.col("z") * F.col("z") - F.col("within")) / 2
             # where the pairs left outgrow the nodes, some are linked first; six rounds, or one that finds little, are enough of that
             exact = F.lit(turn == 6 or few) | (crossing <= self.pairs_per_node * F.col("z"))
-            still = self._keep(per.select("token", "z", exact.alias("exact")), "gram-open")
+            still = self._keep(per.select("token", "z", exact.alias("exact")), "gram-open", light=True)
             left = still.agg(F.sum("z").alias("places"), F.count(F.when(F.col("exact"), 1)).alias("exact"), F.count("*").alias("all")).first()
             if not left["all"]:
                 break
@@ -771,8 +753,8 @@ class NgramJoin:
             marked, whole = self.flags(still.select("token")), self.flags(still.where("exact").select("token"))
             pick = _crossings(turn, max(1, left["places"] // (2 * nodes)))
             met = self.members(placed, marked, whole).mapInArrow(releasing(_pairs_of_runs(self.rule, pick)), "a bigint, b bigint").distinct()
-            pairs = self._keep(met.join(tested, ["a", "b"], "left_anti"), "gram-pairs")
-            more = self.verified(pairs)
+            pairs = self._keep(met.join(tested, ["a", "b"], "left_anti"), "gram-met", light=True)
+            more = self.verified(self.filtered(pairs))
             linked = more.count()
             few = 25 * linked < nodes  # what is left is mostly pairs that do not link
             if linked:
