@@ -224,9 +224,9 @@ class RecursiveMiner:
         return aggregate_topk(named, self.cfg.k, self.cfg.scope)
 
     def generations(self) -> DataFrame:
-        """GENLOG of the last run as a table."""
+        """GENLOG of the last run as a table; a run without frequent items has no rows."""
         spark = self.tasklog.sparkSession
-        rows = [(g["gen"], g["tasks"], g["heavy"], g["light"], g["child_rows"], g["child_jobs"]) for g in self.genlog]
+        rows = [(g["gen"], g["tasks"], g["heavy"], g["light"], g["child_rows"], g["child_jobs"]) for g in self.genlog if g["tasks"]]
         return spark.createDataFrame(rows, GENLOG)
 
     def written(self) -> DataFrame:
