@@ -124,3 +124,49 @@ def test_equal_dates_are_linked_in_every_notation(day):
     """A day that no month can be has one pseudonym, whether written year, day or month first."""
     forms = ["%Y-%m-%d", "%Y/%m/%d", "%d/%m/%Y", "%d.%m.%Y"] + (["%m/%d/%Y"] if day.day > 12 else [])
     assert len({ps._date(WORK.date(day.strftime(f)))[1] for f in forms}) == 1
+
+
+def plain_values(text):
+    """(kind, value) of a text by simple patterns and plain checks, written apart from the operator."""
+    found = []
+    for m in re.finditer(r"(?<![\w+.-])(?:\d{4}[ -]){3}\d{4}(?![\w-])|(?<![\w+.-])\d{16}(?![\w-])", text):
+        digits = [int(c) for c in m[0] if c.isdigit()]
+        doubled = [d if k % 2 else (2 * d if d < 5 else 2 * d - 9) for k, d in enumerate(digits)]
+        if sum(doubled) % 10 == 0 and len(set(digits)) > 1:
+            found.append(("card", m[0]))
+    for m in re.finditer(r"(?<![\w-])(\d{3})-(\d{2})-(\d{4})(?![\w-])", text):
+        if m[1] not in ("000", "666") and m[1] < "900" and m[2] != "00" and m[3] != "0000":
+            found.append(("ssn", m[0]))
+    for m in re.finditer(r"(?<![\w.])\d+\.\d+\.\d+\.\d+(?!\w|\.\d)", text):
+        try:
+            found.append(("ipv4", str(ipaddress.IPv4Address(m[0]))))
+        except ValueError:
+            pass
+    for m in re.finditer(r"(?<![\w/.-])(\d{4})-(\d\d)-(\d\d)(?!\w|[/-]\d)", text):
+        try:
+            if 1900 <= dt.date(int(m[1]), int(m[2]), int(m[3])).year < 2100:
+                found.append(("date", m[0]))
+        except ValueError:
+            pass
+    return found
+
+
+def test_whole_table_against_plain_patterns_and_back(spark):
+    """The registered query: every text comes back with the key, every plainly found value has one pseudonym of its kind."""
+    from patterngrow.llm.queries import op9_feistel_pseudonyms
+
+    key = b"a key of the query; users bring their own"
+    docs = {r["doc_id"]: r["text"] for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()}
+    rows = op9_feistel_pseudonyms(spark, "/root/testdata/sf0.01").collect()
+    back, seen, kinds = ps.Pseudonymiser(key, back=True), {}, {}
+    assert len(rows) == len(docs)
+    for r in rows:
+        old, new = docs[r["doc_id"]], r["text"]
+        assert (back.rewrite(new)[0] if new is not None else None) == old
+        before, after = plain_values(old or ""), plain_values(new or "")
+        assert [k for k, _ in before] == [k for k, _ in after]
+        for (kind, a), (_, b) in zip(before, after):
+            assert seen.setdefault((kind, a), b) == b
+            kinds[kind] = kinds.get(kind, 0) + 1
+        assert all(r[f"n_{k}"] >= sum(kind == k for kind, _ in before) for k in ("card", "ssn", "ipv4", "date"))
+    assert len({(k, b) for (k, _), b in seen.items()}) == len(seen) and kinds
