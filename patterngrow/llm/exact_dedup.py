@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import modest_batches, releasing, scratch, shuffle_width, stored
+from .shared import bounded_broadcast, modest_batches, releasing, scratch, shuffle_width, stored
 
 ENTRY = "bucket int, key bigint, text string, last_id bigint, copies bigint"
 CHAIN = "bucket int, key bigint, chain int, text_sha256 string, keep_id bigint, group_size bigint"
@@ -224,12 +224,24 @@ def exact_dedup(docs: DataFrame, **options) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one row per distinct text: the one with the largest doc_id, all columns kept."""
-    marked = exact_dedup(docs, **options)
+    """``docs`` with one row per distinct text: the one with the largest doc_id, all columns kept.
+
+    Rows that are equal in id and text are one row: the one with the least hash
+    over all columns that can be hashed. Only such rows, and the names of those
+    that go, are shuffled; the texts of the others stay where they are read.
+    """
+    spark = docs.sparkSession
+    path = scratch(spark, "exact-marks")
+    marked = stored(exact_dedup(docs, **options).select("doc_id", "text_sha256", "kept"), path)
     names = docs.columns
-    packed = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), docs["doc_id"].alias("id"), F.sha2(F.coalesce(docs["text"], F.lit("")), 256).alias("sha"))
-    dropped = marked.where("not kept").select(F.col("doc_id").alias("gone"), F.col("text_sha256").alias("gone_sha")).distinct()
-    left = packed.join(dropped, (F.col("sha") == F.col("gone_sha")) & F.col("id").eqNullSafe(F.col("gone")), "left_anti")
-    # rows that are equal in id and text are one row: that of the least hash over all columns that have one
+    rows = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), docs["doc_id"].alias("id"), F.sha2(F.coalesce(docs["text"], F.lit("")), 256).alias("sha"))
+    same = (F.col("sha") == F.col("other_sha")) & F.col("id").eqNullSafe(F.col("other_id"))
+    named = lambda df: df.select(F.col("doc_id").alias("other_id"), F.col("text_sha256").alias("other_sha"))
+    left = rows.join(bounded_broadcast(named(marked.where("not kept")).distinct()), same, "left_anti")
+    repeated = named(marked.where("kept").groupBy("doc_id", "text_sha256").count().where("count > 1"))
+    if repeated.isEmpty():
+        return left.select("row.*")
+    repeated = bounded_broadcast(repeated)
     hashed = F.xxhash64(*[F.col(f"row.`{f.name}`") for f in docs.schema.fields if "map<" not in f.dataType.simpleString()])
-    return left.groupBy("sha", "id").agg(F.min_by("row", hashed).alias("row")).select("row.*")
+    one = left.join(repeated, same, "left_semi").groupBy("sha", "id").agg(F.min_by("row", hashed).alias("row")).select("row.*")
+    return left.join(repeated, same, "left_anti").select("row.*").unionByName(one)

@@ -48,7 +48,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .kernels import STEP, ascii_lower_table, blank_separators, mix, shingle_sets
-from .shared import modest_batches, releasing, remove, scratch, shuffle_width, stored
+from .shared import bounded_broadcast, modest_batches, releasing, remove, scratch, shuffle_width, stored
 
 META = "doc_id bigint, n bigint, sig bigint, sketch binary, slice int, counts binary"
 BLOCK = "part int, block binary"
@@ -798,4 +798,4 @@ def one_of_each_component(docs: DataFrame, **options) -> DataFrame:
     """
     found = ngram_components(docs, **options)
     dropped = found.where("component_id <> doc_id").select(F.col("doc_id").alias("gone")).distinct()
-    return docs.join(dropped, docs["doc_id"] == F.col("gone"), "left_anti")
+    return docs.join(bounded_broadcast(dropped), docs["doc_id"] == F.col("gone"), "left_anti")

@@ -102,3 +102,8 @@ def range_bounds(df: DataFrame, column: str, parts: int) -> list[int]:
     wanted = [i / parts for i in range(1, parts)]
     row = df.agg(F.percentile_approx(F.col(column), wanted, 20000).alias("cut")).first()
     return sorted(set(row["cut"] or []))
+
+
+def bounded_broadcast(df: DataFrame, most_rows: int = 1_000_000) -> DataFrame:
+    """``df`` marked for broadcast if it has at most ``most_rows`` rows (of a few short columns); else as it is, for a shuffled join."""
+    return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df

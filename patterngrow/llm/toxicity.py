@@ -110,7 +110,7 @@ def fit(rows: np.ndarray, cols: np.ndarray, hashes: np.ndarray, dense: np.ndarra
     place = np.full(len(hashes), -1)
     place[chosen] = np.arange(len(chosen))
     c = place[cols]
-    r, c = rows[c >= 0], c[c >= 0]
+    r, c = rows[c >= 0].astype(np.intp), c[c >= 0].astype(np.intp)  # as bincount takes them, 500 times below
     m = len(chosen)
     share = (y.sum() + 0.5) / (n + 1.0)
     if not 0 < y.sum() < n:

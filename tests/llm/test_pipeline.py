@@ -107,3 +107,13 @@ def test_directory_and_collisions():
     batch = pa.RecordBatch.from_arrays([pa.array([0] * 4, pa.int32()), pa.array([5] * 4, pa.int64()), pa.array(["x", "y", "x", "y"]), pa.array([1, 2, 9, 4], pa.int64()), pa.array([1, 1, 2, 3], pa.int64())], names=["bucket", "key", "text", "last_id", "copies"])
     out = pa.Table.from_batches(exact_dedup.chain_collisions(iter([batch]))).to_pylist()
     assert [(r["chain"], r["keep_id"], r["group_size"]) for r in out] == [(0, 9, 3), (1, 4, 4)]
+
+
+def test_one_of_each_keeps_other_columns(spark):
+    """Rows equal in id and text but not otherwise: one of them stays, the same in every run; beyond the broadcast bound too."""
+    rows = [(1, "a", "x", 1), (2, "a", "y", 2), (2, "a", "z", 3), (None, "n", "p", 4), (None, "n", "q", 5), (3, None, "r", 6), (4, "", "s", 7), (5, "only", "t", 8)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, sha string, id int")
+    runs = [sorted(map(tuple, exact_dedup.one_of_each(d).collect()), key=str) for d in (df, df.repartition(5), df.orderBy(df["id"].desc()))]
+    assert runs[0] == runs[1] == runs[2] and len(runs[0]) == 4
+    assert {r[:2] for r in runs[0]} == {(2, "a"), (None, "n"), (4, ""), (5, "only")} and set(runs[0]) <= set(rows)
+    assert exact_dedup.one_of_each(df.limit(0)).count() == 0
