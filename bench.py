@@ -1,7 +1,7 @@
 """Headline queries and the experiment sweep; prints one JSON line.
 
 BENCH_SF_DIR: tables (default sf0.1); BENCH_CPUS: cores of local mode;
-BENCH_REPS: runs of each point of the sweep, whose mean counts (default 5);
+BENCH_REPS: runs of each point of the sweep, whose mean counts (default 3);
 BENCH_SECONDS: after so many seconds points run once, and after twice as many
 none starts; what was cut is listed under ``skipped`` and ``runs``.
 """
@@ -21,12 +21,12 @@ os.environ["PYTHONPATH"] = f"{Path(__file__).resolve().parent}:{os.environ.get('
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 LIMIT = float(os.environ.get("BENCH_SECONDS", "240"))
-REPS = int(os.environ.get("BENCH_REPS", "5"))
+REPS = int(os.environ.get("BENCH_REPS", "3"))
 
 #: (encoding, thresholds in percent or as counts, groups): supports fall to where the patterns explode.
 SWEEPS = (
-    ("doc_word", ("40%", "25%", "20%", "18%"), 8),
-    ("conv_word", ("60%", "45%", "35%"), 8),
+    ("doc_word", ("40%", "25%", "18%"), 8),
+    ("conv_word", ("60%", "35%"), 8),
     ("order_part", ("60", "40"), 8),
 )
 

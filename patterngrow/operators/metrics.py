@@ -9,17 +9,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def bench(run: Callable[[], object], reps: int = 5, warm_up: bool = True) -> dict:
-    """Mean and standard deviation of the wall time of ``run`` over ``reps`` runs."""
+def bench(run: Callable[[], object], reps: int = 5, warm_up: bool = True, enough: float = float("inf")) -> dict:
+    """Mean and standard deviation of the wall time of ``run`` over ``reps`` runs, and its last value.
+
+    Runs that take ``enough`` seconds together are not repeated.
+    """
     if warm_up:
         run()
-    seconds = []
-    for _ in range(reps):
+    seconds: list[float] = []
+    while len(seconds) < reps and (not seconds or sum(seconds) < enough):
         began = time.perf_counter()
-        run()
+        value = run()
         seconds.append(time.perf_counter() - began)
     mean = sum(seconds) / len(seconds)
-    return {"mean": mean, "stdev": (sum((s - mean) ** 2 for s in seconds) / len(seconds)) ** 0.5, "runs": seconds}
+    return {"mean": mean, "stdev": (sum((s - mean) ** 2 for s in seconds) / len(seconds)) ** 0.5, "runs": seconds, "value": value}
 
 
 def speedup(times: DataFrame, base: str = "sharded", new: str = "recursive") -> DataFrame:

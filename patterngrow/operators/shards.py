@@ -43,12 +43,6 @@ def replication(encoded: DataFrame, index: FrequencyIndex) -> DataFrame:
     return before.crossJoin(after)  # one row each
 
 
-def estimate_cells(lengths: DataFrame, q: int) -> int:
-    """Upper estimate of the cells that ``q`` groups make, from (length, n)."""
-    cost = F.col("length") * F.least(F.col("length"), F.lit(q)) / 2
-    return int(lengths.agg(F.sum(F.col("n") * cost)).first()[0] or 0)
-
-
 def choose_groups(encoded: DataFrame, n_items: int, most_replication: float = 8.0, most: int = 1000) -> int:
     """The largest number of groups whose estimated replication stays below the limit."""
     lengths = encoded.groupBy(F.size("path").alias("length")).agg(F.count("*").alias("n"))

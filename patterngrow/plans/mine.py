@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from dataclasses import replace
-
 from pyspark.sql import DataFrame, SparkSession
 
 from patterngrow.config import METHODS, MineConfig, MinSup
@@ -57,7 +55,3 @@ def mine_sql(spark: SparkSession, sql: str, minsup: MinSup, view: str | None = N
     if view:
         out.createOrReplaceTempView(view)
     return out
-
-
-def with_options(cfg: MineConfig, **changes) -> MineConfig:
-    return replace(cfg, **changes)

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from patterngrow.config import MineConfig, MinSup
 from patterngrow.operators import load, metrics
-from patterngrow.operators.encode import dataset_stats, encode_paths, weighted_paths
+from patterngrow.operators.encode import encode_paths, weighted_paths
 from patterngrow.operators.freq import assign_groups, build_frequency_index, count_transactions
 from patterngrow.operators.recursive import RecursiveMiner
 from patterngrow.operators.sharded import ShardedMiner
@@ -35,14 +35,6 @@ def encoded(spark: SparkSession, sf_dir: str, enc: str) -> DataFrame:
     return ENCODINGS[enc](spark, sf_dir)
 
 
-def w_dataset_stats(spark: SparkSession, sf_dir: str, encs=("doc_word", "order_part", "page_link", "order_brand", "cust_brand")) -> DataFrame:
-    out = None
-    for enc in encs:
-        one = dataset_stats(encoded(spark, sf_dir, enc)).withColumn("enc", F.lit(enc))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 def top_trees(spark: SparkSession, sf_dir: str, enc: str, minsup: MinSup, q: int | None, policy: str = "round_robin"):
     """(index, shards) of one encoding; ``q`` None makes one shard per item."""
     long = encoded(spark, sf_dir, enc)
@@ -105,14 +97,15 @@ def timed_runs(long: DataFrame, minsup: MinSup, delta: int | None, reps: int, en
     """
     out = {}
     for method, make in (("sharded", ShardedMiner), ("recursive", RecursiveMiner)):
-        runs: list[float] = []
-        while len(runs) < reps and (not runs or sum(runs) < enough):
+
+        def run(make=make):
             miner = make(MineConfig(minsup, delta=delta, k=k, **options))
-            began = time.perf_counter()
-            rows = miner.topk(long).collect()  # at most k rows an item
-            runs.append(time.perf_counter() - began)
+            return miner, miner.topk(long).collect()  # at most k rows an item
+
+        done = metrics.bench(run, reps, warm_up=False, enough=enough)
+        miner, rows = done.pop("value")
         spent = miner.tasklog.agg(F.max("seconds").alias("longest"), F.sum("seconds").alias("total")).first()
-        out[method] = {"mean": sum(runs) / len(runs), "runs": runs, "rows": sorted(map(tuple, rows)), "log": getattr(miner, "genlog", []), "longest": spent["longest"] or 0.0, "total": spent["total"] or 0.0}
+        out[method] = {**done, "rows": sorted(map(tuple, rows)), "log": getattr(miner, "genlog", []), "longest": spent["longest"] or 0.0, "total": spent["total"] or 0.0}
     return out
 
 
