@@ -674,12 +674,14 @@ class NgramJoin:
         if self.sets is None:
             return None
         flags = self.spark.sparkContext.broadcast(wanted)
-        return self.sets.mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, grams binary").groupBy("sig").agg(F.any_value("grams").alias("grams"))
+        return self.sets.mapInArrow(releasing(_flagged(flags, self.flag_bits)), "sig bigint, grams binary").groupBy("sig").agg(F.any_value("grams").alias("grams"))
 
     def filtered(self, pairs: DataFrame) -> DataFrame:
         """Suffix filter on the full class counts of stored pairs; only their nodes' counts are moved."""
         flags = self.spark.sparkContext.broadcast(self.flags(pairs.select(F.explode(F.array("a", "b")).alias("sig"))))
-        counts = self.nodes.select("sig", "n", "sketch").mapInArrow(_flagged(flags, self.flag_bits), "sig bigint, n bigint, sketch binary")
+        counts = self.nodes.select("sig", "n", "sketch").mapInArrow(releasing(_flagged(flags, self.flag_bits)), "sig bigint, n bigint, sketch binary")
+        # stored, so that no stage has two Python steps: each would have a worker of its own beside every task
+        counts = self._keep(counts, "gram-counts", light=True)
         a = counts.select(F.col("sig").alias("a"), F.col("n").alias("n_a"), F.col("sketch").alias("sketch_a"))
         b = counts.select(F.col("sig").alias("b"), F.col("n").alias("n_b"), F.col("sketch").alias("sketch_b"))
         return self._keep(pairs.join(a, "a").join(b, "b").mapInArrow(releasing(_suffix_filter(self.rule)), "a bigint, b bigint"), "gram-pairs")
