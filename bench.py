@@ -26,7 +26,7 @@ REPS = int(os.environ.get("BENCH_REPS", "3"))
 #: (encoding, thresholds in percent or as counts, groups): supports fall to where the patterns explode.
 SWEEPS = (
     ("doc_word", ("40%", "25%", "18%"), 8),
-    ("conv_word", ("60%", "35%"), 8),
+    ("conv_word", ("60%", "32%"), 8),
     ("order_part", ("60", "40"), 8),
 )
 
