@@ -91,3 +91,49 @@ def test_batches_have_the_columns():
     made = _patterns([extended((4, 2), np.array([0, 1], np.int32), np.array([5, 6]))])
     assert made.schema == _tagged([]).schema and made.schema.names == [f.split()[0] for f in MINED.split(", ")]
     assert made.column("pattern").to_pylist() == [[4, 2, 0], [4, 2, 1]]
+
+
+def in_bits(paths, places, batch=7, **options):
+    """(patterns, found again) of all generations of a worker with places; batches cut trees."""
+    made = [{"gid": 0, "owner": None, "key": [], "path": list(p), "w": w} for p, w in paths]
+    schema = pa.schema([("gid", pa.int32()), ("owner", pa.int32()), ("key", pa.list_(pa.int32())), ("path", pa.list_(pa.int32())), ("w", pa.int64())])
+    found, again = [], 0
+    while made:
+        made.sort(key=lambda r: (r["owner"] or -1, r["key"]))
+        batches = pa.Table.from_pylist(made, schema).to_batches(max_chunksize=batch)
+        rows = [r for b in mine_groups(TreeWorker(places=places, **options))(batches) for r in b.to_pylist()]
+        assert all(r["pattern"] is None for r in rows)
+        found += [(tuple(i for i, at in enumerate(places) if r["bits"] >> int(at) & 1), r["support"]) for r in rows if r["kind"] == "p"]
+        again += sum(r["support"] for r in rows if r["kind"] == "d")
+        made = [r for r in rows if r["kind"] == "t"]
+    return sorted(found), again
+
+
+@pytest.mark.parametrize("pairs", [False, True])
+@pytest.mark.parametrize("cells", [0, 20_000])
+def test_patterns_in_bits(pairs, cells):
+    """Each pattern leaves once as a number; what paired records find again is counted."""
+    import numpy as np
+
+    paths = sets(11, 400, 13, 0.6)
+    options = {"min_count": 40, "owned": lambda r: 0, "heavy": heavy_test("header", 4), "pairs": pairs, "local_cells": cells}
+    places = np.array([(5 * i + 3) % 13 for i in range(13)])
+    plain = run(paths, tables=False, **options)[0]
+    found, again = in_bits(paths, places, **options)
+    assert found == sorted(brute(paths, 40).items())
+    assert again == len(plain) - len(found) and (again > 0) == pairs
+
+
+def test_bits_are_published_as_lists_are(spark):
+    from patterngrow import MinSup
+    from patterngrow.operators.freq import build_frequency_index
+    from patterngrow.operators.topk import publish
+
+    labels = ["a|b", "\\c", "é", *(f"B{n}" for n in range(20))]
+    long = spark.createDataFrame([(t, item) for t in range(3) for item in labels], "tid long, item string")
+    index = build_frequency_index(long, MinSup.count(1))
+    sets_ = [[0], [1, 2], [0, 7, 22], list(range(23))]
+    bits = [sum(1 << index.places()[r] for r in p) for p in sets_]
+    lists = publish(spark.createDataFrame([(p, 2) for p in sets_], "pattern array<int>, support long"), index)
+    numbers = publish(spark.createDataFrame([(b, 2) for b in bits], "bits long, support long"), index)
+    assert sorted(map(tuple, numbers.collect())) == sorted(map(tuple, lists.collect()))
