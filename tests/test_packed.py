@@ -66,3 +66,16 @@ def test_count_is_that_of_the_patterns(spark, options):
     assert counting.duplicates().first() == plain.duplicates().first()
     kept = lambda log: [{k: g[k] for k in ("gen", "tasks", "heavy", "light", "child_rows", "child_jobs")} for g in log]
     assert kept(counting.genlog) == kept(plain.genlog)
+
+
+@pytest.mark.parametrize("items", [0, 1, 25, 63, 64])
+def test_paths_from_bits(spark, items):
+    from patterngrow.operators.encode import counted_paths, encode_paths, weighted_paths
+    from patterngrow.operators.freq import build_frequency_index
+
+    rows = [(t, f"i{i}") for t in range(40) for i in range(items) if (t * 7 + i * 3) % 5 or not i] or [(1, "rare")]
+    long = spark.createDataFrame([*rows, (99, "rare"), (100, f"i{items - 1}")], "tid long, item string")
+    index = build_frequency_index(long, MinSup.count(3))
+    assert index.n_items == items
+    made = lambda df: sorted((r["path"], r["w"]) for r in df.select("path", "w").collect())
+    assert made(counted_paths(long, index)) == made(weighted_paths(encode_paths(long, index)))
