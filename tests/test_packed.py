@@ -79,3 +79,14 @@ def test_paths_from_bits(spark, items):
     assert index.n_items == items
     made = lambda df: sorted((r["path"], r["w"]) for r in df.select("path", "w").collect())
     assert made(counted_paths(long, index)) == made(weighted_paths(encode_paths(long, index)))
+
+
+def test_patterns_as_bytes():
+    from patterngrow.operators.kernel import unheld
+
+    paths, options = sets(11, 400, 13, 0.6), {"min_count": 40, "owned": lambda r: r % 2, "heavy": heavy_test("header", 4), "log": "none"}
+    arrays = [x for r in rows_of(paths, packed=True, **options) if r["kind"] == "p" for x in zip(r["found"], r["often"])]
+    blobs = [r["held"] for r in rows_of(paths, packed="bytes", most_rows=100, **options) if r["kind"] == "p"]
+    batches = list(unheld([pa.RecordBatch.from_pydict({"held": pa.array(blobs[:1], pa.binary())}), pa.RecordBatch.from_pydict({"held": pa.array(blobs[1:], pa.binary())}), pa.RecordBatch.from_pydict({"held": pa.array([], pa.binary())})]))
+    assert len(blobs) > 2 and len(batches) == 2
+    assert sorted((r["bits"], r["support"]) for b in batches for r in b.to_pylist()) == sorted(arrays)
